@@ -12,6 +12,7 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
@@ -55,12 +56,12 @@ def with_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     """(id, fp) with fp as a signed 64-bit integer. Arrow batches keep the memory of a task bounded."""
 
     def run(batches):
-        for pdf in pandas_frames(batches):
-            fp = np.fromiter((fingerprint(t, shingle, seed) for t in pdf["text"]), dtype=np.uint64, count=len(pdf))
-            yield pd.DataFrame({"id": pdf["id"], "fp": fp.view(np.int64)})
+        for batch in batches:
+            fp = np.fromiter((fingerprint(t, shingle, seed) for t in batch.column(1).to_pylist()), dtype=np.uint64, count=len(batch))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64))], names=["id", "fp"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInPandas(run, f"id {kind}, fp long")
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"id {kind}, fp long")
 
 
 def _union(label: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
