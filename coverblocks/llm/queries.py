@@ -8,9 +8,11 @@ from importlib import import_module
 WHERE = {
     "op2_exact_dedup": "exact_dedup",
     "op4_simhash_near_dedup": "simhash",
+    "op8_substring_dedup": "substrings",
 }
 
 
+
 def queries() -> dict:
     return {name: getattr(import_module(f"{__package__}.{module}"), name) for name, module in WHERE.items()}
 
