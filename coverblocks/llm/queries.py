@@ -8,6 +8,7 @@ from importlib import import_module
 WHERE = {
     "op2_exact_dedup": "exact_dedup",
     "op4_simhash_near_dedup": "simhash",
+    "op6_line_dedup": "line_dedup",
     "op8_substring_dedup": "substrings",
 }
 
