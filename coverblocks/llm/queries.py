@@ -9,6 +9,7 @@ WHERE = {
     "op2_exact_dedup": "exact_dedup",
     "op4_simhash_near_dedup": "simhash",
     "op6_line_dedup": "line_dedup",
+    "op7_decontaminate": "decontaminate",
     "op8_substring_dedup": "substrings",
 }
 
