@@ -11,7 +11,6 @@ from __future__ import annotations
 
 import hashlib
 
-import pandas as pd
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
@@ -20,7 +19,12 @@ from pyspark.sql import functions as F
 from ..session import shared_path
 from .text import raw
 
-ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+#: The state is on disk, small stores reserve no space in advance, and a commit writes what has changed.
+STATE_STORE = {
+    "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
+    "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
+    "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
+}
 #: Stands for a null identifier inside the state; null ranks below every identifier.
 NO_ID = -(2**63)
 _ROW = "digest binary, keep_id long, keep_at string, n long"
@@ -61,16 +65,6 @@ def _fold(batches):
             )
 
 
-def _advance(key, frames, state):
-    """Fold the rows of one digest into its state row; what is returned is the new state."""
-    keep, n = (state.get[:2], state.get[2]) if state.exists else ((NO_ID, ""), 0)
-    for pdf in frames:
-        n += int(pdf["n"].sum())
-        keep = max(keep, max(zip(pdf["keep_id"].tolist(), pdf["keep_at"].tolist())))
-    state.update((int(keep[0]), keep[1], n))
-    yield pd.DataFrame({"digest": [key[0]], "keep_id": [keep[0]], "keep_at": [keep[1]], "n": [n]})
-
-
 def run_stream(spark: SparkSession, path: str, id_col: str = "doc_id", text_col: str = "text", checkpoint: str | None = None, options: dict | None = None) -> str:
     """Drain what is new below ``path`` into the keyed state; returns the folder of the state's change log.
 
@@ -79,18 +73,25 @@ def run_stream(spark: SparkSession, path: str, id_col: str = "doc_id", text_col:
     """
     own = checkpoint or shared_path(spark, "dedup")
     schema = spark.read.parquet(path).schema
-    before = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)
-    spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKSDB)
+    before = {k: spark.conf.get(k, None) for k in STATE_STORE}
+    for k, v in STATE_STORE.items():
+        spark.conf.set(k, v)
     try:
         rows = _source(spark.readStream.schema(schema).options(**(options or {})).parquet(_glob(path)), id_col, text_col)
-        state = rows.mapInArrow(_fold, _ROW).groupBy("digest").applyInPandasWithState(_advance, _ROW, "keep_id long, keep_at string, n long", "append", "NoTimeout")
-        query = state.writeStream.format("parquet").option("path", f"{own}/log").option("checkpointLocation", f"{own}/state").outputMode("append").trigger(availableNow=True).start()
+        # no watermark: a state row never expires
+        state = rows.mapInArrow(_fold, _ROW).groupBy("digest").agg(F.max(F.struct("keep_id", "keep_at")).alias("keep"), F.sum("n").alias("n"))
+        changed = state.select("digest", "keep.keep_id", "keep.keep_at", "n")
+        query = (
+            changed.writeStream.foreachBatch(lambda df, epoch: df.write.mode("overwrite").parquet(f"{own}/log/batch={epoch}"))
+            .option("checkpointLocation", f"{own}/state")
+            .outputMode("update")
+            .trigger(availableNow=True)
+            .start()
+        )
         query.awaitTermination()
     finally:
-        if before is None:
-            spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
-        else:
-            spark.conf.set("spark.sql.streaming.stateStore.providerClass", before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     return own
 
 
@@ -103,14 +104,22 @@ def current_state(spark: SparkSession, own: str) -> DataFrame:
 
 def _bundle(batches):
     """(digest, body, rows): equal texts of an Arrow batch share one row; body is the compressed text."""
-    pack = zstandard.ZstdCompressor(level=1)
+    return _bundled(batches, zstandard.ZstdCompressor(level=1).compress)
+
+
+def _members(batches):
+    """(digest, null, rows): the same without the text."""
+    return _bundled(batches, lambda b: None)
+
+
+def _bundled(batches, body):
     for batch in batches:
         seen: dict[bytes, list] = {}
         for i, text, at in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
             seen.setdefault(normalised(text), []).append({"id": i, "at": at})
         if seen:
             yield pa.RecordBatch.from_arrays(
-                [pa.array([hashlib.sha256(b).digest() for b in seen], pa.binary()), pa.array([pack.compress(b) for b in seen], pa.binary()), pa.array(list(seen.values()), pa.list_(pa.struct([("id", pa.int64()), ("at", pa.string())])))],
+                [pa.array([hashlib.sha256(b).digest() for b in seen], pa.binary()), pa.array([body(b) for b in seen], pa.binary()), pa.array(list(seen.values()), pa.list_(pa.struct([("id", pa.int64()), ("at", pa.string())])))],
                 names=["digest", "body", "rows"],
             )
 
@@ -124,16 +133,15 @@ def exact_duplicates(spark: SparkSession, path: str, id_col: str = "doc_id", tex
     are compressed by one library in one way, so equal bodies mean equal bytes and the reverse.
     """
     own = run_stream(spark, path, id_col, text_col, checkpoint, options)
-    hits = current_state(spark, own).where("n > 1").select("digest", F.lit(True).alias("hit"))
+    hits = current_state(spark, own).where("n > 1").select("digest")
     docs = _source(spark.read.parquet(path), id_col, text_col)
-    bodies = docs.mapInArrow(_bundle, "digest binary, body binary, rows array<struct<id:long,at:string>>")
-    marked = bodies.join(hits, "digest", "left")
-    best = F.array_max("rows").alias("best")
-    alone = marked.where("hit is null").select("digest", "rows", best, F.size("rows").cast("long").alias("n"))
-    # by digest and body: of a hit, only rows with the same bytes are one group
-    several = marked.where("hit")
+    kind = "digest binary, body binary, rows array<struct<id:long,at:string>>"
+    members = docs.mapInArrow(_members, kind).join(hits, "digest", "left_anti")
+    alone = members.select("digest", "rows", F.array_max("rows").alias("best"), F.size("rows").cast("long").alias("n"))
+    # a hit is settled by digest and body: only rows with the same bytes are one group
+    several = docs.mapInArrow(_bundle, kind).join(hits, "digest", "left_semi")
     groups = several.groupBy("digest", "body").agg(F.max(F.array_max("rows")).alias("best"), F.sum(F.size("rows")).cast("long").alias("n"))
-    checked = several.select("digest", "body", "rows").join(groups, ["digest", "body"]).select("digest", "rows", "best", "n")
+    checked = several.join(groups, ["digest", "body"]).select("digest", "rows", "best", "n")
     out = alone.unionByName(checked).select("digest", "best", "n", F.explode("rows").alias("r"))
     plain = lambda c: F.nullif(c, F.lit(NO_ID))
     return out.select(
