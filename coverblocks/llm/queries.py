@@ -11,10 +11,12 @@ WHERE = {
     "op6_line_dedup": "line_dedup",
     "op7_decontaminate": "decontaminate",
     "op8_substring_dedup": "substrings",
+    "op10_toxicity": "toxicity",
 }
 
 
 
+
 def queries() -> dict:
     return {name: getattr(import_module(f"{__package__}.{module}"), name) for name, module in WHERE.items()}
 
