@@ -19,20 +19,24 @@ DIVISOR = 3
 MULTIPLIER, NO_ID = 31, -(2**63)
 
 
+def settled(df: DataFrame, **columns) -> DataFrame:
+    """Adds columns behind a generator, so that the optimizer does not copy them into the lambdas that read them."""
+    made = F.struct(*[(F.expr(c) if isinstance(c, str) else c).alias(n) for n, c in columns.items()])
+    return df.select("*", F.explode(F.array(made)).alias("__made")).select(*df.columns, *[F.col(f"__made.{n}").alias(n) for n in columns])
+
+
 def with_chunks(docs: DataFrame, text_col: str, divisor: int = DIVISOR) -> DataFrame:
-    """Adds __lines and __chunks: [start, stop] line numbers from 1 of every multi-line chunk."""
-    lines = docs.withColumn("__lines", F.split(F.col(text_col), "\n", -1))
-    hashed = lines.withColumn("__h", F.transform("__lines", lambda line: F.conv(F.substring(F.md5(line.cast("binary")), 1, 8), 16, 10).cast("long")))
-    ends = hashed.withColumn(
-        "__ends",
-        F.expr(f"filter(sequence(1, size(__h)), i -> i = size(__h) OR (i > 1 AND pmod(__h[i - 2] * {MULTIPLIER} + __h[i - 1], {divisor}) = 0))"),
-    )
-    chunks = F.expr("filter(transform(__ends, (e, j) -> named_struct('start', if(j = 0, 1, __ends[j - 1] + 1), 'stop', e)), c -> c.stop > c.start)")
-    return ends.withColumn("__chunks", chunks).drop("__h", "__ends")
+    """Adds __lines and __chunks: {start, stop, body} of every multi-line chunk; line numbers from 1."""
+    lines = settled(docs, __lines=F.split(F.col(text_col), "\n", -1))
+    hashed = settled(lines, __h=F.transform("__lines", lambda line: F.conv(F.substring(F.md5(line.cast("binary")), 1, 8), 16, 10).cast("long")))
+    ends = settled(hashed, __ends=f"filter(sequence(1, size(__h)), i -> i = size(__h) OR (i > 1 AND pmod(__h[i - 2] * {MULTIPLIER} + __h[i - 1], {divisor}) = 0))")
+    spans = "filter(transform(__ends, (e, j) -> named_struct('start', if(j = 0, 1, __ends[j - 1] + 1), 'stop', e)), c -> c.stop > c.start)"
+    bodies = f"transform({spans}, c -> {_body('c')})"
+    return settled(ends, __chunks=bodies).drop("__h", "__ends")
 
 
-def _body(lines: str = "__lines"):
-    return F.expr(f"array_join(slice({lines}, c.start, c.stop - c.start + 1), '\n')")
+def _body(c: str) -> str:
+    return f"named_struct('start', {c}.start, 'stop', {c}.stop, 'body', array_join(slice(__lines, {c}.start, {c}.stop - {c}.start + 1), '\n'))"
 
 
 def drop_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", divisor: int = DIVISOR) -> DataFrame:
@@ -45,21 +49,18 @@ def drop_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str
     """
     keyed = docs.withColumns({"__id": F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), "__k": F.xxhash64(F.col(text_col))})
     slim = with_chunks(keyed.select("__id", "__k", F.col(text_col).alias("__text")), "__text", divisor)
-    spots = slim.select("__id", "__k", "__lines", F.explode("__chunks").alias("c")).select("__id", "__k", "c", F.xxhash64(_body()).alias("h"))
+    span = F.struct(F.col("c.start").alias("start"), F.col("c.stop").alias("stop"))
+    spots = slim.select("__id", "__k", F.explode("__chunks").alias("c")).select("__id", "__k", span.alias("c"), F.xxhash64("c.body").alias("h"))
     # a chunk that stands in one place is settled by its hash alone
     again = spots.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h")
     asked = spots.join(again, "h").groupBy("__id", "__k").agg(F.collect_set("c").alias("asked"))
-    base = keyed.select("__id", "__k", F.col(text_col).alias("__text"))
-    bodies = (
-        base.join(asked, ["__id", "__k"])
-        .select("__id", "__k", F.split("__text", "\n", -1).alias("__lines"), F.explode("asked").alias("c"))
-        .select("__id", "__k", "c", _body().alias("body"))
-    )
+    base = settled(keyed.select("__id", "__k", F.col(text_col).alias("__text")).join(asked, ["__id", "__k"]), __lines=F.split("__text", "\n", -1))
+    bodies = base.select("__id", "__k", F.explode(F.expr(f"transform(asked, c -> {_body('c')})")).alias("c")).select("__id", "__k", "c", F.col("c.body").alias("body"))
     place = F.struct("__id", F.col("c.start").alias("start"), "__k")
     first = bodies.groupBy("body").agg(F.min(place).alias("first"))
-    late = bodies.join(first, "body").where(place != F.col("first"))
+    late = bodies.select("__id", "__k", span.alias("c"), "body").join(first, "body").where(place != F.col("first"))
     gone = late.groupBy("__id", "__k").agg(F.array_distinct(F.flatten(F.collect_list(F.expr("sequence(c.start, c.stop)")))).alias("__gone"))
-    out = keyed.join(gone, ["__id", "__k"], "left").withColumn("__lines", F.split(F.col(text_col), "\n", -1))
+    out = settled(keyed.join(gone, ["__id", "__k"], "left"), __lines=F.split(F.col(text_col), "\n", -1))
     kept = F.expr("array_join(transform(array_except(sequence(1, size(__lines)), __gone), i -> __lines[i - 1]), '\n')")
     return out.withColumns(
         {
