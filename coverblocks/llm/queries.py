@@ -11,6 +11,7 @@ WHERE = {
     "op6_line_dedup": "line_dedup",
     "op7_decontaminate": "decontaminate",
     "op8_substring_dedup": "substrings",
+    "op9_html_extraction": "html_text",
     "op10_toxicity": "toxicity",
 }
 
