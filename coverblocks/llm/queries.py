@@ -7,6 +7,7 @@ from importlib import import_module
 #: query name -> module of this subpackage that defines it
 WHERE = {
     "op2_exact_dedup": "exact_dedup",
+    "op3_sentencepiece": "pieces",
     "op4_simhash_near_dedup": "simhash",
     "op6_line_dedup": "line_dedup",
     "op7_decontaminate": "decontaminate",
