@@ -80,7 +80,7 @@ def segments(text) -> list[str]:
 
 
 def best_paths(words: DataFrame, pieces: PieceTable) -> DataFrame:
-    """Adds codes: the ids on the best path of ``word``; minus the code point stands for a character without a piece.
+    """Adds codes: the ids on the best path of ``word``; -1 - its code point stands for a character without a piece.
 
     Scores add up; on a tie the longer last piece wins. Rows of ``words`` must be distinct in word.
     """
@@ -94,7 +94,7 @@ def best_paths(words: DataFrame, pieces: PieceTable) -> DataFrame:
     edges = (
         cut.join(table_, "piece", "left")
         .where("id is not null or len = 1")
-        .select(*others, "word", F.struct((F.col("i") + F.col("len") - 1).alias("stop"), (-F.col("len")).alias("back"), F.coalesce("id", -F.expr("ascii(piece)")).alias("id"), F.coalesce("score", F.lit(pieces.unknown_score)).alias("score")).alias("e"))
+        .select(*others, "word", F.struct((F.col("i") + F.col("len") - 1).alias("stop"), (-F.col("len")).alias("back"), F.coalesce("id", F.expr("-1 - ascii(piece)")).alias("id"), F.coalesce("score", F.lit(pieces.unknown_score)).alias("score")).alias("e"))
     )
     lattice = edges.groupBy("word").agg(F.array_sort(F.collect_list("e")).alias("edges"), *[F.first(c).alias(c) for c in others])
     fold = """
@@ -116,7 +116,7 @@ def _packed(codes, byte_ids: list[int]) -> bytes:
         return np.array(codes, "<i4").tobytes()
     out: list[int] = []
     for c in codes:
-        out += [c] if c >= 0 else [byte_ids[b] for b in chr(-c).encode()]
+        out += [c] if c >= 0 else [byte_ids[b] for b in chr(-1 - c).encode()]
     return np.array(out, "<i4").tobytes()
 
 

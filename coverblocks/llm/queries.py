@@ -9,6 +9,7 @@ WHERE = {
     "op2_exact_dedup": "exact_dedup",
     "op3_sentencepiece": "pieces",
     "op4_simhash_near_dedup": "simhash",
+    "op5_lm_scoring": "mixing",
     "op6_line_dedup": "line_dedup",
     "op7_decontaminate": "decontaminate",
     "op8_substring_dedup": "substrings",
