@@ -6,6 +6,7 @@ from importlib import import_module
 
 #: query name -> module of this subpackage that defines it
 WHERE = {
+    "op1_chat_formatting": "tool_chat",
     "op2_exact_dedup": "exact_dedup",
     "op3_sentencepiece": "pieces",
     "op4_simhash_near_dedup": "simhash",

@@ -226,6 +226,46 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return fps.join(final, "fp").select(F.col("id").alias(id_col), "fp", "component_id")
 
 
+def shingle_sets(docs: DataFrame, id_col: str, text_col: str, shingle: int) -> DataFrame:
+    """(id, grams): the distinct hashed shingles of every row."""
+
+    def run(batches):
+        for batch in batches:
+            out = []
+            for text in batch.column(1).to_pylist():
+                w = raw(text).lower().split()
+                out.append(sorted({xxh64_intdigest(b" ".join(w[i : i + shingle])) - (1 << 63) for i in range(max(1, len(w) - shingle + 1))}) if w else [])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.list_(pa.int64()))], names=["id", "grams"])
+
+    kind = docs.schema[id_col].dataType.simpleString()
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"id {kind}, grams array<long>")
+
+
+def redundant(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8, budget: int = 8) -> DataFrame:
+    """(id) of rows that a smaller id of their group makes redundant; one row of each group is not among them.
+
+    Groups come from the trie self-join; a row is redundant only if the Jaccard similarity of its shingle set
+    with that of the group's smallest id is at least ``similarity``. What is left of a group forms the next
+    one, until none has two rows. Rows with a null id are never redundant; two empty texts are alike.
+    """
+    groups = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle, budget).select(F.col(id_col).alias("id"), F.col("component_id").alias("g")).distinct()
+    several = groups.groupBy("g").count().where("count > 1").select("g")
+    left = materialize(groups.join(several, "g"), "groups")
+    sets = shingle_sets(docs, id_col, text_col, shingle).join(left.select("id"), "id", "left_semi").groupBy("id").agg(F.max("grams").alias("grams"))
+    left = materialize(left.join(sets, "id"), "groups")
+    gone = None
+    while not left.isEmpty():
+        head = left.groupBy("g").agg(F.min("id").alias("head"))
+        heads = left.join(head, ["g"]).where("id = head").select("g", F.col("grams").alias("head_grams"), "head")
+        shared = F.size(F.array_intersect("grams", "head_grams"))
+        alike = F.when(F.size("grams") + F.size("head_grams") == 0, 1.0).otherwise(shared / F.greatest(F.lit(1), F.size("grams") + F.size("head_grams") - shared))
+        met = materialize(left.join(heads, "g").where("id <> head").withColumn("alike", alike).select("id", "g", "grams", "alike"), "groups")
+        out = met.where(F.col("alike") >= similarity).select("id")
+        gone = out if gone is None else gone.unionByName(out)
+        left = met.where(F.col("alike") < similarity).drop("alike")
+    return (gone if gone is not None else groups.select("id").limit(0)).withColumnRenamed("id", id_col)
+
+
 def op4_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id for every row of documents."""
     out = near_duplicates(table(spark, sf_dir, "documents"))
