@@ -1,7 +1,7 @@
 """SentencePiece encoding as a relational lattice, and decoding.
 
-A text is cut where no piece can reach across (before runs of the space mark, around newlines). For
-each distinct segment all substrings of bounded length are exploded, joined to the piece table on
+A text is cut wherever no piece holds the two characters that meet there next to each other, so no
+piece is lost and segments repeat more. For each distinct segment all substrings of bounded length are exploded, joined to the piece table on
 equality, grouped by segment again and folded in order of their ends: the fold keeps the best score
 that reaches every position (Viterbi). A bounded table of frequent segments is solved first and sent to
 all tasks; segments outside it are solved once each and sent only to the buckets of documents that
@@ -10,7 +10,6 @@ hold them, so a text travels once, compressed, and is never exploded word by wor
 
 from __future__ import annotations
 
-import re
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,10 +27,9 @@ MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 #: Frequent segments that are sent to every task at most, and documents that are looked at to choose them.
 #: They only decide what is solved where, never the result.
-HEAD, HEAD_DOCS = 400_000, 20_000
-#: A run of more characters without space or newline is cut at this length.
+HEAD, HEAD_DOCS = 200_000, 20_000
+#: A segment of more characters is cut at this length.
 LONGEST = 4096
-_SEGMENT = re.compile(rf"\n|{MARK}*[^{MARK}\n]{{1,{LONGEST}}}|{MARK}{{1,{LONGEST}}}")
 _FALLBACK = "spark.sql.objectHashAggregate.sortBased.fallbackThreshold"
 
 
@@ -51,8 +49,6 @@ class PieceTable:
         n = m.get_piece_size()
         kinds = tuple(1 if m.is_byte(i) else 2 if m.is_control(i) or m.is_unknown(i) or m.is_unused(i) else 0 for i in range(n))
         out = cls(tuple(m.id_to_piece(i) for i in range(n)), tuple(float(m.get_score(i)) for i in range(n)), kinds)
-        if any(k == 0 and (MARK in p.lstrip(MARK) or "\n" in p) for p, k in zip(out.pieces, kinds)):
-            raise ValueError("pieces that reach across spaces or newlines are not supported")
         return out
 
     @property
@@ -74,9 +70,40 @@ class PieceTable:
         return spark.createDataFrame(pd.DataFrame(rows, columns=["piece", "id", "score"]), "piece string, id int, score double")
 
 
-def segments(text) -> list[str]:
-    """Segments of a text; a dummy space comes first, spaces become the mark; null and empty have none."""
-    return _SEGMENT.findall(MARK + text.replace(" ", MARK)) if text else []
+class Cutter:
+    """Cuts texts into segments; built from the pairs of neighbouring characters inside pieces."""
+
+    def __init__(self, pieces: PieceTable):
+        pairs = {p[i : i + 2] for p, k in zip(pieces.pieces, pieces.kinds) if k == 0 for i in range(len(p) - 1)}
+        chars = sorted({c for x in pairs for c in x})
+        self.known = np.array([ord(c) for c in chars], np.uint32)
+        at = {c: i + 1 for i, c in enumerate(chars)}
+        self.size = len(chars) + 1  # class 0: characters that are never joined
+        self.joined = np.zeros(self.size * self.size, bool)
+        for a, b in pairs:
+            self.joined[at[a] * self.size + at[b]] = True
+        self.low = np.zeros(0x3100, np.int32)
+        for c, i in at.items():
+            if ord(c) < len(self.low):
+                self.low[ord(c)] = i
+
+    def __call__(self, text) -> list[str]:
+        """Segments of a text; a dummy space comes first, spaces become the mark; null and empty have none."""
+        if not text:
+            return []
+        s = MARK + text.replace(" ", MARK)
+        code = np.frombuffer(s.encode("utf-32-le", "surrogatepass"), "<u4")
+        cls = self.low[np.minimum(code, len(self.low) - 1)]
+        far = np.flatnonzero(code >= len(self.low) - 1)
+        if len(far):
+            i = np.minimum(np.searchsorted(self.known, code[far]), len(self.known) - 1)
+            cls[far] = np.where(self.known[i] == code[far], i + 1, 0)
+        cut = np.flatnonzero(~self.joined[cls[:-1] * self.size + cls[1:]]) + 1
+        edge = np.r_[0, cut, len(s)]
+        if (np.diff(edge) > LONGEST).any():
+            edge = np.unique(np.concatenate([np.r_[np.arange(a, b, LONGEST), b] for a, b in zip(edge.tolist(), edge[1:].tolist())]))
+        edge = edge.tolist()
+        return [s[a:b] for a, b in zip(edge, edge[1:])]
 
 
 def best_paths(words: DataFrame, pieces: PieceTable) -> DataFrame:
@@ -120,7 +147,7 @@ def _packed(codes, byte_ids: list[int]) -> bytes:
     return np.array(out, "<i4").tobytes()
 
 
-def frequent_segments(docs: DataFrame, text: str, most: int = HEAD, look_at: int = HEAD_DOCS) -> DataFrame:
+def frequent_segments(docs: DataFrame, text: str, segments: Cutter, most: int = HEAD, look_at: int = HEAD_DOCS) -> DataFrame:
     """(word): at most ``most`` frequent segments of about ``look_at`` rows, spread by a hash of their text."""
     n = docs.count()
     share = 1.0 if n <= look_at else look_at / n
@@ -156,12 +183,12 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
     spark = docs.sparkSession
     buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     kind = docs.schema[id_col].dataType.simpleString()
-    byte_ids, vocabulary = pieces.byte_ids, pieces.pieces
+    byte_ids, vocabulary, segments = pieces.byte_ids, pieces.pieces, Cutter(pieces)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
     before = spark.conf.get(_FALLBACK, None)
     spark.conf.set(_FALLBACK, str(1_000_000))  # segments of a task are folded in one hash table
     try:
-        solved = best_paths(frequent_segments(rows, "text", head), pieces).toPandas()  # at most ``head`` rows
+        solved = best_paths(frequent_segments(rows, "text", segments, head), pieces).toPandas()  # at most ``head`` rows
         table_ = dict(zip(solved["word"], (_packed(c.tolist() if hasattr(c, "tolist") else c, byte_ids) for c in solved["codes"])))
         del solved
         shared = spark.sparkContext.broadcast(table_)
