@@ -90,8 +90,8 @@ def verify(df: DataFrame, pairs: DataFrame, formula: Formula, predicates: dict[s
     cols = sorted({c for p in formula.attributes for c in (own[p].columns if p in own else (p,))})
     slim = df.select(key, *[c for c in cols if c != key])
     x = slim.alias("x")
-    joined = pairs.join(x, F.col("a") == F.col(f"x.{key}")).join(slim.alias("y"), F.col("b") == F.col(f"y.{key}"))
-    return joined.where(formula_col(formula, own)).select("a", "b")
+    joined = pairs.alias("p").join(x, F.col("p.a") == F.col(f"x.{key}")).join(slim.alias("y"), F.col("p.b") == F.col(f"y.{key}"))
+    return joined.where(formula_col(formula, own)).select("p.a", "p.b")
 
 
 def match_pairs(df: DataFrame, formula: Formula, scheme, predicates=None, functions=None, key: str = "eid", dedup: str = "first") -> DataFrame:
@@ -120,7 +120,8 @@ def link_pairs(left: DataFrame, right: DataFrame, formula: Formula, scheme, pred
     pairs = l.join(r, ["fid", "bucket"]).select("a", "b").distinct()
     own = predicates or {}
     cols = sorted({c for p in formula.attributes for c in (own[p].columns if p in own else (p,))} - {key})
-    return pairs.join(left.select(key, *cols).alias("x"), F.col("a") == F.col(f"x.{key}")).join(right.select(key, *cols).alias("y"), F.col("b") == F.col(f"y.{key}")).where(formula_col(formula, own)).select("a", "b")
+    joined = pairs.alias("p").join(left.select(key, *cols).alias("x"), F.col("p.a") == F.col(f"x.{key}")).join(right.select(key, *cols).alias("y"), F.col("p.b") == F.col(f"y.{key}"))
+    return joined.where(formula_col(formula, own)).select("p.a", "p.b")
 
 
 def clusters(pairs: DataFrame) -> DataFrame:
