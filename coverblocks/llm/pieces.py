@@ -10,6 +10,7 @@ hold them, so a text travels once, compressed, and is never exploded word by wor
 
 from __future__ import annotations
 
+from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
@@ -89,21 +90,50 @@ class Cutter:
 
     def __call__(self, text) -> list[str]:
         """Segments of a text; a dummy space comes first, spaces become the mark; null and empty have none."""
-        if not text:
-            return []
-        s = MARK + text.replace(" ", MARK)
+        return self.many([text])[0]
+
+    def many(self, texts: list) -> tuple[list[str], np.ndarray, str]:
+        """(segments of all texts in a row, where each text's segments start and the last end, the marked texts joined)."""
+        marked = [MARK + t.replace(" ", MARK) if t else "" for t in texts]
+        s = "".join(marked)
+        bound = np.r_[0, np.cumsum([len(m) for m in marked])]
+        if not s:
+            return [], np.zeros(len(texts) + 1, np.int64), s
         code = np.frombuffer(s.encode("utf-32-le", "surrogatepass"), "<u4")
         cls = self.low[np.minimum(code, len(self.low) - 1)]
         far = np.flatnonzero(code >= len(self.low) - 1)
         if len(far):
             i = np.minimum(np.searchsorted(self.known, code[far]), len(self.known) - 1)
             cls[far] = np.where(self.known[i] == code[far], i + 1, 0)
-        cut = np.flatnonzero(~self.joined[cls[:-1] * self.size + cls[1:]]) + 1
-        edge = np.r_[0, cut, len(s)]
+        apart = ~self.joined[cls[:-1] * self.size + cls[1:]]
+        apart[bound[(bound > 0) & (bound < len(s))] - 1] = True
+        edge = np.r_[0, np.flatnonzero(apart) + 1, len(s)]
         if (np.diff(edge) > LONGEST).any():
             edge = np.unique(np.concatenate([np.r_[np.arange(a, b, LONGEST), b] for a, b in zip(edge.tolist(), edge[1:].tolist())]))
+        first = np.searchsorted(edge, bound)
         edge = edge.tolist()
-        return [s[a:b] for a, b in zip(edge, edge[1:])]
+        return [s[a:b] for a, b in zip(edge, edge[1:])], first, s
+
+
+def _chunks(texts: list, chars: int = 1_000_000):
+    """(first, texts) in runs of about so many characters; a long text is a run of its own."""
+    i = 0
+    while i < len(texts):
+        j, size = i, 0
+        while j < len(texts) and (j == i or size + len(texts[j] or "") <= chars):
+            size += len(texts[j] or "")
+            j += 1
+        yield i, texts[i:j]
+        i = j
+
+
+class _Codes(dict):
+    """Codes of frequent segments; others are looked up in ``rest``, which changes from bucket to bucket."""
+
+    rest: dict = {}
+
+    def __missing__(self, word):
+        return self.rest[word]
 
 
 def best_paths(words: DataFrame, pieces: PieceTable) -> DataFrame:
@@ -114,14 +144,15 @@ def best_paths(words: DataFrame, pieces: PieceTable) -> DataFrame:
     spark = words.sparkSession
     others = [c for c in words.columns if c != "word"]
     dealt = words.repartition("word")
-    starts = dealt.select(*others, "word", F.explode(F.sequence(F.lit(1), F.char_length("word"))).alias("i"))
-    spans = starts.select("*", F.explode(F.sequence(F.lit(1), F.least(F.lit(pieces.longest), F.char_length("word") - F.col("i") + 1))).alias("len"))
-    cut = spans.withColumn("piece", F.expr("substring(word, i, len)"))
+    # by end and falling length, so that the edges of a segment come in the order of the fold
+    stops = dealt.select(*others, "word", F.explode(F.sequence(F.lit(1), F.char_length("word"))).alias("stop"))
+    spans = stops.select("*", F.explode(F.sequence(F.least(F.lit(pieces.longest), F.col("stop")), F.lit(1), F.lit(-1))).alias("len"))
+    cut = spans.withColumn("piece", F.expr("substring(word, stop - len + 1, len)"))
     table_ = F.broadcast(pieces.frame(spark))  # fixed by the model file
     edges = (
         cut.join(table_, "piece", "left")
         .where("id is not null or len = 1")
-        .select(*others, "word", F.struct((F.col("i") + F.col("len") - 1).alias("stop"), (-F.col("len")).alias("back"), F.coalesce("id", F.expr("-1 - ascii(piece)")).alias("id"), F.coalesce("score", F.lit(pieces.unknown_score)).alias("score")).alias("e"))
+        .select(*others, "word", F.struct("stop", (-F.col("len")).alias("back"), F.coalesce("id", F.expr("-1 - ascii(piece)")).alias("id"), F.coalesce("score", F.lit(pieces.unknown_score)).alias("score")).alias("e"))
     )
     lattice = edges.groupBy("word").agg(F.array_sort(F.collect_list("e")).alias("edges"), *[F.first(c).alias(c) for c in others])
     fold = """
@@ -155,10 +186,9 @@ def frequent_segments(docs: DataFrame, text: str, segments: Cutter, most: int =
 
     def run(batches):
         for batch in batches:
-            got: dict = {}
-            for t in batch.column(0).to_pylist():
-                for w in segments(t):
-                    got[w] = got.get(w, 0) + 1
+            got: Counter = Counter()
+            for _, texts in _chunks(batch.column(0).to_pylist()):
+                got.update(segments.many(texts)[0])
             yield pa.RecordBatch.from_arrays([pa.array(list(got), pa.string()), pa.array(list(got.values()), pa.int64())], names=["word", "n"])
 
     counts = materialize(some.select(text).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")), "segments")
@@ -189,7 +219,7 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
     spark.conf.set(_FALLBACK, str(1_000_000))  # segments of a task are folded in one hash table
     try:
         solved = best_paths(frequent_segments(rows, "text", segments, head), pieces).toPandas()  # at most ``head`` rows
-        table_ = dict(zip(solved["word"], (_packed(c.tolist() if hasattr(c, "tolist") else c, byte_ids) for c in solved["codes"])))
+        table_ = _Codes(zip(solved["word"], (_packed(c.tolist() if hasattr(c, "tolist") else c, byte_ids) for c in solved["codes"])))
         del solved
         shared = spark.sparkContext.broadcast(table_)
 
@@ -200,23 +230,26 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
             own = shared.value
             for batch in batches:
                 got: set = set()
-                for t in batch.column(0).to_pylist():
-                    if t:
-                        b = bucket(t)
-                        got.update((w, b) for w in set(segments(t)) if w not in own)
+                for _, texts in _chunks(batch.column(0).to_pylist()):
+                    words, first, _ = segments.many(texts)
+                    lost = [i for i, w in enumerate(words) if w not in own]
+                    at = np.array([bucket(t) for t in texts])[np.searchsorted(first, lost, side="right") - 1].tolist()
+                    got.update(zip([words[i] for i in lost], at))
                 if got:
                     words, at = zip(*got)
                     yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array(at, pa.int32())], names=["word", "b"])
 
         asked = rows.select("text").mapInArrow(rest, "word string, b int").repartition("word").groupBy("word").agg(F.collect_set("b").alias("bs"))
-        paths = best_paths(asked, pieces).select("word", "codes", F.explode("bs").alias("b"))
+        paths = best_paths(asked, pieces).select("word", "codes", "bs")
 
         def pack(batches):
             z = zstandard.ZstdCompressor(level=6)
             for batch in batches:
                 by: dict = {}
-                for w, c, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
-                    by.setdefault(b, {})[w] = _packed(c, byte_ids)
+                for w, c, bs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+                    p = _packed(c, byte_ids)
+                    for b in bs:
+                        by.setdefault(b, {})[w] = p
                 words, sizes, ids = [], [], []
                 for got in by.values():
                     order = sorted(got)
@@ -246,33 +279,49 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
     where = [p.encode() for p in vocabulary]
     for b, i in enumerate(byte_ids):
         where[i] = bytes([b])
+    spelled = np.frombuffer(b"".join(where), np.uint8)
+    width = np.array([len(x) for x in where], np.int64)
+    start = np.cumsum(width) - width
+
+    def written(ids: np.ndarray) -> bytes:
+        """The bytes that the pieces spell."""
+        size = width[ids]
+        at = np.repeat(start[ids] - (np.cumsum(size) - size), size)
+        return spelled[at + np.arange(len(at))].tobytes()
 
     def finish(left: pa.Table, right: pa.Table) -> pa.Table:
         u = zstandard.ZstdDecompressor()
-        own = shared.value
-        extra: dict = {}
+        own, extra = shared.value, {}
         for words, sizes, codes in zip(right.column("words").to_pylist(), right.column("sizes").to_pylist(), right.column("codes").to_pylist()):
             at = np.cumsum(np.frombuffer(u.decompress(sizes), "<u4").reshape(2, -1), axis=1).tolist()
             code, chars = u.decompress(codes), u.decompress(words).decode()
             for a, e, i, j in zip([0, *at[0]], at[0], [0, *at[1]], at[1]):
                 extra[chars[a:e]] = code[i:j]
-
-        def find(w):
-            c = own.get(w)
-            return extra[w] if c is None else c
-
+        own.rest = extra
         sizes, parts, same = [], [], []
         for body in left.column("body").to_pylist():
-            text, at = u.decompress(body).decode(), 0
-            while at < len(text):
-                colon = text.index(":", at)
-                n = int(text[at:colon])
-                doc = text[colon + 1 : colon + 1 + n]
+            joined, at, docs = u.decompress(body).decode(), 0, []
+            while at < len(joined):
+                colon = joined.index(":", at)
+                n = int(joined[at:colon])
+                docs.append(joined[colon + 1 : colon + 1 + n])
                 at = colon + 2 + n
-                code = b"".join(map(find, segments(doc)))
+            for _, texts in _chunks(docs):
+                words, first, marked = segments.many(texts)
+                got = list(map(own.__getitem__, words))
+                code = b"".join(got)
+                long = np.r_[0, np.cumsum(np.fromiter(map(len, got), np.int64, count=len(got)))][first] // 4
                 parts.append(code)
-                sizes.append(len(code) // 4)
-                same.append(b"".join([where[i] for i in np.frombuffer(code, "<i4").tolist()]).decode("utf-8", "replace").replace(MARK, " ")[1:] == doc.replace(MARK, " ") if check else None)
+                sizes.append(np.diff(long))
+                if check:
+                    ids = np.frombuffer(code, "<i4")
+                    if written(ids) == marked.encode():
+                        same += [True] * len(texts)
+                    else:
+                        same += [written(ids[a:e]) == (MARK + t.replace(" ", MARK) if t else "").encode() for a, e, t in zip(long, long[1:], texts)]
+                else:
+                    same += [None] * len(texts)
+        sizes = np.concatenate(sizes) if sizes else np.zeros(0, np.int64)
         ids = pa.concat_arrays([c.flatten() for c in left.column("ids").chunks]) if len(left) else pa.array([], left.schema.field("ids").type.value_type)
         values = pa.array(np.frombuffer(b"".join(parts), "<i4"), pa.int32())
         return pa.table([ids, pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), values), pa.array(sizes, pa.int64()), pa.array(same, pa.bool_())], names=["id", "ids", "n_tokens", "round_trip"])
