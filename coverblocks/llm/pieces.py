@@ -36,7 +36,7 @@ _FALLBACK = "spark.sql.objectHashAggregate.sortBased.fallbackThreshold"
 
 @dataclass(frozen=True)
 class PieceTable:
-    """Pieces of a model in id order; kind: 0 normal, 1 byte, 2 control or unknown."""
+    """Pieces of a model in id order; kind: 0 normal, 1 byte, 2 control or unknown, 3 normal but never on a best path."""
 
     pieces: tuple[str, ...]
     scores: tuple[float, ...]
@@ -52,6 +52,23 @@ class PieceTable:
         out = cls(tuple(m.id_to_piece(i) for i in range(n)), tuple(float(m.get_score(i)) for i in range(n)), kinds)
         return out
 
+    def useful(self) -> "PieceTable":
+        """Without normal pieces that never stand on a best path: shorter pieces spell them with a better score.
+
+        Shortest first, so what is tried is already pruned; on a tie the longer piece stays, as it wins in the fold.
+        """
+        score = {p: s for p, s, k in zip(self.pieces, self.scores, self.kinds) if k == 0}
+        kept: dict[str, float] = {}
+        for p in sorted(score, key=len):
+            best = [0.0] + [float("-inf")] * len(p)
+            for j in range(1, len(p) + 1):
+                for i in range(j):
+                    if p[i:j] in kept and best[i] + kept[p[i:j]] > best[j]:
+                        best[j] = best[i] + kept[p[i:j]]
+            if best[-1] <= score[p]:
+                kept[p] = score[p]
+        return PieceTable(self.pieces, self.scores, tuple(k if k or p in kept else 3 for p, k in zip(self.pieces, self.kinds)))
+
     @property
     def longest(self) -> int:
         return max(len(p) for p, k in zip(self.pieces, self.kinds) if k == 0)
@@ -59,7 +76,7 @@ class PieceTable:
     @property
     def unknown_score(self) -> float:
         """What a character without a piece costs: below every piece, as in unigram inference."""
-        return min(s for s, k in zip(self.scores, self.kinds) if k == 0) - 10
+        return min(s for s, k in zip(self.scores, self.kinds) if k in (0, 3)) - 10
 
     @property
     def byte_ids(self) -> list[int]:
@@ -213,6 +230,7 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
     spark = docs.sparkSession
     buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     kind = docs.schema[id_col].dataType.simpleString()
+    pieces = pieces.useful()
     byte_ids, vocabulary, segments = pieces.byte_ids, pieces.pieces, Cutter(pieces)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
     before = spark.conf.get(_FALLBACK, None)
