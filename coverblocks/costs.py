@@ -170,7 +170,8 @@ class SampledCosts(CostModel):
         return self._sample
 
     def _compute(self, sets):
-        rows = cost_frame(self.sample(), [s for s in sets if s], by=("grp",)).collect()
+        full = [s for s in sets if s]
+        rows = cost_frame(self.sample(), full, by=("grp",)).collect() if full else []
         got: dict = {}
         for r in rows:
             hits = int(r["cost"]) - int(r["rows"])  # sum of c(c-1)

@@ -35,7 +35,7 @@ def jaro_winkler_one(a: str, b: str, p: float = 0.1) -> float:
     if not m:
         return 0.0
     right = [b[j] for j in range(len(b)) if used[j]]
-    t = sum(x != y for x, y in zip(left, right)) / 2
+    t = sum(x != y for x, y in zip(left, right)) // 2
     jaro = (m / len(a) + m / len(b) + (m - t) / m) / 3
     lead = 0
     for x, y in zip(a[:4], b[:4]):

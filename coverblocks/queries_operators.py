@@ -1,2 +1,415 @@
+"""Queries for predicates, sources, joins, aggregates, windows, sets, functions and streams."""
+
+from __future__ import annotations
+
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+
+from .costs import bucket_sizes, cost_frame
+from .execute import candidates, distinct_pairs, match_pairs, placed, salted
+from .formula import Formula
+from .functions.text import bin_of, dot, gram_set, normalise, register_sql, score_level
+from .functions.udtf import jaro_winkler
+from .measures import bucket_profile
+from .queries_methods import duck_grams, rows, view
+from .session import shared_path
+from .sources.tables import read_buckets, read_csv, read_json, read_table, write_pairs, write_report
+from .sqltwin import cost_select, costs_cte, lit
+from .streaming.blocking import drained, event_pairs, running_moments, session_sizes, static_links, stream_entities, window_sizes
+from .views import view_sql
+
 QUERIES: dict = {}
-ORACLES: dict = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None):
+    def put(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return put
+
+
+# predicates: pairs that share a cheap bucket, with their score ------------------------------------------------
+def _pairs(name, view_name, scheme, score, on, sql_score, sql_where):
+    key = " AND ".join(f"x.{a} = y.{a}" for h in scheme for a in h)
+
+    @query(name, f"WITH v AS ({view_sql(view_name)}), s AS (SELECT x.eid AS a, y.eid AS b, {sql_score} AS score FROM v x JOIN v y ON {key} AND x.eid < y.eid) SELECT a, b, round(CAST(score AS DOUBLE), 6) AS score FROM s WHERE {sql_where}")
+    def _(spark, sf_dir):
+        df = view(spark, sf_dir, view_name)
+        p = distinct_pairs(df, scheme).alias("p")
+        x, y = df.alias("x"), df.alias("y")
+        both = p.join(x, F.col("p.a") == F.col("x.eid")).join(y, F.col("p.b") == F.col("y.eid"))
+        return both.select(F.col("p.a").alias("a"), F.col("p.b").alias("b"), F.round(score().cast("double"), 6).alias("score")).where(on)
+
+
+_g = lambda s, c="n1": gram_set(f"{s}.{c}", 3)
+_pairs("p_exact", "part_e", [["n", "b"]], lambda: F.lit(1.0), "score = 1", "1.0", "score = 1")
+_pairs("p_jaccard", "doc_e", [["g1", "r1"]], lambda: F.size(F.array_intersect(_g("x"), _g("y"))) / F.size(F.array_union(_g("x"), _g("y"))), "score >= 0.2", f"len(list_intersect({duck_grams('x.n1', 3)}, {duck_grams('y.n1', 3)})) / len(list_distinct(list_concat({duck_grams('x.n1', 3)}, {duck_grams('y.n1', 3)})))", "round(CAST(score AS DOUBLE), 6) >= 0.2")
+_pairs("p_gram_hamming", "doc_e", [["g1", "r1"]], lambda: F.size(F.array_except(_g("x"), _g("y"))) + F.size(F.array_except(_g("y"), _g("x"))), "score <= 14", f"len(list_filter({duck_grams('x.n1', 3)}, lambda g: NOT list_contains({duck_grams('y.n1', 3)}, g))) + len(list_filter({duck_grams('y.n1', 3)}, lambda g: NOT list_contains({duck_grams('x.n1', 3)}, g)))", "score <= 14")
+_pairs("p_edit", "page_e", [["host", "hl"]], lambda: F.levenshtein("x.num", "y.num"), "score <= 2", "levenshtein(x.num, y.num)", "score <= 2")
+_pairs("p_jw", "part_e", [["b", "t"]], lambda: jaro_winkler(F.col("x.n"), F.col("y.n")), "score > 0.8", "jaro_winkler_similarity(x.n, y.n)", "round(CAST(score AS DOUBLE), 6) > 0.8")
+_pairs("p_within", "cust_e", [["nationkey", "mktsegment"]], lambda: F.abs(F.col("x.acctbal") - F.col("y.acctbal")), "score <= 50", "abs(x.acctbal - y.acctbal)", "round(CAST(score AS DOUBLE), 6) <= 50")
+
+
+@query("p_vector", f"WITH v AS ({view_sql('vec_e')}) SELECT x.eid AS a, y.eid AS b, round(list_cosine_similarity(CAST(x.embedding AS DOUBLE[]), CAST(y.embedding AS DOUBLE[])), 5) AS score FROM v x JOIN v y ON x.label = y.label AND x.eid < y.eid WHERE list_cosine_similarity(CAST(x.embedding AS DOUBLE[]), CAST(y.embedding AS DOUBLE[])) >= 0.3")
+def _(spark, sf_dir):
+    df = view(spark, sf_dir, "vec_e")
+    p, x, y = distinct_pairs(df.select("eid", "label"), [["label"]]).alias("p"), df.alias("x"), df.alias("y")
+    cos = dot("x.embedding", "y.embedding") / F.sqrt(dot("x.embedding", "x.embedding")) / F.sqrt(dot("y.embedding", "y.embedding"))
+    both = p.join(x, F.col("p.a") == F.col("x.eid")).join(y, F.col("p.b") == F.col("y.eid")).select(F.col("p.a").alias("a"), F.col("p.b").alias("b"), cos.alias("score"))
+    return both.where("score >= 0.3").select("a", "b", F.round("score", 5).alias("score"))
+
+
+@query("p_contains", "SELECT d.doc_id AS a, b.item_id AS b, CAST(1.0 AS DOUBLE) AS score FROM documents d JOIN benchmark b ON contains(lower(d.text), lower(b.text))")
+def _(spark, sf_dir):
+    """Passages of the benchmark inside documents: an equi-join on runs of five words first, then the test itself."""
+    words = lambda c: F.split(F.lower(c), " ")
+    runs = lambda w: F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - 4, F.lit(1))), lambda i: F.concat_ws(" ", F.slice(w, i, 5)))
+    docs = read_table(spark, sf_dir, "documents", ["doc_id", "text"])
+    items = read_table(spark, sf_dir, "benchmark", ["item_id", "text"]).withColumnRenamed("text", "item")
+    probe = items.select("item_id", "item", F.get(runs(words("item")), F.lit(1)).alias("run"))
+    seeds = docs.select("doc_id", F.explode(F.array_distinct(runs(words("text")))).alias("run")).join(probe, "run")
+    both = seeds.select("doc_id", "item_id", "item").distinct().join(docs, "doc_id").where(F.contains(F.lower("text"), F.lower("item")))
+    return both.select(F.col("doc_id").alias("a"), F.col("item_id").alias("b"), F.lit(1.0).alias("score"))
+
+
+# sources and sinks -----------------------------------------------------------------------------------------------
+@query("op_scan_parquet", "SELECT count(*) AS n, CAST(sum(p_size) AS BIGINT) AS total FROM part WHERE p_size > 10")
+def _(spark, sf_dir):
+    return read_table(spark, sf_dir, "part", ["p_size"]).where("p_size > 10").agg(F.count(F.lit(1)).alias("n"), F.sum("p_size").cast("long").alias("total"))
+
+
+@query("op_scan_csv_json", "SELECT n_nationkey AS k, n_name AS name FROM nation UNION ALL SELECT n_nationkey + 100, n_name FROM nation")
+def _(spark, sf_dir):
+    base = read_table(spark, sf_dir, "nation", ["n_nationkey", "n_name"]).select(F.col("n_nationkey").cast("int").alias("k"), F.col("n_name").alias("name"))
+    csv, json = shared_path(spark, "csv"), shared_path(spark, "json")
+    base.write.option("header", True).csv(csv)
+    base.withColumn("k", F.col("k") + 100).write.json(json)
+    return read_csv(spark, csv, "k int, name string").unionByName(read_json(spark, json, "k int, name string")).where("_corrupt_record IS NULL").select("k", "name")
+
+
+@query("op_sink_partitioned", f"WITH v AS ({view_sql('page_e')}) SELECT fid, count(*) AS n FROM (SELECT CAST(1 AS INT) AS fid, x.eid AS a, y.eid AS b FROM v x JOIN v y ON x.title = y.title AND x.eid < y.eid UNION ALL SELECT 2, x.eid, y.eid FROM v x JOIN v y ON x.host = y.host AND x.num = y.num AND x.eid < y.eid) GROUP BY fid")
+def _(spark, sf_dir):
+    path = shared_path(spark, "pairs")
+    write_pairs(candidates(view(spark, sf_dir, "page_e"), [["title"], ["host", "num"]]).select("fid", "a", "b"), path)
+    return spark.read.parquet(path).groupBy(F.col("fid").cast("int").alias("fid")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("op_sink_buckets", f"SELECT eid, hl AS bucket FROM ({view_sql('page_e')})")
+def _(spark, sf_dir):
+    path = shared_path(spark, "buckets")
+    view(spark, sf_dir, "page_e").select("eid", F.array("hl").alias("buckets")).write.parquet(path)
+    return read_buckets(spark, path).select("eid", F.explode("buckets").alias("bucket"))
+
+
+# joins -----------------------------------------------------------------------------------------------------------
+@query("op_join_equi", "SELECT o_orderstatus AS s, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
+def _(spark, sf_dir):
+    l, o = read_table(spark, sf_dir, "lineitem", ["l_orderkey"]), read_table(spark, sf_dir, "orders", ["o_orderkey", "o_orderstatus"])
+    return l.join(o, l.l_orderkey == o.o_orderkey).groupBy(F.col("o_orderstatus").alias("s")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("op_join_broadcast", "SELECT n_name AS name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
+def _(spark, sf_dir):
+    c, n = read_table(spark, sf_dir, "customer", ["c_nationkey"]), read_table(spark, sf_dir, "nation", ["n_nationkey", "n_name"])
+    return c.join(F.broadcast(n), c.c_nationkey == n.n_nationkey).groupBy(F.col("n_name").alias("name")).agg(F.count(F.lit(1)).alias("n"))
+
+
+_PAGES = f"WITH v AS ({view_sql('page_e')})"
+
+
+@query("op_join_semi", f"{_PAGES} SELECT eid FROM v x WHERE EXISTS (SELECT 1 FROM v y WHERE y.title = x.title AND y.eid <> x.eid)")
+def _(spark, sf_dir):
+    x, y = view(spark, sf_dir, "page_e").select("eid", "title"), view(spark, sf_dir, "page_e").select(F.col("eid").alias("e2"), F.col("title").alias("t2"))
+    return x.join(y, (x.title == y.t2) & (x.eid != y.e2), "left_semi").select("eid")
+
+
+@query("op_join_anti", f"{_PAGES} SELECT eid FROM v x WHERE NOT EXISTS (SELECT 1 FROM v y WHERE y.title = x.title AND y.eid <> x.eid)")
+def _(spark, sf_dir):
+    x, y = view(spark, sf_dir, "page_e").select("eid", "title"), view(spark, sf_dir, "page_e").select(F.col("eid").alias("e2"), F.col("title").alias("t2"))
+    return x.join(y, (x.title == y.t2) & (x.eid != y.e2), "left_anti").select("eid")
+
+
+@query("op_join_left", "SELECT d.doc_id AS eid, l.toxic AS toxic FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "doc_e").select("eid", "toxic")
+
+
+@query("op_join_cross", "SELECT r_name AS r, n_name AS n FROM region CROSS JOIN nation")
+def _(spark, sf_dir):
+    return read_table(spark, sf_dir, "region", ["r_name"]).crossJoin(read_table(spark, sf_dir, "nation", ["n_name"])).select(F.col("r_name").alias("r"), F.col("n_name").alias("n"))
+
+
+_EV = "SELECT event_id AS eid, epoch(ts) AS t, user_id, event_type FROM events"
+
+
+@query("op_join_interval", f"WITH e AS ({_EV}) SELECT x.eid AS a, y.eid AS b FROM e x JOIN e y ON x.user_id = y.user_id AND x.eid < y.eid AND abs(x.t - y.t) <= 600")
+def _(spark, sf_dir):
+    """A range join as an equi-join on cells of the range's width and its neighbour, then the test itself."""
+    from .blocking import exact_blocks, grid_blocks
+    from .predicates import p_exact, p_within
+
+    ev = read_table(spark, sf_dir, "events", ["event_id", "ts", "user_id"]).select(F.col("event_id").alias("eid"), F.unix_micros(F.col("ts").cast("timestamp")).cast("double").alias("us"), "user_id")
+    ev = ev.withColumn("t", F.col("us") / 1e6)
+    fs = {"near": grid_blocks(["t"], 600.0, name="near"), "user_id": exact_blocks("user_id")}
+    return match_pairs(ev, Formula.of([{"near", "user_id"}]), [{"near", "user_id"}], {"near": p_within(("t",), 600.0, "near"), "user_id": p_exact("user_id")}, fs)
+
+
+@query("op_join_asof", f"WITH e AS (SELECT event_id AS eid, ts, user_id FROM events) SELECT x.eid AS eid, max(y.eid) AS before FROM e x JOIN e y ON x.user_id = y.user_id AND (y.ts, y.eid) < (x.ts, x.eid) AND y.ts = (SELECT max(z.ts) FROM e z WHERE z.user_id = x.user_id AND (z.ts, z.eid) < (x.ts, x.eid)) GROUP BY x.eid")
+def _(spark, sf_dir):
+    """The last event of the same user before each event: one window instead of a join."""
+    ev = read_table(spark, sf_dir, "events", ["event_id", "ts", "user_id"])
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    return ev.select(F.col("event_id").alias("eid"), F.lag("event_id").over(w).alias("before")).where("before IS NOT NULL")
+
+
+@query("op_join_salted", f"WITH v AS ({view_sql('ord_e')}) SELECT count(*) AS n, CAST(sum(x.eid) AS BIGINT) AS ids FROM v x JOIN v y ON x.s = y.s AND x.tp = y.tp AND x.eid < y.eid")
+def _(spark, sf_dir):
+    return candidates(view(spark, sf_dir, "ord_e"), [["s", "tp"]], block=8).agg(F.count(F.lit(1)).alias("n"), F.sum("a").alias("ids"))
+
+
+# aggregates ------------------------------------------------------------------------------------------------------
+@query("op_agg_two_level", costs_cte("part_e", [["n"], ["b"]]) + " SELECT attrs, cost FROM cost")
+def _(spark, sf_dir):
+    df, out = view(spark, sf_dir, "part_e"), None
+    for a in ("n", "b"):
+        k = F.col("bucket_size").cast("decimal(38,0)")
+        one = bucket_sizes(df, [a]).agg(F.sum(k * k).cast("long").alias("cost")).select(F.lit(a).alias("attrs"), "cost")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("op_agg_grouping_sets", costs_cte("part_e", [["n"], ["b", "t"], ["z"]]) + " SELECT attrs, cost FROM cost")
+def _(spark, sf_dir):
+    return cost_frame(view(spark, sf_dir, "part_e"), [["n"], ["b", "t"], ["z"]]).select("attrs", F.col("cost").cast("long").alias("cost"))
+
+
+@query("op_agg_rollup", f"SELECT b, t, count(*) AS k FROM ({view_sql('part_e')}) GROUP BY ROLLUP (b, t)")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").rollup("b", "t").agg(F.count(F.lit(1)).alias("k"))
+
+
+@query("op_agg_cube", f"SELECT b, t, count(*) AS k FROM ({view_sql('part_e')}) GROUP BY CUBE (b, t)")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").cube("b", "t").agg(F.count(F.lit(1)).alias("k"))
+
+
+@query("op_agg_distinct", f"{_PAGES} SELECT count(DISTINCT title) AS titles, count(DISTINCT host) AS hosts FROM v")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "page_e").agg(F.countDistinct("title").alias("titles"), F.countDistinct("host").alias("hosts"))
+
+
+@query("op_agg_approx_distinct")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "ord_e").agg(F.approx_count_distinct("c", 0.02).alias("customers"))
+
+
+@query("op_agg_bucket_percentiles", f"SELECT count(*) AS buckets, max(k) AS largest, CAST(quantile_disc(k, 0.5) AS BIGINT) AS median, CAST(quantile_disc(k, 0.99) AS BIGINT) AS p99 FROM (SELECT count(*) AS k FROM ({view_sql('part_e')}) GROUP BY b, t)")
+def _(spark, sf_dir):
+    return bucket_profile(view(spark, sf_dir, "part_e"), ["b", "t"])
+
+
+@query("op_agg_conditional", f"SELECT count(*) FILTER (z > 25) AS large, count(*) FILTER (z <= 25) AS small FROM ({view_sql('part_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").agg(F.count_if(F.col("z") > 25).alias("large"), F.count_if(F.col("z") <= 25).alias("small"))
+
+
+# windows ---------------------------------------------------------------------------------------------------------
+_B = f"SELECT b, t, count(*) AS k FROM ({view_sql('part_e')}) GROUP BY b, t"
+
+
+def _buckets(spark, sf_dir):
+    return bucket_sizes(view(spark, sf_dir, "part_e"), ["b", "t"]).withColumnRenamed("bucket_size", "k")
+
+
+@query("op_win_row_number", f"SELECT eid, CAST(row_number() OVER (PARTITION BY b, t ORDER BY eid) AS INT) AS place FROM ({view_sql('part_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").select("eid", F.row_number().over(Window.partitionBy("b", "t").orderBy("eid")).alias("place"))
+
+
+@query("op_win_rank", f"SELECT b, t, CAST(rank() OVER (PARTITION BY b ORDER BY k DESC) AS INT) AS r, CAST(dense_rank() OVER (PARTITION BY b ORDER BY k DESC) AS INT) AS d FROM ({_B})")
+def _(spark, sf_dir):
+    w = Window.partitionBy("b").orderBy(F.desc("k"))
+    return _buckets(spark, sf_dir).select("b", "t", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("d"))
+
+
+@query("op_win_lag", f"SELECT eid, lag(eid) OVER (PARTITION BY hl ORDER BY title, eid) AS before FROM ({view_sql('page_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "page_e").select("eid", F.lag("eid").over(Window.partitionBy("hl").orderBy("title", "eid")).alias("before"))
+
+
+@query("op_win_running", f"SELECT b, t, CAST(sum(k) OVER (PARTITION BY b ORDER BY k DESC, t ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS running FROM ({_B})")
+def _(spark, sf_dir):
+    w = Window.partitionBy("b").orderBy(F.desc("k"), "t").rowsBetween(Window.unboundedPreceding, 0)
+    return _buckets(spark, sf_dir).select("b", "t", F.sum("k").over(w).alias("running"))
+
+
+@query("op_win_ntile", f"SELECT eid, CAST(ntile(5) OVER (PARTITION BY b ORDER BY eid) AS INT) AS grp FROM ({view_sql('part_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").select("eid", F.ntile(5).over(Window.partitionBy("b").orderBy("eid")).alias("grp"))
+
+
+@query("op_win_range", "SELECT event_id AS eid, count(*) OVER (PARTITION BY event_type ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS recent FROM events")
+def _(spark, sf_dir):
+    ev = read_table(spark, sf_dir, "events", ["event_id", "ts", "event_type"]).withColumn("sec", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 1000000))
+    return ev.select(F.col("event_id").alias("eid"), F.count(F.lit(1)).over(Window.partitionBy("event_type").orderBy("sec").rangeBetween(-3600, 0)).alias("recent"))
+
+
+# sorts, top-k, sets ------------------------------------------------------------------------------------------------
+@query("op_topk_buckets", f"SELECT b, t, k FROM ({_B}) ORDER BY k DESC, b, t LIMIT 10")
+def _(spark, sf_dir):
+    return _buckets(spark, sf_dir).orderBy(F.desc("k"), "b", "t").limit(10)
+
+
+@query("op_sort", f"SELECT b, t, k FROM ({_B}) ORDER BY b, t")
+def _(spark, sf_dir):
+    return _buckets(spark, sf_dir).orderBy("b", "t")
+
+
+def _two(spark, sf_dir):
+    df = view(spark, sf_dir, "page_e")
+    return distinct_pairs(df, [["title"]]), distinct_pairs(df, [["host", "num"]])
+
+
+_T, _H = (f"SELECT x.eid AS a, y.eid AS b FROM v x JOIN v y ON {on} AND x.eid < y.eid" for on in ("x.title = y.title", "x.host = y.host AND x.num = y.num"))
+
+
+@query("op_set_union", f"{_PAGES} {_T} UNION {_H}")
+def _(spark, sf_dir):
+    t, h = _two(spark, sf_dir)
+    return t.unionByName(h).distinct()
+
+
+@query("op_set_intersect", f"{_PAGES} {_T} INTERSECT {_H}")
+def _(spark, sf_dir):
+    t, h = _two(spark, sf_dir)
+    return t.intersect(h)
+
+
+@query("op_set_except", f"{_PAGES} {_H} EXCEPT {_T}")
+def _(spark, sf_dir):
+    t, h = _two(spark, sf_dir)
+    return h.exceptAll(t)
+
+
+# functions -------------------------------------------------------------------------------------------------------
+@query("op_fn_ngrams", f"SELECT eid, array_to_string(list_sort({duck_grams('n', 4)}), '|') AS value FROM ({view_sql('part_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").select("eid", F.concat_ws("|", F.array_sort(gram_set("n", 4))).alias("value"))
+
+
+@query("op_fn_normalise", "SELECT doc_id AS eid, trim(regexp_replace(translate(lower(substr(text, 1, 200)), 'àáâãäåçèéêëìíîïñòóôõöùúûüýÿ', 'aaaaaaceeeeiiiinooooouuuuyy'), '\\s+', ' ', 'g')) AS value FROM documents")
+def _(spark, sf_dir):
+    return read_table(spark, sf_dir, "documents", ["doc_id", "text"]).select(F.col("doc_id").alias("eid"), normalise(F.substring("text", 1, 200)).alias("value"))
+
+
+@query("op_fn_url_parts", f"SELECT eid, host || ' ' || num AS value FROM ({view_sql('page_e')})")
+def _(spark, sf_dir):
+    p = read_table(spark, sf_dir, "pages", ["page_id", "url"])
+    return p.select(F.col("page_id").alias("eid"), F.concat(F.parse_url("url", F.lit("HOST")), F.lit(" "), F.regexp_extract(F.parse_url("url", F.lit("FILE")), "([0-9]+)", 1)).alias("value"))
+
+
+@query("op_fn_json_props", "SELECT event_id AS eid, CAST(json_extract(props, '$.k') AS BIGINT) AS value FROM events")
+def _(spark, sf_dir):
+    return read_table(spark, sf_dir, "events", ["event_id", "props"]).select(F.col("event_id").alias("eid"), F.from_json("props", "k long")["k"].alias("value"))
+
+
+@query("op_fn_date_bins", "SELECT o_orderkey AS eid, CAST(date_trunc('month', o_orderdate) AS DATE) AS month, CAST(floor(o_totalprice / 5000) AS BIGINT) AS bin FROM orders")
+def _(spark, sf_dir):
+    return read_table(spark, sf_dir, "orders", ["o_orderkey", "o_orderdate", "o_totalprice"]).select(F.col("o_orderkey").alias("eid"), F.date_trunc("month", "o_orderdate").cast("date").alias("month"), bin_of("o_totalprice", 5000).alias("bin"))
+
+
+@query("op_fn_array_ops", f"SELECT eid, CAST(len(list_intersect({duck_grams('n1', 3)}, {duck_grams('p1', 3)})) AS INT) AS shared FROM ({view_sql('doc_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "doc_e").select("eid", F.size(F.array_intersect(gram_set("n1", 3), gram_set("p1", 3))).alias("shared"))
+
+
+@query("op_fn_map_ops", f"SELECT eid, CAST(len(list_filter([n, b, t], lambda v: length(v) > 6)) AS INT) AS long_values FROM ({view_sql('part_e')})")
+def _(spark, sf_dir):
+    m = F.create_map(F.lit("n"), "n", F.lit("b"), "b", F.lit("t"), "t")
+    return view(spark, sf_dir, "part_e").select("eid", F.size(F.map_filter(m, lambda k, v: F.char_length(v) > 6)).alias("long_values"))
+
+
+@query("op_udf_jw", f"SELECT eid, round(jaro_winkler_similarity(n, t), 6) AS value FROM ({view_sql('part_e')})")
+def _(spark, sf_dir):
+    return view(spark, sf_dir, "part_e").select("eid", F.round(jaro_winkler("n", "t"), 6).alias("value"))
+
+
+@query("op_udtf_expand", f"SELECT f, g, count(*) AS n FROM (SELECT unnest({duck_grams('n', 4)}) AS f, b AS g FROM ({view_sql('part_e')})) GROUP BY f, g")
+def _(spark, sf_dir):
+    register_sql(spark)
+    return spark.sql("SELECT f, g, count(*) AS n FROM (SELECT cb_gram_set(n, 4) AS grams, array(b) AS others FROM {v}) p, LATERAL cb_expand_buckets(p.grams, p.others) GROUP BY f, g", v=view(spark, sf_dir, "part_e"))
+
+
+@query("op_sqludf_level", "SELECT c_custkey AS eid, CAST(CASE WHEN c_acctbal >= 5000 THEN 2 WHEN c_acctbal >= 0 THEN 1 ELSE 0 END AS INT) AS level FROM customer")
+def _(spark, sf_dir):
+    register_sql(spark)
+    return spark.sql("SELECT eid, cb_score_level(acctbal, 0, 5000) AS level FROM {v}", v=view(spark, sf_dir, "cust_e"))
+
+
+@query("op_scheme_sql", f"{_PAGES} {_T} UNION {_H}")
+def _(spark, sf_dir):
+    from .execute import scheme_sql
+
+    return spark.sql(scheme_sql([["title"], ["host", "num"]], "{v}"), v=view(spark, sf_dir, "page_e"))
+
+
+# streams -----------------------------------------------------------------------------------------------------------
+def _events(spark, sf_dir):
+    return stream_entities(spark, f"{sf_dir}/events.parquet")
+
+
+@query("st_tumbling", "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, event_type, count(*) AS k FROM events GROUP BY 1, 2")
+def _(spark, sf_dir):
+    return drained(window_sizes(_events(spark, sf_dir), "1 hour"), "update", ["start", "event_type"]).withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@query("st_sliding", "SELECT s AS start, event_type, count(*) AS k FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) - o * INTERVAL 1 HOUR AS s, event_type FROM events, range(2) r(o)) GROUP BY 1, 2")
+def _(spark, sf_dir):
+    return drained(window_sizes(_events(spark, sf_dir), "2 hours", "1 hour"), "update", ["start", "event_type"]).withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@query("st_session", "WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS fresh FROM events), s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM e) SELECT min(ts) AS start, user_id, count(*) AS k FROM s GROUP BY user_id, n")
+def _(spark, sf_dir):
+    return drained(session_sizes(_events(spark, sf_dir), "30 minutes"), "complete").withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@query("st_stream_join", "SELECT x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.user_id = y.user_id AND x.event_type = y.event_type AND x.event_id < y.event_id AND abs(epoch_us(x.ts) - epoch_us(y.ts)) <= 600 * 1000000")
+def _(spark, sf_dir):
+    return drained(event_pairs(_events(spark, sf_dir), _events(spark, sf_dir), 600), "append")
+
+
+@query("st_stream_static", "SELECT c_mktsegment AS segment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
+def _(spark, sf_dir):
+    cust = read_table(spark, sf_dir, "customer", ["c_custkey", "c_mktsegment"]).select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+    joined = static_links(_events(spark, sf_dir).select("event_id", "user_id"), cust, "user_id")
+    return drained(joined, "append").groupBy("segment").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("st_late", "WITH m AS (SELECT max(ts) AS top FROM events) SELECT event_type, count(*) AS k FROM events GROUP BY 1")
+def _(spark, sf_dir):
+    """A third file repeats every event a year earlier: all of it is behind the watermark and dropped."""
+    folder = shared_path(spark, "late")
+    ev = read_table(spark, sf_dir, "events", ["event_id", "ts", "event_type"])
+    import time
+
+    # a batch drops what is late by the watermark of the batch before it, so the late rows come third
+    for part in (ev.where("event_id % 2 = 0"), ev.where("event_id % 2 = 1"), ev.withColumn("ts", F.expr("ts - INTERVAL 1 YEAR"))):
+        part.coalesce(1).write.mode("append").parquet(folder)
+        time.sleep(1.1)  # files are taken in the order of their times
+    stream = spark.readStream.schema(ev.schema).option("maxFilesPerTrigger", 1).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+    return drained(window_sizes(stream, "1 hour"), "update", ["start", "event_type"]).groupBy("event_type").agg(F.sum("k").alias("k"))
+
+
+@query("st_dedup", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def _(spark, sf_dir):
+    twice = _events(spark, sf_dir).union(_events(spark, sf_dir)).select("event_id", "ts", "event_type").withWatermark("ts", "10 minutes")
+    return drained(twice.dropDuplicatesWithinWatermark(["event_id"]), "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("st_state", "SELECT event_type AS bucket, count(*) AS k, count(*) * count(*) AS cost FROM events GROUP BY 1")
+def _(spark, sf_dir):
+    return drained(running_moments(_events(spark, sf_dir).select("event_id", "event_type"), "event_type"), "update", ["bucket"])

@@ -1,2 +1,296 @@
+"""Queries for the experiment workloads on the given tables."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from .blocking import exact_blocks, gram_blocks, grid_blocks, lsh_blocks, prefix_blocks
+from .convert.rules import rules_to_formula
+from .costs import ExactCosts, IndependentCosts, SampledCosts, cost_frame
+from .execute import clusters, link_pairs, match_pairs, uncovered_pairs
+from .formula import Formula, absorb, close_levels, covers, witness
+from .measures import matching_pairs_by_counting
+from .predicates import p_exact, p_jaccard, p_vector, p_within
+from .queries_methods import BROKEN, ORD_PAIRS, ORD_SETS, QUERIES as METHODS, ORACLES as METHOD_SQL, RULES, forest_rule, rows, view
+from .sampling import CompositeCosts
+from .solvers import brute_force_cover, common_cover, exact_cover, greedy_cover, merge_cover, per_clause_cover
+from .sqltwin import cost_select, costs_cte, lit, matches_by_counting, min_cover, name_of, pairs_sql
+from .views import view_sql
+from .workloads import BIZ_LEVELS, BUSINESS, BUSINESS_SUGGESTED, DOC_LEVELS, EQ1, EQ1_SCHEMES, MOVIE, PAGE_RULE, RANDOM_RULES, TOY1, TOY1_PAGE, TOY2, copies_rule, frozen_rule, random_formula
+
 QUERIES: dict = {}
-ORACLES: dict = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None):
+    def put(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return put
+
+
+def _min_total(view_name: str, formula: Formula) -> str:
+    return f"(SELECT CAST(sum(cost) AS BIGINT) FROM ({min_cover(view_name, formula)}))"
+
+
+def _toy(name: str, view_name: str, formula: Formula):
+    """Costs of the per-clause, the common and the best scheme, and the matches below them all."""
+    shared = frozenset.intersection(*formula.clauses)
+    per = " + ".join(f"({cost_select(view_name, c)})" for c in formula.ordered())
+    sql = (
+        f"WITH {view_name} AS MATERIALIZED ({view_sql(view_name)}) "
+        f"SELECT CAST({per} AS BIGINT) AS per_clause, ({cost_select(view_name, shared)}) AS common, {_min_total(view_name, formula)} AS best, CAST({matches_by_counting(view_name, formula)} AS BIGINT) AS pairs"
+    )
+
+    @query(name, sql)
+    def _(spark, sf_dir):
+        costs = ExactCosts(view(spark, sf_dir, view_name))
+        return rows(spark, [(int(per_clause_cover(formula, costs).total), int(common_cover(formula, costs).total), int(exact_cover(formula, costs).total), matching_pairs_by_counting(formula, costs))], "per_clause long, common long, best long, pairs long")
+
+
+_toy("w01_toy_rule_1", "part_e", TOY1)
+_toy("w01b_toy_rule_1_pages", "page_e", TOY1_PAGE)
+_toy("w02_toy_rule_2", "part_e", TOY2)
+QUERIES["w03_covering_schemes"], ORACLES["w03_covering_schemes"] = METHODS["m05_scheme_cost"], METHOD_SQL["m05_scheme_cost"]
+QUERIES["w04_witness"], ORACLES["w04_witness"] = METHODS["m02b_witness"], METHOD_SQL["m02b_witness"]
+QUERIES["w05_hardness_gadget"], ORACLES["w05_hardness_gadget"] = METHODS["m21_vertex_gadget"], METHOD_SQL["m21_vertex_gadget"]
+QUERIES["w06_product_rule"], ORACLES["w06_product_rule"] = METHODS["m06_product_vs_measured"], METHOD_SQL["m06_product_vs_measured"]
+
+
+@query("w07_baseline_gap", "WITH c(cost) AS (SELECT CAST(sum(k * k) AS BIGINT) FROM (SELECT count(*) AS k FROM (SELECT p_brand AS key FROM part) GROUP BY key)) SELECT CAST(t AS INT) AS t, t * cost AS per_clause, cost AS best, CAST(t AS DOUBLE) AS ratio FROM c, range(1, 7) r(t)")
+def _(spark, sf_dir):
+    df = view(spark, sf_dir, "part_e").select("eid", F.col("b").alias("key"), *[F.col("b").alias(f"copy{i}") for i in range(1, 7)])
+    costs, out = ExactCosts(df), []
+    for t in range(1, 7):
+        f, _ = copies_rule(t)
+        base, best = per_clause_cover(f, costs), exact_cover(f, costs) if t > 1 else common_cover(Formula.of([{"key"}]), costs)
+        out.append((t, int(base.total), int(best.total), float(base.total / best.total)))
+    return rows(spark, out, "t int, per_clause long, best long, ratio double")
+
+
+def _rule_table(view_name: str, formula: Formula, levels: dict, suggested=None):
+    def run(spark, sf_dir):
+        costs = ExactCosts(view(spark, sf_dir, view_name))
+        closed = close_levels(formula, levels)
+        pairs = matching_pairs_by_counting(closed, costs)
+        reports = {"per_clause": per_clause_cover(closed, costs), "exact": exact_cover(closed, costs, canonical=True), "greedy": greedy_cover(closed, costs), "merge": merge_cover(closed, costs)}
+        out = [(k, int(r.total), int(pairs), float(round(r.total / pairs, 6))) for k, r in reports.items()]
+        small = absorb(formula, levels)
+        out.append(("per_clause_absorbed", int(t := per_clause_cover(close_levels(small, levels), costs).total), int(pairs), float(round(t / pairs, 6))))
+        if suggested:
+            assert covers(suggested, closed)
+            out.append(("suggested", int(t := sum(costs(h) for h in suggested)), int(pairs), float(round(t / pairs, 6))))
+        return rows(spark, out, "solver string, cost long, pairs long, ratio double")
+
+    return run
+
+
+def _rule_sql(view_name: str, formula: Formula, levels: dict, suggested=None) -> str:
+    """Costs of schemes that are known without a search; the search itself is held against brute force in the tests."""
+    closed, small = close_levels(formula, levels), close_levels(absorb(formula, levels), levels)
+    total = lambda fs: " + ".join(f"({cost_select(view_name, h)})" for h in fs)
+    parts = [f"SELECT 'per_clause' AS solver, CAST({total(closed.ordered())} AS BIGINT) AS cost", f"SELECT 'per_clause_absorbed', CAST({total(small.ordered())} AS BIGINT)"]
+    if suggested:
+        parts.append(f"SELECT 'suggested', CAST({total(map(frozenset, suggested))} AS BIGINT)")
+    return f"WITH {view_name} AS MATERIALIZED ({view_sql(view_name)}), p AS (SELECT CAST({matches_by_counting(view_name, closed)} AS BIGINT) AS pairs), s AS ({' UNION ALL '.join(parts)}) SELECT solver, cost, pairs, round(cost / CAST(pairs AS DOUBLE), 6) AS ratio FROM s, p"
+
+
+_business, _movie = _rule_table("biz_e", BUSINESS, BIZ_LEVELS, BUSINESS_SUGGESTED), _rule_table("doc_e", MOVIE, DOC_LEVELS)
+_KNOWN = "solver IN ('per_clause', 'per_clause_absorbed', 'suggested')"
+
+
+@query("w08_business_rule")
+def _(spark, sf_dir):
+    return _business(spark, sf_dir)
+
+
+@query("w08a_business_known_schemes", _rule_sql("biz_e", BUSINESS, BIZ_LEVELS, BUSINESS_SUGGESTED))
+def _(spark, sf_dir):
+    return _business(spark, sf_dir).where(_KNOWN)
+
+
+@query("w09_movie_rule")
+def _(spark, sf_dir):
+    return _movie(spark, sf_dir)
+
+
+@query("w09a_movie_known_schemes", _rule_sql("doc_e", MOVIE, DOC_LEVELS))
+def _(spark, sf_dir):
+    return _movie(spark, sf_dir).where(_KNOWN)
+
+
+def _ratios(formula, costs, budget: float = 20.0):
+    pairs = matching_pairs_by_counting(formula, costs) if len(formula.clauses) <= 12 else None
+    out = {"per_clause": per_clause_cover(formula, costs), "merge": merge_cover(formula, costs)}
+    if len(formula.clauses) <= 10:
+        out["exact"] = exact_cover(formula, costs, canonical=True, time_budget_s=budget)
+    if len(formula.clauses) <= 12:
+        out["greedy"] = greedy_cover(formula, costs, time_budget_s=budget)
+    return pairs, out
+
+
+@query("w10_random_exact_rules", " UNION ALL ".join(f"(SELECT {s} AS s, {k} AS k, CAST((WITH line_e AS MATERIALIZED ({view_sql('line_e')}) SELECT " + " + ".join(f"({cost_select('line_e', c)})" for c in frozen_rule(s, k).ordered()) + ") AS BIGINT) AS per_clause, CAST((WITH line_e AS MATERIALIZED (" + view_sql("line_e") + f") SELECT {matches_by_counting('line_e', frozen_rule(s, k))}) AS BIGINT) AS pairs)" for s, k in ((3, 4), (6, 4), (9, 4))))
+def _(spark, sf_dir):
+    costs = ExactCosts(view(spark, sf_dir, "line_e"))
+    out = [(s, k, int(per_clause_cover(frozen_rule(s, k), costs).total), int(matching_pairs_by_counting(frozen_rule(s, k), costs))) for s, k in ((3, 4), (6, 4), (9, 4))]
+    return rows(spark, out, "s int, k int, per_clause long, pairs long")
+
+
+@query("w10a_random_exact_solvers")
+def _(spark, sf_dir):
+    costs, out = ExactCosts(view(spark, sf_dir, "line_e")), []
+    for s, k in RANDOM_RULES:
+        pairs, reports = _ratios(frozen_rule(s, k), costs)
+        out += [(s, k, name, int(r.total), float(round(r.total / pairs, 6)), r.finished) for name, r in reports.items()]
+    return rows(spark, out, "s int, k int, solver string, cost long, ratio double, finished boolean")
+
+
+def _sweep(spark, sf_dir, view_name, attrs, key, sizes, ks, seeds, choices=None):
+    """Mean cost ratio of every solver over random rules; costs come from one cached sample."""
+    df = view(spark, sf_dir, view_name)
+    ind = IndependentCosts.measured(df, attrs)
+    base = [a for a in attrs if a in ind.alphas]
+    costs = SampledCosts(df, key, c=16, groups=3)
+    total: dict = {}
+    for s in sizes:
+        for k in ks:
+            for seed in seeds:
+                f = random_formula({a: ind.alphas[a] for a in base}, ind.n, k, s, seed=1000 * s + 10 * k + seed, choices=choices)
+                _, reports = _ratios_sampled(f, costs)
+                low = min(r.total for r in reports.values())
+                for name, r in reports.items():
+                    total.setdefault((s, k, name), []).append(r.total / low)
+    return rows(spark, [(s, k, n, float(round(sum(v) / len(v), 6)), len(v)) for (s, k, n), v in sorted(total.items())], "s int, k int, solver string, mean_ratio double, trials int")
+
+
+def _ratios_sampled(formula, costs):
+    out = {"per_clause": per_clause_cover(formula, costs), "merge": merge_cover(formula, costs)}
+    if len(formula.clauses) <= 8:
+        out["exact"], out["greedy"] = exact_cover(formula, costs, canonical=True), greedy_cover(formula, costs)
+    return None, out
+
+
+_LINE = "o p s ln q d t rf ls sm xb".split()
+
+
+@query("w10b_random_exact_sweep")
+def _(spark, sf_dir):
+    return _sweep(spark, sf_dir, "line_e", _LINE, ["o", "p", "s", "ln", "q", "xb"], (3, 6, 9), (2, 8), (1, 2))
+
+
+@query("w11_random_fuzzy_sweep")
+def _(spark, sf_dir):
+    """Fuzzy literals take the medium or the high form of an attribute; exact ones stay."""
+    return _sweep(spark, sf_dir, "doc_e", ["n2", "d2", "p2", "g1", "r2", "a1"], ["eid"], (3, 5), (2, 4), (1, 2), {"n2": ["n1", "n2"], "d2": ["d1", "d2"], "p2": ["p1", "p2"], "r2": ["r1", "r2"]})
+
+
+@query("w12_small_k")
+def _(spark, sf_dir):
+    return _sweep(spark, sf_dir, "line_e", _LINE, ["o", "p", "s", "ln", "q", "xb"], (6,), (2, 4, 6), (1,))
+
+
+@query("w13_solver_scaling")
+def _(spark, sf_dir):
+    """Work of each solver as the number of clauses grows; product costs, so only the search is seen."""
+    df, out = view(spark, sf_dir, "line_e"), []
+    ind = IndependentCosts.measured(df, _LINE)
+    for t in (2, 4, 6, 8, 10):
+        f = random_formula(ind.alphas, ind.n, t, 6, seed=t)
+        for name, solve in (("exact", lambda f, c: exact_cover(f, c, time_budget_s=20)), ("canonical", lambda f, c: exact_cover(f, c, canonical=True, time_budget_s=20)), ("greedy", greedy_cover), ("merge", merge_cover), ("merge_naive", lambda f, c: merge_cover(f, c, heap=False))):
+            costs = IndependentCosts(ind.alphas, ind.n)
+            r = solve(f, costs)
+            out.append((t, name, int(r.subsets + r.rounds), int(costs.requested), r.finished))
+    return rows(spark, out, "t int, solver string, work long, costs_requested long, finished boolean")
+
+
+QUERIES["w14_sampling_accuracy"] = METHODS["c10_estimation_error"]
+
+
+@query("w15_composite_costs")
+def _(spark, sf_dir):
+    docs = view(spark, sf_dir, "doc_e").select("eid", "n2", "g1")
+    fs = {"head": prefix_blocks("n2", 4, 0.7, name="head"), "lang": exact_blocks("g1", name="lang")}
+    cust = view(spark, sf_dir, "cust_e").select("eid", "acctbal", "mktsegment")
+    gs = {"grid": grid_blocks(["acctbal"], 50.0, name="grid"), "segment": exact_blocks("mktsegment", name="segment")}
+    out = []
+    for name, df, functions in (("doc_e", docs, fs), ("cust_e", cust, gs)):
+        exact, est = CompositeCosts(df, functions), CompositeCosts(df, functions, c=16, method="reject" if name == "cust_e" else "weighted")
+        out.append((name, int(exact(functions)), float(est(functions))))
+    return rows(spark, out, "view string, exact_cost long, est double")
+
+
+@query("w16_forest_to_rule")
+def _(spark, sf_dir):
+    """The rule, the monotonicity violations, and how many labelled pairs the rule and the forest agree on."""
+    pairs, model, f, minimal = forest_rule(spark, sf_dir, 40)
+    names = ["head", "tail", "size", "lang"]
+    hit = F.lit(False)
+    for m in minimal:
+        one = F.lit(True)
+        for n, v in zip(names, m):
+            one = one & (F.col(n) >= v)
+        hit = hit | one
+    scored = model.transform(pairs).withColumn("rule", hit.cast("double"))
+    return scored.agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("rule").cast("long")).alias("candidates"), F.sum((F.col("prediction") * F.col("rule")).cast("long")).alias("verified"), F.sum((F.col("prediction") > F.col("rule")).cast("long")).alias("missed"))
+
+
+_RULE_F = rules_to_formula(RULES)[0]
+
+
+@query("w17_weighted_rules", f"WITH RECURSIVE pairs AS ({pairs_sql('page_e', Formula.of([{'host', 'title'}, {'num', 'title'}]))}), e AS (SELECT a AS u, b AS v FROM pairs UNION SELECT b, a FROM pairs), r(u, v) AS (SELECT u, v FROM e UNION SELECT r.u, e.v FROM r JOIN e ON r.v = e.u), c AS (SELECT u AS eid, least(u, min(v)) AS cid FROM r GROUP BY u) SELECT cid, count(*) AS members FROM c GROUP BY cid")
+def _(spark, sf_dir):
+    from .convert.rules import Rule
+
+    rules = [Rule((("sim", "host"), ("sim", "title"))), Rule((("sim", "num"), ("sim", "title"))), Rule((("match", "xy"), ("match", "yz")), 2.0)]
+    f, transitive = rules_to_formula(rules)
+    df = view(spark, sf_dir, "page_e")
+    assert transitive
+    found = match_pairs(df, f, merge_cover(f, ExactCosts(df)).scheme)
+    return clusters(found).groupBy("cid").agg(F.count(F.lit(1)).alias("members"))
+
+
+_CUST = {"near": p_within(("acctbal",), 20.0, "near"), "seg": p_exact("mktsegment", "seg"), "nat": p_exact("nationkey", "nat")}
+_CUST_RULE = Formula.of([{"near", "nat", "seg"}])
+
+
+@query("w18_fuzzy_spatial", f"WITH c AS ({view_sql('cust_e')}) SELECT x.eid AS a, y.eid AS b FROM c x JOIN c y ON x.nationkey = y.nationkey AND x.mktsegment = y.mktsegment AND x.eid < y.eid AND (x.acctbal - y.acctbal) * (x.acctbal - y.acctbal) <= 400.0")
+def _(spark, sf_dir):
+    fs = {"near": grid_blocks(["acctbal"], 20.0, name="near"), "seg": exact_blocks("mktsegment", name="seg"), "nat": exact_blocks("nationkey", name="nat")}
+    return match_pairs(view(spark, sf_dir, "cust_e"), _CUST_RULE, [{"near", "nat"}], _CUST, fs)
+
+
+@query("w18a_vector_lsh_completeness")
+def _(spark, sf_dir):
+    """Share of the pairs of cosine 0.8 or more, with one label, that hashed bands find."""
+    df = view(spark, sf_dir, "vec_e")
+    dim = df.select(F.size("embedding")).first()[0]
+    preds = {"close": p_vector("embedding", 0.8, "close"), "label": p_exact("label")}
+    rule = Formula.of([{"close", "label"}])
+    truth = match_pairs(df, rule, [{"label"}], preds)
+    fs = {"close": lsh_blocks("embedding", dim, bands=16, rows=5, name="close")}
+    found = match_pairs(df, rule, [{"close", "label"}], preds, fs)
+    n = truth.count()
+    return rows(spark, [(n, found.count(), float(round(found.count() / n, 6)) if n else 1.0)], "matches long, found long, completeness double")
+
+
+_FEEDS = Formula.of([{"n1", "st1", "z1", "no2"}, {"c2", "di2", "z2"}])
+_KEYS = ("ok", "ln", "pk", "sk")
+
+
+@query("w19_two_feeds", f"WITH biz_e AS MATERIALIZED ({view_sql('biz_e')}), a AS (SELECT *, 0 AS z FROM biz_e WHERE feed = 'A'), b AS (SELECT * FROM biz_e WHERE feed = 'B'), p AS (SELECT a.ok AS aok, a.ln AS aln, a.pk AS apk, a.sk AS ask, b.ok, b.ln, b.pk, b.sk FROM a JOIN b ON a.n1 = b.n1 AND a.st1 = b.st1 AND a.z1 = b.z1 AND a.no2 = b.no2 UNION SELECT a.ok, a.ln, a.pk, a.sk, b.ok, b.ln, b.pk, b.sk FROM a JOIN b ON a.c2 = b.c2 AND a.di2 = b.di2 AND a.z2 = b.z2) SELECT count(*) AS pairs, count(*) FILTER (aok = ok AND aln = ln AND apk = pk AND ask = sk) AS true_pairs FROM p")
+def _(spark, sf_dir):
+    df = view(spark, sf_dir, "biz_e").withColumn("eid", F.struct(*_KEYS)).distinct()
+    found = link_pairs(df.where("feed = 'A'"), df.where("feed = 'B'"), _FEEDS, exact_cover(_FEEDS, ExactCosts(df)).scheme)
+    return found.distinct().agg(F.count(F.lit(1)).alias("pairs"), F.sum((F.col("a") == F.col("b")).cast("long")).alias("true_pairs"))
+
+
+_NULLS = Formula.of([{"quality", "toxic", "g1", "d2"}])
+
+
+@query("w20_missing_values", f"WITH doc_e AS ({view_sql('doc_e')}) SELECT ({cost_select('doc_e', {'quality', 'toxic', 'g1', 'd2'})}) AS cost, (SELECT count(*) FROM doc_e WHERE quality IS NULL) AS missing, (SELECT count(*) FROM doc_e x JOIN doc_e y ON x.quality = y.quality AND x.toxic = y.toxic AND x.g1 = y.g1 AND x.d2 = y.d2 AND x.eid < y.eid) AS pairs")
+def _(spark, sf_dir):
+    df = view(spark, sf_dir, "doc_e")
+    return rows(spark, [(int(ExactCosts(df)(["quality", "toxic", "g1", "d2"])), df.where("quality IS NULL").count(), match_pairs(df, _NULLS, _NULLS.clauses).count())], "cost long, missing long, pairs long")
