@@ -241,29 +241,67 @@ def shingle_sets(docs: DataFrame, id_col: str, text_col: str, shingle: int) -> D
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"id {kind}, grams array<long>")
 
 
-def redundant(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8, budget: int = 8) -> DataFrame:
+#: Shingles of a group that one task compares at most; larger groups are compared round by round across tasks.
+GROUP_LIMIT = 3_000_000
+
+
+def _later(ids: list, sets: list[np.ndarray], similarity: float) -> list:
+    """Ids, in rising order of the list, whose set is similar to that of an earlier id that is not itself similar to one."""
+    heads, gone = [], []
+    for i, s in zip(ids, sets):
+        for h in heads:
+            if min(len(s), len(h)) < similarity * max(len(s), len(h)):
+                continue
+            both = len(np.intersect1d(s, h, assume_unique=True))
+            if both >= similarity * (len(s) + len(h) - both):
+                gone.append(i)
+                break
+        else:
+            heads.append(s)
+    return gone
+
+
+def redundant(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8, budget: int = 6, group_limit: int = GROUP_LIMIT) -> DataFrame:
     """(id) of rows that a smaller id of their group makes redundant; one row of each group is not among them.
 
-    Groups come from the trie self-join; a row is redundant only if the Jaccard similarity of its shingle set
-    with that of the group's smallest id is at least ``similarity``. What is left of a group forms the next
-    one, until none has two rows. Rows with a null id are never redundant; two empty texts are alike.
+    Groups come from the trie self-join. The smallest id of a group stays and makes those redundant whose
+    shingle sets have a Jaccard similarity of at least ``similarity`` with its own; of what is left the
+    smallest stays, and so on. Rows that repeat an id count as one; rows with a null id are never redundant;
+    two empty texts are alike; an empty table gives an empty result.
     """
     groups = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle, budget).select(F.col(id_col).alias("id"), F.col("component_id").alias("g")).distinct()
     several = groups.groupBy("g").count().where("count > 1").select("g")
-    left = materialize(groups.join(several, "g"), "groups")
-    sets = shingle_sets(docs, id_col, text_col, shingle).join(left.select("id"), "id", "left_semi").groupBy("id").agg(F.max("grams").alias("grams"))
-    left = materialize(left.join(sets, "id"), "groups")
-    gone = None
-    while not left.isEmpty():
-        head = left.groupBy("g").agg(F.min("id").alias("head"))
-        heads = left.join(head, ["g"]).where("id = head").select("g", F.col("grams").alias("head_grams"), "head")
-        shared = F.size(F.array_intersect("grams", "head_grams"))
-        alike = F.when(F.size("grams") + F.size("head_grams") == 0, 1.0).otherwise(shared / F.greatest(F.lit(1), F.size("grams") + F.size("head_grams") - shared))
-        met = materialize(left.join(heads, "g").where("id <> head").withColumn("alike", alike).select("id", "g", "grams", "alike"), "groups")
-        out = met.where(F.col("alike") >= similarity).select("id")
-        gone = out if gone is None else gone.unionByName(out)
-        left = met.where(F.col("alike") < similarity).drop("alike")
-    return (gone if gone is not None else groups.select("id").limit(0)).withColumnRenamed("id", id_col)
+    members = materialize(groups.join(several, "g"), "groups")
+    kind = members.schema["id"].dataType.simpleString()
+    sets = shingle_sets(docs, id_col, text_col, shingle).join(members.select("id"), "id", "left_semi").groupBy("id").agg(F.max("grams").alias("grams"))
+    # equal sets first: the smallest id stands for them, so a hot group of copies is as small as one row
+    same = F.xxhash64("grams")
+    left = members.join(sets, "id").withColumn("same", same)
+    least = left.groupBy("g", "same", "grams").agg(F.min("id").alias("id"))
+    left = materialize(left.select("id", "g", "grams"), "groups")
+    reps = materialize(least.select("id", "g", "grams"), "groups")
+    gone = left.select("id").join(reps.select("id"), "id", "left_anti")
+    weight = reps.groupBy("g").agg(F.sum(F.size("grams") + 1).alias("weight"), F.count(F.lit(1)).alias("n")).where("n > 1")
+
+    def local(rows: pa.Table) -> pa.Table:
+        order = rows.column("id").combine_chunks().to_pylist()
+        at = sorted(range(len(order)), key=order.__getitem__)
+        grams = rows.column("grams").to_pylist()
+        out = _later([order[i] for i in at], [np.array(grams[i], np.int64) for i in at], similarity)
+        return pa.table({"id": pa.array(out, rows.schema.field("id").type)})
+
+    small = reps.join(weight.where(F.col("weight") <= group_limit).select("g"), "g")
+    gone = gone.unionByName(small.groupBy("g").applyInArrow(local, f"id {kind}"))
+    rest = materialize(reps.join(weight.where(F.col("weight") > group_limit).select("g"), "g"), "groups")
+    while not rest.isEmpty():
+        head = rest.groupBy("g").agg(F.min_by(F.struct("id", "grams"), "id").alias("head"))
+        met = rest.join(head, "g").where(F.col("id") != F.col("head.id"))
+        both = F.size(F.array_intersect("grams", "head.grams"))
+        alike = both >= F.lit(similarity) * (F.size("grams") + F.size("head.grams") - both)
+        met = materialize(met.withColumn("alike", alike).select("id", "g", "grams", "alike"), "groups")
+        gone = gone.unionByName(met.where("alike").select("id"))
+        rest = met.where("NOT alike").drop("alike")
+    return gone.withColumnRenamed("id", id_col)
 
 
 def op4_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
