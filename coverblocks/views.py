@@ -11,7 +11,7 @@ _TEXT = "lower(trim(text))"
 VIEWS = {
     "part_e": "SELECT p_partkey AS eid, p_name AS n, p_brand AS b, p_type AS t, p_size AS z, CAST(floor(p_retailprice / 10) AS BIGINT) AS r FROM {part}",
     "ord_e": "SELECT o_orderkey AS eid, o_custkey AS c, o_orderstatus AS s, o_orderpriority AS p, CAST(o_orderdate AS DATE) AS d, CAST(floor(o_totalprice / 1000) AS BIGINT) AS tp FROM {orders}",
-    "line_e": "SELECT l_orderkey AS o, l_partkey AS p, l_suppkey AS s, l_linenumber AS ln, l_quantity AS q, l_discount AS d, l_tax AS t, l_returnflag AS rf, l_linestatus AS ls, month(l_shipdate) AS sm, CAST(floor(l_extendedprice / 1000) AS BIGINT) AS xb FROM {lineitem}",
+    "line_e": "SELECT l_orderkey AS o, l_partkey AS p, l_suppkey AS s, l_linenumber AS ln, l_quantity AS q, l_discount AS d, l_tax AS t, l_returnflag AS rf, l_linestatus AS ls, year(l_shipdate) * 12 + month(l_shipdate) AS sm, CAST(floor(l_extendedprice / 1000) AS BIGINT) AS xb FROM {lineitem}",
     "doc_e": f"SELECT d.doc_id AS eid, substr({_TEXT}, 1, 12) AS n1, substr({_TEXT}, 1, 40) AS n2, right({_TEXT}, 12) AS p1, right({_TEXT}, 40) AS p2, source AS d2, CAST(substr(source, 4) AS INT) % 5 AS d1, lang AS g1, n_chars AS r2, CAST(floor(n_chars / 100) AS BIGINT) AS r1, CAST(floor(least(length(text) - length(replace(text, chr(10), '')), 50) / 5) AS BIGINT) AS a1, l.quality AS quality, l.toxic AS toxic FROM {{documents}} d LEFT JOIN {{labels}} l ON d.doc_id = l.doc_id",
     "page_e": "SELECT page_id AS eid, regexp_extract(url, '://([^/]+)/', 1) AS host, regexp_extract(regexp_replace(url, '^[a-z]+://[^/]+', ''), '([0-9]+)', 1) AS num, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title, regexp_extract(html, '<html lang=\"([a-z]+)\"', 1) AS hl, CAST(length(html) AS BIGINT) AS len FROM {pages}",
     "cust_e": "SELECT c_custkey AS eid, c_name AS name, c_nationkey AS nationkey, c_mktsegment AS mktsegment, c_acctbal AS acctbal FROM {customer}",

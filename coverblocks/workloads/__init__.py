@@ -41,10 +41,10 @@ H M H M M - - - -
 MOVIE_LEVELS = """
 M M M - H -
 M M H M - -
-M H - M - -
-H M M M - M
+M H M M - -
+H M - M - M
 H - M M - M
-H - H M - M
+H - H M - -
 H H - M - -
 H - H - H -
 H H - - H -
