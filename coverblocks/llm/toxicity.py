@@ -23,7 +23,10 @@ SAMPLE_PER_CLASS = 2_500
 #: Share of the sample held back to set thresholds; width of an embedding; filters of each width.
 CALIBRATION, DIM, FILTERS, WIDTHS = 0.25, 12, 12, (1, 2, 3)
 SLOTS = 1 << 16
-EPOCHS, LEAST_STEPS, BATCH, RATE, EMBED_STD = 12, 400, 64, 0.01, 0.05
+EPOCHS, LEAST_STEPS, BATCH, RATE, EMBED_STD = 24, 600, 64, 0.01, 0.05
+EMBED_RATE = 6.0
+#: Rows of the fit that must use a slot before it has an embedding.
+LEAST_ROWS = 2
 PREDICT_AT = 0.7
 _PAD = 2
 
@@ -76,7 +79,7 @@ class TextCNN:
     def logit(self, z: np.ndarray) -> np.ndarray:
         return np.tanh(z) @ self.p["u"] + self.p["c"]
 
-    def fit(self, texts: list, labels: np.ndarray, langs: list, prior: float, seed: int = 7) -> "TextCNN":
+    def fit(self, texts: list, labels: np.ndarray, langs: list, seed: int = 7) -> "TextCNN":
         """Adam on the logistic loss; thresholds by language come from rows that the fit does not see."""
         codes = _Codes(10**9)
         words = [np.fromiter(map(codes.__getitem__, plain_words(t)), np.int64) for t in texts]
@@ -85,6 +88,18 @@ class TextCNN:
         order = r.permutation(len(texts))
         held, use = order[: int(CALIBRATION * len(texts))], order[int(CALIBRATION * len(texts)) :]
         m, v, t = {}, {}, 0
+        # a slot that fewer than LEAST_ROWS rows use says nothing about other rows: it stays at zero
+        used = np.zeros((3, SLOTS), np.int64)
+        for j in use:
+            for k in range(3):
+                used[k, np.unique(slots[words[j], k])] += 1
+        # both classes pull alike, however rare one is: a score is read as if they were as many
+        mean = float(np.clip(labels[use].mean(), 1e-3, 1 - 1e-3)) if len(use) else 0.5
+        weight = np.where(labels == 1, 0.5 / mean, 0.5 / (1 - mean)).astype(np.float32)
+        best: tuple = (float("inf"), None)  # the state that does best on held rows is kept
+        known = used >= LEAST_ROWS
+        known[:, 0] = False
+        self.p["e"] *= known[:, :, None]
         pad = np.zeros(_PAD, np.int64)
 
         def step(k: str, g: np.ndarray, rows=None):
@@ -105,7 +120,7 @@ class TextCNN:
                 z, at = self.pooled(x, starts, places=True)
                 h = np.tanh(z)
                 p = 1 / (1 + np.exp(-(h @ self.p["u"] + self.p["c"])))
-                d = ((p - labels[rows]) / len(rows)).astype(np.float32)
+                d = ((p - labels[rows]) * weight[rows] / len(rows)).astype(np.float32)
                 t += 1
                 dz = np.outer(d, self.p["u"]) * (1 - h * h)
                 gx: dict = {}
@@ -125,18 +140,18 @@ class TextCNN:
                     some, inv = np.unique(s, return_inverse=True)
                     g = np.zeros((len(some), DIM), np.float32)
                     np.add.at(g, inv, grad)
-                    if some[0] == 0:
-                        some, g = some[1:], g[1:]
+                    some, g = some[known[k, some]], g[known[k, some]]
                     if len(some):
-                        m.setdefault("e", np.zeros_like(self.p["e"]))
-                        v.setdefault("e", np.zeros_like(self.p["e"]))
-                        m["e"][k, some] = 0.9 * m["e"][k, some] + 0.1 * g
-                        v["e"][k, some] = 0.99 * v["e"][k, some] + 0.01 * g * g
-                        self.p["e"][k, some] -= RATE * m["e"][k, some] / (np.sqrt(v["e"][k, some]) + 1e-6)
+                        # plain steps: a slot moves by how often and how evenly rows pull at it, so single rows are not learned by heart
+                        self.p["e"][k, some] -= EMBED_RATE * g
             use = r.permutation(use)
-        share = labels[use].mean() if len(use) else 0.5
-        if 0 < share < 1 and 0 < prior < 1:  # the sample is balanced, the corpus is not
-            self.p["c"] = self.p["c"] + np.float32(np.log(prior / (1 - prior)) - np.log(share / (1 - share)))
+            if min((labels[held] == 1).sum(), (labels[held] == 0).sum()) >= 25:
+                q = np.clip(self.scores([texts[i] for i in held]), 1e-6, 1 - 1e-6)
+                loss = -(weight[held] * (labels[held] * np.log(q) + (1 - labels[held]) * np.log(1 - q))).mean()
+                if loss < best[0]:
+                    best = (loss, {k: x.copy() for k, x in self.p.items()})
+        if best[1]:
+            self.p = best[1]
         score = self.scores([texts[i] for i in held])
         for lang in sorted({langs[i] for i in held if langs[i] is not None}):
             own = np.array([langs[i] == lang for i in held])
@@ -201,7 +216,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
     if len(rows) < 2 or rows["y"].nunique() < 2:
         model.p["c"] = np.array([np.log(max(share or 0.01, 1e-3))], np.float32)
         return model
-    return model.fit(list(rows["text"]), rows["y"].to_numpy(np.float32), list(rows["lang"]), float(share))
+    return model.fit(list(rows["text"]), rows["y"].to_numpy(np.float32), list(rows["lang"]))
 
 
 def score_toxicity(docs: DataFrame, model: TextCNN, text_col: str = "text", lang_col: str = "lang") -> DataFrame:
