@@ -144,6 +144,13 @@ def _chunks(texts: list, chars: int = 1_000_000):
         i = j
 
 
+def _slices(batches, rows: int = 1000):
+    """Arrow batches in runs of fewer rows, so that few texts are Python objects at once."""
+    for batch in batches:
+        for i in range(0, len(batch), rows):
+            yield batch.slice(i, rows)
+
+
 class _Codes(dict):
     """Codes of frequent segments; others are looked up in ``rest``, which changes from bucket to bucket."""
 
@@ -160,7 +167,7 @@ class _Units:
     new units, with where each starts, to one value a unit.
     """
 
-    def __init__(self, segments: Cutter, solve, most: int = 150_000):
+    def __init__(self, segments: Cutter, solve, most: int = 100_000):
         self.segments, self.solve, self.most, self.known = segments, solve, most, {}
 
     def values(self, texts: list) -> tuple[list, np.ndarray]:
@@ -234,7 +241,7 @@ def frequent_segments(docs: DataFrame, text: str, segments: Cutter, most: int =
     some = docs.where(F.pmod(F.xxhash64(text), F.lit(1_000_000)) < int(1_000_000 * share))
 
     def run(batches):
-        for batch in batches:
+        for batch in _slices(batches, 4000):
             got: Counter = Counter()
             for _, texts in _chunks(batch.column(0).to_pylist()):
                 got.update(segments.many(texts)[0])
@@ -279,7 +286,7 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
         def rest(batches):
             own = shared.value
             units = _Units(segments, lambda words, at: [tuple(w for w in words[a:e] if w not in own) for a, e in zip(at, at[1:])])
-            for batch in batches:
+            for batch in _slices(batches):
                 got: set = set()
                 for _, texts in _chunks(batch.column(0).to_pylist()):
                     values, first = units.values(texts)
@@ -315,7 +322,7 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
 
     def spread(batches):
         z = zstandard.ZstdCompressor(level=6)
-        for batch in batches:
+        for batch in _slices(batches, 4000):
             by: dict = {}
             texts = batch.column(1).to_pylist()
             for i, t in enumerate(texts):
