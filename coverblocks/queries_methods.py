@@ -11,7 +11,7 @@ from .convert.forest import blackbox_to_formula, forest_decider, monotonicity_vi
 from .convert.rules import Rule, rules_to_formula
 from .costs import ExactCosts, IndependentCosts, SampledCosts, bucket_sizes, cost_frame
 from .execute import all_pairs, clusters, distinct_pairs, link_pairs, match_pairs, uncovered_pairs
-from .formula import Formula, absorb, covers, witness
+from .formula import Formula, close_levels, covers, witness
 from .functions.text import gram_set
 from .measures import matching_pairs_by_counting, matching_pairs_ordered, pair_measures
 from .plans.advisor import plan_blocking
@@ -168,7 +168,7 @@ _solver("m07a_clause_space", "part_e", TOY1, lambda f, c: brute_force_cover(f, c
 _solver("m08_exact_page", "page_e", PAGE_RULE, exact_cover, min_cover("page_e", PAGE_RULE))
 _solver("m08a_canonical", "page_e", PAGE_RULE, lambda f, c: exact_cover(f, c, canonical=True), min_cover("page_e", PAGE_RULE))
 _solver("m08d_relaxed", "page_e", PAGE_RULE, lambda f, c: exact_cover(f, c, relax=True), min_cover("page_e", PAGE_RULE, "clauses"))
-_solver("m09c_greedy_attribute_space", "page_e", PAGE_RULE, lambda f, c: greedy_cover(f, c, space="attributes"), None)
+_solver("m09c_greedy_attribute_space", "page_e", PAGE_RULE, lambda f, c: greedy_cover(f, c, space="attributes"), costs_cte("page_e", [{"num"}, {"hl", "title"}, {"host", "title"}]) + " SELECT fid, attrs, cost FROM (VALUES (1, 'num'), (2, 'hl title'), (3, 'host title')) t(fid, attrs) JOIN cost USING (attrs)")
 
 
 @query("m08b_exact_sampled")
@@ -204,7 +204,7 @@ def _steps_sql(view_name, steps) -> str:
     return costs_cte(view_name, [a.split() for _, a in steps]) + " SELECT step, attrs, cost FROM (VALUES " + ", ".join(f"({i}, {lit(a)})" for i, a in steps) + ") t(step, attrs) JOIN cost USING (attrs)"
 
 
-@query("m09_greedy_page")
+@query("m09_greedy_page", _steps_sql("page_e", [(1, "num"), (2, "host title"), (3, "hl title")]))
 def _(spark, sf_dir):
     costs = ExactCosts(view(spark, sf_dir, "page_e"))
     return rows(spark, [(i, a, int(c)) for i, a, c in greedy_cover(PAGE_RULE, costs).steps], "step int, attrs string, cost long")
@@ -222,8 +222,18 @@ def _(spark, sf_dir):
     return rows(spark, [(i, a, float(c)) for i, a, c in greedy_cover(ORDER_RULE, costs).steps], "step int, attrs string, est_cost double")
 
 
+#: Merges on page_e at sf0.01, frozen; their savings are computed.
+_MERGES = [(1, "hl title", "num title"), (2, "host title", "title")]
+
+
+def _merges_sql() -> str:
+    sets = {frozenset(x.split()) for _, a, b in _MERGES for x in (a, b)} | {frozenset(a.split()) & frozenset(b.split()) for _, a, b in _MERGES}
+    of = lambda h: f"(SELECT cost FROM cost WHERE attrs = {lit(h)})"
+    return costs_cte("page_e", sets) + " " + " UNION ALL ".join(f"SELECT {i} AS step, {lit(a)} AS \"left\", {lit(b)} AS \"right\", {of(a)} + {of(b)} - {of(name_of(set(a.split()) & set(b.split())))} AS saving" for i, a, b in _MERGES)
+
+
 def _merge(name, **kw):
-    @query(name)
+    @query(name, _merges_sql())
     def _(spark, sf_dir):
         costs = ExactCosts(view(spark, sf_dir, "page_e"))
         return rows(spark, [(i, a, b, int(s)) for i, a, b, s in merge_cover(PAGE_RULE, costs, **kw).steps], "step int, left string, right string, saving long")
@@ -465,7 +475,7 @@ def _(spark, sf_dir):
 
 
 # measures ---------------------------------------------------------------------------------------------------------
-_MEASURED = {"page_e": PAGE_RULE, "doc_e": MOVIE, "biz_e": BUSINESS}
+_MEASURED = {"page_e": PAGE_RULE, "doc_e": close_levels(MOVIE, DOC_LEVELS), "biz_e": close_levels(BUSINESS, BIZ_LEVELS)}
 
 
 def _solved(spark, sf_dir, name):
