@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from . import queries_methods, queries_operators, queries_workloads
 from .plans.advisor import plan_blocking

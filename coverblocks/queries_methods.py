@@ -6,7 +6,7 @@ from itertools import combinations
 
 from pyspark.sql import functions as F
 
-from .blocking import compose, exact_blocks, gram_blocks, gram_order, grid_blocks, hamming_blocks, lsh_blocks, prefix_blocks, table_blocks
+from .blocking import compose, exact_blocks, gram_blocks, grid_blocks, hamming_blocks, lsh_blocks, prefix_blocks, table_blocks
 from .convert.forest import blackbox_to_formula, forest_decider, monotonicity_violations, train_forest
 from .convert.rules import Rule, rules_to_formula
 from .costs import ExactCosts, IndependentCosts, SampledCosts, bucket_sizes, cost_frame
@@ -15,8 +15,7 @@ from .formula import Formula, close_levels, covers, witness
 from .functions.text import gram_set
 from .measures import matching_pairs_by_counting, matching_pairs_ordered, pair_measures
 from .plans.advisor import plan_blocking
-from .predicates import p_within
-from .sampling import CompositeCosts, sample_buckets, sequence_length
+from .sampling import CompositeCosts, sample_buckets
 from .solvers import brute_force_cover, common_cover, exact_cover, fixed_scheme, greedy_cover, merge_cover, per_clause_cover
 from .sqltwin import cost_select, costs_cte, lit, matches_by_counting, min_cover, name_of, pairs_sql
 from .views import entity_view, view_sql

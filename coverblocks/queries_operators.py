@@ -6,15 +6,15 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from .costs import bucket_sizes, cost_frame
-from .execute import candidates, distinct_pairs, match_pairs, placed, salted
+from .execute import candidates, distinct_pairs, match_pairs
 from .formula import Formula
-from .functions.text import bin_of, dot, gram_set, normalise, register_sql, score_level
+from .functions.text import bin_of, dot, gram_set, normalise, register_sql
 from .functions.udtf import jaro_winkler
 from .measures import bucket_profile
-from .queries_methods import duck_grams, rows, view
+from .queries_methods import duck_grams, view
 from .session import shared_path
 from .sources.tables import read_buckets, read_csv, read_json, read_table, write_pairs, write_report
-from .sqltwin import cost_select, costs_cte, lit
+from .sqltwin import costs_cte
 from .streaming.blocking import drained, event_pairs, running_moments, session_sizes, static_links, stream_entities, window_sizes
 from .views import view_sql
 
@@ -105,6 +105,13 @@ def _(spark, sf_dir):
     return read_buckets(spark, path).select("eid", F.explode("buckets").alias("bucket"))
 
 
+@query("op_sink_report", f"SELECT b, count(*) AS k FROM ({view_sql('part_e')}) GROUP BY b")
+def _(spark, sf_dir):
+    path = shared_path(spark, "report")
+    write_report(bucket_sizes(view(spark, sf_dir, "part_e"), ["b"]).withColumnRenamed("bucket_size", "k"), path)
+    return read_json(spark, path, "b string, k long").select("b", "k")
+
+
 # joins -----------------------------------------------------------------------------------------------------------
 @query("op_join_equi", "SELECT o_orderstatus AS s, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
 def _(spark, sf_dir):

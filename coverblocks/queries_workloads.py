@@ -4,19 +4,19 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from .blocking import exact_blocks, gram_blocks, grid_blocks, lsh_blocks, prefix_blocks
+from .blocking import exact_blocks, grid_blocks, lsh_blocks, prefix_blocks
 from .convert.rules import rules_to_formula
-from .costs import ExactCosts, IndependentCosts, SampledCosts, cost_frame
-from .execute import clusters, link_pairs, match_pairs, uncovered_pairs
-from .formula import Formula, absorb, close_levels, covers, witness
+from .costs import ExactCosts, IndependentCosts, SampledCosts
+from .execute import clusters, link_pairs, match_pairs
+from .formula import Formula, absorb, close_levels, covers
 from .measures import matching_pairs_by_counting
-from .predicates import p_exact, p_jaccard, p_vector, p_within
-from .queries_methods import BROKEN, ORD_PAIRS, ORD_SETS, QUERIES as METHODS, ORACLES as METHOD_SQL, RULES, forest_rule, rows, view
+from .predicates import p_exact, p_vector, p_within
+from .queries_methods import QUERIES as METHODS, ORACLES as METHOD_SQL, RULES, forest_rule, rows, view
 from .sampling import CompositeCosts
-from .solvers import brute_force_cover, common_cover, exact_cover, greedy_cover, merge_cover, per_clause_cover
-from .sqltwin import cost_select, costs_cte, lit, matches_by_counting, min_cover, name_of, pairs_sql
+from .solvers import common_cover, exact_cover, greedy_cover, merge_cover, per_clause_cover
+from .sqltwin import cost_select, matches_by_counting, min_cover, pairs_sql
 from .views import view_sql
-from .workloads import BIZ_LEVELS, BUSINESS, BUSINESS_SUGGESTED, DOC_LEVELS, EQ1, EQ1_SCHEMES, MOVIE, PAGE_RULE, RANDOM_RULES, TOY1, TOY1_PAGE, TOY2, copies_rule, frozen_rule, random_formula
+from .workloads import BIZ_LEVELS, BUSINESS, BUSINESS_SUGGESTED, DOC_LEVELS, MOVIE, RANDOM_RULES, TOY1, TOY1_PAGE, TOY2, copies_rule, frozen_rule, random_formula
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}

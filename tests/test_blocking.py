@@ -1,8 +1,6 @@
-from itertools import combinations
-
 from pyspark.sql import functions as F
 
-from coverblocks.blocking import compose, exact_blocks, gram_blocks, grid_blocks, hamming_blocks, prefix_blocks, table_blocks
+from coverblocks.blocking import compose, grid_blocks, hamming_blocks, prefix_blocks, table_blocks
 from coverblocks.execute import all_pairs, candidates, clusters, distinct_pairs, match_pairs, uncovered_pairs
 from coverblocks.formula import Formula
 from coverblocks.operators.components import connected_components
