@@ -22,7 +22,6 @@ from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
 from ..session import materialize, table
-from .text import pandas_frames
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"

@@ -8,7 +8,7 @@ import xxhash
 
 from coverblocks.llm.exact_dedup import exact_duplicates
 from coverblocks.llm.line_dedup import drop_repeated_chunks
-from coverblocks.llm.simhash import block_choices, fingerprint, near_duplicates, permuted, redundant, trie_links
+from coverblocks.llm.simhash import block_choices, near_duplicates, permuted, redundant, trie_links
 from coverblocks.llm.substrings import remove_repeats
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
