@@ -131,7 +131,7 @@ class Cutter:
         return [s[a:b] for a, b in zip(edge, edge[1:])], first, s
 
 
-def _chunks(texts: list, chars: int = 1_000_000):
+def _chunks(texts: list, chars: int = 500_000):
     """(first, texts) in runs of about so many characters; a long text is a run of its own."""
     i = 0
     while i < len(texts):
@@ -159,38 +159,6 @@ class _Codes(dict):
         return self.rest[word]
 
 
-class _Units:
-    """Remembers what became of recent space-delimited units, so that a frequent one is cut once.
-
-    A text with runs of spaces is one unit, as marks that meet may share a piece. solve: from the segments of
-    new units, with where each starts, to one value a unit.
-    """
-
-    def __init__(self, segments: Cutter, solve, most: int = 100_000):
-        self.segments, self.solve, self.most, self.known = segments, solve, most, {}
-
-    def values(self, texts: list) -> tuple[list, np.ndarray]:
-        """(values of all units in a row, where each text's units start and the last end)."""
-        units: list[str] = []
-        first = [0]
-        for t in texts:
-            if t:
-                own = t.split(" ")
-                units += own if "" not in own else [t]
-            first.append(len(units))
-        got = list(map(self.known.get, units))
-        lost = [i for i, v in enumerate(got) if v is None]
-        if lost:
-            new = list(dict.fromkeys(units[i] for i in lost))
-            words, at, _ = self.segments.many([u or " " for u in new])
-            made = dict(zip(new, self.solve(words, at.tolist())))
-            for i in lost:
-                got[i] = made[units[i]]
-            if len(self.known) < self.most:
-                self.known.update((u, v) for u, v in made.items() if len(u) < 40)
-        return got, np.array(first)
-
-
 def best_paths(words: DataFrame, pieces: PieceTable) -> DataFrame:
     """Adds codes: the ids on the best path of ``word``; -1 - its code point stands for a character without a piece.
 
@@ -284,14 +252,13 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
 
         def rest(batches):
             own = shared.value
-            units = _Units(segments, lambda words, at: [tuple(w for w in words[a:e] if w not in own) for a, e in zip(at, at[1:])])
             for batch in _slices(batches):
                 got: set = set()
                 for _, texts in _chunks(batch.column(0).to_pylist()):
-                    values, first = units.values(texts)
-                    some = [i for i, v in enumerate(values) if v]
-                    at = np.array([bucket(t) for t in texts])[np.searchsorted(first, some, side="right") - 1].tolist()
-                    got.update((w, b) for i, b in zip(some, at) for w in values[i])
+                    words, first, _ = segments.many(texts)
+                    lost = [i for i, w in enumerate(words) if w not in own]
+                    at = np.array([bucket(t) for t in texts])[np.searchsorted(first, lost, side="right") - 1].tolist()
+                    got.update(zip([words[i] for i in lost], at))
                 if got:
                     words, at = zip(*got)
                     yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array(at, pa.int32())], names=["word", "b"])
@@ -355,7 +322,6 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
             for a, e, i, j in zip([0, *at[0]], at[0], [0, *at[1]], at[1]):
                 extra[chars[a:e]] = code[i:j]
         own.rest = extra
-        units = _Units(segments, lambda words, at: [b"".join(map(own.__getitem__, words[a:e])) for a, e in zip(at, at[1:])])
         sizes, parts, same = [], [], []
         for body in left.column("body").to_pylist():
             joined, at, docs = u.decompress(body).decode(), 0, []
@@ -365,22 +331,22 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
                 docs.append(joined[colon + 1 : colon + 1 + n])
                 at = colon + 2 + n
             for _, texts in _chunks(docs):
-                got, first = units.values(texts)
+                words, first, marked = segments.many(texts)
+                got = list(map(own.__getitem__, words))
                 code = b"".join(got)
                 long = np.r_[0, np.cumsum(np.fromiter(map(len, got), np.int64, count=len(got)))][first] // 4
                 parts.append(code)
                 sizes.append(np.diff(long))
                 if check:
                     ids = np.frombuffer(code, "<i4")
-                    marked = [(MARK + t.replace(" ", MARK) if t else "").encode() for t in texts]
-                    whole = written(ids) == b"".join(marked)
-                    same += [True] * len(texts) if whole else [written(ids[a:e]) == m for a, e, m in zip(long, long[1:], marked)]
+                    whole = written(ids) == marked.encode()
+                    same += [True] * len(texts) if whole else [written(ids[a:e]) == (MARK + t.replace(" ", MARK) if t else "").encode() for a, e, t in zip(long, long[1:], texts)]
                 else:
                     same += [None] * len(texts)
         sizes = np.concatenate(sizes) if sizes else np.zeros(0, np.int64)
         ids = pa.concat_arrays([c.flatten() for c in left.column("ids").chunks]) if len(left) else pa.array([], left.schema.field("ids").type.value_type)
         body = b"".join(parts)
-        del parts, extra, units
+        del parts, extra
         own.rest = {}
         values = pa.Array.from_buffers(pa.int32(), len(body) // 4, [None, pa.py_buffer(body)])
         return pa.table([ids, pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), values), pa.array(sizes, pa.int64()), pa.array(same, pa.bool_())], names=["id", "ids", "n_tokens", "round_trip"])

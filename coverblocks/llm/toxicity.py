@@ -34,7 +34,7 @@ _PAD = 2
 class _Codes(dict):
     """Word -> row of a growing table of slots; row 0 is padding."""
 
-    def __init__(self, most: int = 300_000):
+    def __init__(self, most: int = 100_000):
         super().__init__()
         self.slots, self.most = [(0, 0, 0)], most
 
