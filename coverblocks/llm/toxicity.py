@@ -28,7 +28,8 @@ EMBED_RATE = 6.0
 #: Rows of the fit that must use a slot before it has an embedding.
 LEAST_ROWS = 2
 PREDICT_AT = 0.7
-_PAD = 2
+#: Pads after each text: a window that starts at a word, or at the first pad of an empty text, meets no other text.
+_PAD = 4
 
 
 class _Codes(dict):
@@ -64,15 +65,20 @@ class TextCNN:
         return sum(self.p["e"][k][slots[:, k]] for k in range(3))
 
     def pooled(self, x: np.ndarray, starts: np.ndarray, places: bool = False):
-        """Maximum of every filter over each text; x holds the words of the texts, two pads after each."""
+        """Maximum of every filter over the windows of each text; x holds the words of the texts, pads after each.
+
+        An empty text has one window, of pads only.
+        """
         out, at = [], []
-        ends = np.r_[starts[1:], len(x)]
+        size = len(x) - (max(WIDTHS) - 1)
+        ends = starts + np.maximum(1, np.r_[starts[1:], len(x)] - starts - _PAD)
+        both = np.stack([starts, ends], axis=1).ravel()
         for w in WIDTHS:
-            wide = x if w == 1 else np.concatenate([x[j : len(x) - _PAD + j] for j in range(w)], axis=1)
+            wide = np.concatenate([x[j : size + j] for j in range(w)], axis=1)
             a = wide @ self.p[f"w{w}"] + self.p[f"b{w}"]
-            out.append(np.maximum.reduceat(a, starts, axis=0))
+            out.append(np.maximum.reduceat(a, both, axis=0)[::2])
             if places:
-                at.append(np.array([a[s : min(e, len(a))].argmax(axis=0) + s for s, e in zip(starts, ends)]))
+                at.append(np.array([a[s:e].argmax(axis=0) + s for s, e in zip(starts, ends)]))
         z = np.concatenate(out, axis=1)
         return (z, at) if places else z
 

@@ -96,6 +96,8 @@ def test_toxicity_held_out_and_odd_rows(spark):
     odd = score_toxicity(more, model).collect()
     got = {x["doc_id"]: x["toxicity"] for x in odd}
     assert got[9001] == got[9002] and got[9003] > 0.7 and got[None] > 0.7 and all(0 <= v <= 1 for v in got.values())
+    alone = [model.scores([t])[0] for t in ("ok", "", "zzbad fine", None)]
+    assert np.allclose(model.scores(["ok", "", "zzbad fine", None]), alone, atol=1e-5)  # neighbours in a batch do not matter
     empty = spark.createDataFrame([], "doc_id long, text string, lang string")
     assert score_toxicity(empty, model).count() == 0
     fit_toxicity(empty, spark.createDataFrame([], "doc_id long, toxic int"))
