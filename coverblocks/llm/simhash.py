@@ -19,49 +19,85 @@ from xxhash import xxh64_intdigest
 
 from ..operators.components import connected_components
 from ..session import materialize, table
-from .text import pandas_frames, raw
+from .text import mix64, pandas_frames, raw
 
 #: Fingerprints that one trie task holds at most, before a hot node is cut into pairs of parts.
 NODE_LIMIT = 20_000
 #: Node pairs that are visited at once.
 FRONTIER = 400_000
+#: Bands and minima a band that find near copies which SimHash leaves apart: of pairs of similarity 0.8, 1 in 1,400 shares no band.
+BANDS, BAND_ROWS = 24, 6
 
 
-def fingerprint(text, shingle: int = 4, seed: int = 42) -> int:
-    """Unsigned 64-bit SimHash; words are folded A-Z, shingles count with repeats.
+def shingle_hashes(text, shingle: int = 4, seed: int = 42) -> np.ndarray:
+    """Hashes of the word shingles of a text in order, repeats included; words are folded A-Z.
 
-    Null, empty and blank texts give 0; with fewer words than a shingle the whole sequence is one.
+    Null, empty and blank texts have none; with fewer words than a shingle the whole sequence is one.
     """
     words = raw(text).lower().split()
     n = len(words)
     if not n:
-        return 0
+        return np.zeros(0, np.uint64)
     joined = b" ".join(words)
     if n <= shingle:
-        return xxh64_intdigest(joined, seed)
+        return np.array([xxh64_intdigest(joined, seed)], np.uint64)
     size = np.fromiter(map(len, words), dtype=np.int64, count=n)
     end = np.cumsum(size + 1) - 1
     start = end - size
     count = n - shingle + 1
-    h = np.fromiter((xxh64_intdigest(joined[i:j], seed) for i, j in zip(start[:count].tolist(), end[shingle - 1 :].tolist())), dtype=np.uint64, count=count)
+    return np.fromiter((xxh64_intdigest(joined[i:j], seed) for i, j in zip(start[:count].tolist(), end[shingle - 1 :].tolist())), dtype=np.uint64, count=count)
+
+
+def simhash(h: np.ndarray) -> int:
+    """Unsigned 64-bit SimHash of shingle hashes; no hashes give 0, a single one itself."""
+    if len(h) < 2:
+        return int(h[0]) if len(h) else 0
     total = np.zeros(64, np.int64)
-    for i in range(0, count, 65_536):
+    for i in range(0, len(h), 65_536):
         part = h[i : i + 65_536]
         total += np.unpackbits(part.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
-    bits = (total * 2 > count).astype(np.uint8)
+    bits = (total * 2 > len(h)).astype(np.uint8)
     return int.from_bytes(np.packbits(bits).tobytes(), "big")
 
 
-def with_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, seed: int = 42) -> DataFrame:
-    """(id, fp) with fp as a signed 64-bit integer. Arrow batches keep the memory of a task bounded."""
+def fingerprint(text, shingle: int = 4, seed: int = 42) -> int:
+    """Unsigned 64-bit SimHash of a text; its shingles count with repeats."""
+    return simhash(shingle_hashes(text, shingle, seed))
+
+
+def band_keys(h: np.ndarray, bands: int) -> np.ndarray:
+    """One key a band, equal in two sets of hashes when BAND_ROWS minima agree; no hashes give no keys.
+
+    Sets of Jaccard similarity j share a band with probability 1 - (1 - j ** BAND_ROWS) ** bands.
+    """
+    if not len(h):
+        return np.zeros(0, np.uint64)
+    odd = mix64(np.arange(1, bands * BAND_ROWS + 1, dtype=np.uint64)) | np.uint64(1)
+    low = np.full(len(odd), ~np.uint64(0))
+    for i in range(0, len(h), 1024):
+        np.minimum(low, (odd[:, None] * h[i : i + 1024]).min(axis=1), out=low)
+    key = np.arange(bands, dtype=np.uint64)
+    for part in low.reshape(bands, BAND_ROWS).T:
+        key = mix64(key ^ part) * odd[0]
+    return key
+
+
+def with_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, seed: int = 42, bands: int = 0) -> DataFrame:
+    """(id, fp) with fp as a signed 64-bit integer, and bands if any. Arrow batches keep the memory of a task bounded."""
 
     def run(batches):
         for batch in batches:
-            fp = np.fromiter((fingerprint(t, shingle, seed) for t in batch.column(1).to_pylist()), dtype=np.uint64, count=len(batch))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64))], names=["id", "fp"])
+            fp, keys = np.zeros(len(batch), np.uint64), []
+            for i, text in enumerate(batch.column(1).to_pylist()):
+                h = shingle_hashes(text, shingle, seed)
+                fp[i] = simhash(h)
+                if bands:
+                    keys.append(band_keys(h, bands).view(np.int64))
+            more = [pa.array(keys, pa.list_(pa.int64()))] if bands else []
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64)), *more], names=["id", "fp", *["bands"][: len(more)]])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"id {kind}, fp long")
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"id {kind}, fp long" + (", bands array<long>" if bands else ""))
 
 
 def _union(label: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
@@ -210,15 +246,26 @@ def trie_self_join(fps: DataFrame, budget: int = 4, node_limit: int = NODE_LIMIT
     return dealt.groupBy("task").applyInPandas(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, budget: int = 4, seed: int = 42, node_limit: int = NODE_LIMIT) -> DataFrame:
+def band_links(fps: DataFrame) -> DataFrame:
+    """(a, b) links from the smallest fingerprint of every band key to the others: as many as rows and bands at most."""
+    keyed = fps.select("fp", F.explode("bands").alias("key"))
+    low = keyed.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("z")).where("a < z").select("key", "a")
+    return keyed.join(low, "key").where("fp <> a").select("a", F.col("fp").alias("b"))
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, budget: int = 4, seed: int = 42, node_limit: int = NODE_LIMIT, bands: int = 0) -> DataFrame:
     """(id, fp, component_id): component_id is the smallest id linked to the row, itself included.
 
+    Rows are linked by fingerprints within ``budget`` bits and, if ``bands`` are asked for, by a shared band.
+
     Equal fingerprints are one trie value, so copies never meet as pairs. Rows with a null id keep a
     null id and take part like any other; repeated ids give repeated rows. Empty input, empty result.
     """
-    fps = materialize(with_fingerprints(docs, id_col, text_col, shingle, seed), "simhash")
+    fps = materialize(with_fingerprints(docs, id_col, text_col, shingle, seed, bands), "simhash")
     least = fps.groupBy("fp").agg(F.min("id").alias("least"))
     links = trie_self_join(fps, budget, node_limit)
+    if bands:
+        links = links.unionByName(band_links(fps))
     comp = connected_components(links)
     named = least.join(comp, least["fp"] == comp["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("component"))
     head = named.groupBy("component").agg(F.min("least").alias("component_id"))
@@ -261,15 +308,15 @@ def _later(ids: list, sets: list[np.ndarray], similarity: float) -> list:
     return gone
 
 
-def redundant(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8, budget: int = 6, group_limit: int = GROUP_LIMIT) -> DataFrame:
+def redundant(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8, budget: int = 6, group_limit: int = GROUP_LIMIT, bands: int = BANDS) -> DataFrame:
     """(id) of rows that a smaller id of their group makes redundant; one row of each group is not among them.
 
-    Groups come from the trie self-join. The smallest id of a group stays and makes those redundant whose
+    Groups come from the trie self-join and from bands, which together miss hardly any pair at 0.8. The smallest id of a group stays and makes those redundant whose
     shingle sets have a Jaccard similarity of at least ``similarity`` with its own; of what is left the
     smallest stays, and so on. Rows that repeat an id count as one; rows with a null id are never redundant;
     two empty texts are alike; an empty table gives an empty result.
     """
-    groups = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle, budget).select(F.col(id_col).alias("id"), F.col("component_id").alias("g")).distinct()
+    groups = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle, budget, bands=bands).select(F.col(id_col).alias("id"), F.col("component_id").alias("g")).distinct()
     several = groups.groupBy("g").count().where("count > 1").select("g")
     members = materialize(groups.join(several, "g"), "groups")
     kind = members.schema["id"].dataType.simpleString()

@@ -213,3 +213,21 @@ def test_substring_ladder_reports_the_longest_length(spark):
     assert got[1]["n_removed"] == 0 and got[2]["n_removed"] == 45 == got[None]["n_removed"]
     assert [tuple(s) for s in got[2]["spans"]] == [(2, 47)]
     assert remove_repeats(spark.createDataFrame([], DOCS)).count() == 0
+
+
+def test_near_copies_at_the_similarity_are_found(spark):
+    """Planted pairs of similarity 0.8 to 0.9, where SimHash within 6 bits finds few, against all pairs."""
+    from coverblocks.llm.simhash import shingle_hashes
+
+    r = random.Random(8)
+    rows = []
+    for i in range(150):
+        words = [f"w{r.randrange(10**6)}" for _ in range(200)]
+        other = list(words)
+        for at in r.sample(range(0, 200, 10), r.choice((2, 3, 4))):  # a changed word is in five shingles at most
+            other[at] = f"x{r.randrange(10**6)}"
+        rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(other))]
+    sets = {i: set(shingle_hashes(t, 5).tolist()) for i, t in rows}
+    near = {2 * i + 1 for i in range(150) if len(sets[2 * i] & sets[2 * i + 1]) >= 0.8 * len(sets[2 * i] | sets[2 * i + 1])}
+    got = {x["doc_id"] for x in redundant(spark.createDataFrame(rows, DOCS)).collect()}
+    assert len(near) > 100 and got <= near and len(got) >= 0.99 * len(near)
