@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coverblocks.llm.decontaminate import contaminated
-from coverblocks.llm.line_dedup import drop_repeated_chunks
+from coverblocks.llm.line_dedup import PASSAGE_WORDS, drop_repeated_chunks
 from coverblocks.llm.pieces import PieceTable, encode
 from coverblocks.llm.simhash import redundant
 from coverblocks.llm.toxicity import fit_toxicity, score_toxicity
@@ -23,8 +23,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All rows, without multi-line chunks that stand earlier in the corpus; n_chars follows the text."""
-    out = drop_repeated_chunks(docs).select(*docs.columns)
+    """All rows, without multi-line chunks and long passages that stand earlier in the corpus; n_chars follows the text."""
+    out = drop_repeated_chunks(docs, passage_words=PASSAGE_WORDS).select(*docs.columns)
     return out.withColumn("n_chars", F.char_length("text").cast("long")) if "n_chars" in docs.columns else out
 
 

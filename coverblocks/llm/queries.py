@@ -12,6 +12,7 @@ WHERE = {
     "op4_simhash_near_dedup": "simhash",
     "op5_lm_scoring": "mixing",
     "op6_line_dedup": "line_dedup",
+    "op6_passage_dedup": "line_dedup",
     "op7_decontaminate": "decontaminate",
     "op8_substring_dedup": "substrings",
     "op9_html_extraction": "html_text",

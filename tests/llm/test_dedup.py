@@ -182,6 +182,54 @@ def test_line_chunks_do_not_shift(spark):
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def brute_passages(rows, words):
+    """Lines of brute_lines, and runs of windows of two lines that stand earlier."""
+    seen, kept = set(), {}
+    chunked = {i: t for i, t in brute_lines(rows, 3).items()}
+    for i, t in sorted(rows):
+        ls = t.split("\n")
+        late = []
+        for k in range(len(ls) - 1):
+            late.append((ls[k], ls[k + 1]) in seen)
+            seen.add((ls[k], ls[k + 1]))
+        gone, k = set(), 0
+        while k < len(late):
+            e = k
+            while e < len(late) and late[e]:
+                e += 1
+            if e > k and len(" ".join(ls[k : e + 1]).split()) > words:
+                gone |= set(range(k, e + 1))
+            k = e + 1
+        kept[i] = [x for k, x in enumerate(ls) if k not in gone]
+    return kept, chunked
+
+
+def test_every_planted_passage_goes(spark):
+    """Passages of two to six lines in different documents: none of their lines is left in the later one; short ones stay."""
+    r = random.Random(9)
+    line = lambda n: " ".join(f"w{r.randrange(10**6)}" for _ in range(n))
+    rows, planted, short = [], [], [line(4), line(4)]
+    for i in range(60):
+        passage = [line(27) for _ in range(2 + i % 5)]
+        for k in range(2):
+            rows.append((2 * i + k, "\n".join([*(line(9) for _ in range(r.randint(1, 6))), *passage, *(line(9) for _ in range(r.randint(1, 6)))])))
+        planted.append((2 * i + 1, passage))
+    rows += [(200 + k, "\n".join([line(9), *short, line(9), line(9)])) for k in range(3)]
+    df = spark.createDataFrame([*rows, (300, "one"), (301, "one")], DOCS)
+    got = {x["doc_id"]: x for x in drop_repeated_chunks(df, passage_words=50).collect()}
+    texts = dict(rows)
+    for i, passage in planted:
+        assert got[i - 1]["text"] == texts[i - 1]
+        assert not set(passage) & set(got[i]["text"].split("\n")), i
+        assert got[i]["n_removed"] == len(passage)
+    kept, chunked = brute_passages(rows, 50)
+    for i, t in rows:
+        assert got[i]["text"].split("\n") == [x for x in kept[i] if x in chunked[i].split("\n")]
+    assert got[300]["text"] == got[301]["text"] == "one" and got[301]["n_removed"] == 0
+    plan = drop_repeated_chunks(df, passage_words=50)._jdf.queryExecution().toString()
+    assert "Python" not in plan and "Arrow" not in plan
+
+
 def brute_windows(rows, w):
     first = {}
     words = {i: WORD.findall(t or "") for i, t in rows}
