@@ -313,6 +313,11 @@ def _(spark, sf_dir):
     return read_table(spark, sf_dir, "documents", ["doc_id", "text"]).select(F.col("doc_id").alias("eid"), normalise(F.substring("text", 1, 200)).alias("value"))
 
 
+@query("op_fn_normalise_whole", "SELECT doc_id AS eid, trim(regexp_replace(translate(lower(text), 'àáâãäåçèéêëìíîïñòóôõöùúûüýÿ', 'aaaaaaceeeeiiiinooooouuuuyy'), '\\s+', ' ', 'g')) AS value FROM documents")
+def _(spark, sf_dir):
+    return read_table(spark, sf_dir, "documents", ["doc_id", "text"]).select(F.col("doc_id").alias("eid"), normalise("text").alias("value"))
+
+
 @query("op_fn_url_parts", f"SELECT eid, host || ' ' || num AS value FROM ({view_sql('page_e')})")
 def _(spark, sf_dir):
     p = read_table(spark, sf_dir, "pages", ["page_id", "url"])

@@ -16,6 +16,12 @@ def test_against_sql(spark, name):
     against_duckdb(spark, catalogue.queries()[name], catalogue.oracle_sql()[name], MIDDLE if name in ("m08_exact_page", "w17_weighted_rules") else SMALL)
 
 
+def test_normalise_reads_whole_texts(spark):
+    name = "op_fn_normalise_whole"
+    against_duckdb(spark, catalogue.queries()[name], catalogue.oracle_sql()[name], MIDDLE)
+    assert catalogue.queries()[name](spark, MIDDLE).where("char_length(value) > 200").count() > 500
+
+
 def test_every_oracle_has_a_query():
     assert set(catalogue.oracle_sql()) <= set(catalogue.queries())
     assert len(catalogue.queries()) > 120
