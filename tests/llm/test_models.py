@@ -144,27 +144,29 @@ def brute_viterbi(text, pieces):
     if not text:
         return []
     s = MARK + text.replace(" ", MARK)
-    best = [(0.0, 0, None)]
+    best, longest, unknown = [(0.0, 0, None)], pieces.longest, pieces.unknown_score
     for j in range(1, len(s) + 1):
         top = None
-        for n in range(min(pieces.longest, j), 0, -1):
+        for n in range(min(longest, j), 0, -1):
             i = at.get(s[j - n : j])
             if i is None and n > 1:
                 continue
-            c = best[j - n][0] + (pieces.scores[i] if i is not None else pieces.unknown_score)
+            c = best[j - n][0] + (pieces.scores[i] if i is not None else unknown)
             if top is None or c > top[0]:
                 top = (c, n, i)
         best.append(top)
-    out, j = [], len(s)
+    out, j, spelled = [], len(s), pieces.byte_ids
     while j:
         _, n, i = best[j]
-        out = ([i] if i is not None else [pieces.byte_ids[b] for b in s[j - n : j].encode()]) + out
+        out.append([i] if i is not None else [spelled[b] for b in s[j - n : j].encode()])
         j -= n
-    return out
+    return [i for x in reversed(out) for i in x]
 
 
 def test_pieces_against_brute_viterbi_and_round_trip(spark, pieces):
     texts = ["Hello  world\n x", None, "", " ", "ﬁ 🎉 日本語テキスト \t\n\n ", "a" * 700, "Ünïcödé x\x00y", "of the and  the", "same", "same"]
+    r = random.Random(4)
+    texts += ["a" * 9000, "x " + "".join(r.choice("ethranoisdlu") for _ in range(20_000)) + " y", "日本" * 1500]
     texts += [x["text"] for x in spark.read.parquet(f"{SMALL}/documents.parquet").limit(25).collect()]
     rows = [(None if i == 3 else i, t, "clash") for i, t in enumerate(texts)]
     df = spark.createDataFrame(rows, "doc_id long, text string, ids string")
@@ -184,8 +186,20 @@ def test_pieces_left_out_change_no_path(pieces):
     for _ in range(200):
         t = "".join(r.choice("theranding ofit,.é") for _ in range(r.randint(1, 30)))
         assert brute_viterbi(t, pieces) == brute_viterbi(t, small)
-        s, first, joined = Cutter(small).many([t, "", t])
-        assert "".join(s) == joined and first[-1] == len(s)
+        edge, first, joined, keys = Cutter(small).many([t, "", t])
+        s = [joined[a:e] for a, e in zip(edge, edge[1:])]
+        assert "".join(s) == joined and first[-1] == len(s) and Cutter(small)(t) * 2 == s
+        assert len({*zip(s, keys.tolist())}) == len({*s}) == len({*keys.tolist()})
+
+
+def test_pieces_survive_equal_keys_of_different_segments(spark, pieces, monkeypatch):
+    small = pieces.useful()
+    monkeypatch.setattr(PieceTable, "useful", lambda self: small)
+    monkeypatch.setattr("coverblocks.llm.pieces.KEY_BITS", 12)
+    texts = [x["text"] for x in spark.read.parquet(f"{SMALL}/documents.parquet").limit(12).collect()]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    for x in encode(df, pieces, head=30).collect():
+        assert list(x["ids"]) == brute_viterbi(texts[x["doc_id"]], pieces) and x["round_trip"]
 
 
 def test_mixing_base_scores_and_learning(spark):
