@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,67 +22,106 @@ def _functions(scheme, functions: dict[str, BlockingFunction] | None) -> list[li
     return [[own.get(a) or exact_blocks(a) for a in sorted(h)] for h in sorted({frozenset(h) for h in scheme}, key=lambda h: (len(h), sorted(h)))]
 
 
-def placed(df: DataFrame, scheme: Iterable[Iterable[str]], functions: dict[str, BlockingFunction] | None = None, key: str = "eid") -> DataFrame:
-    """(fid, bucket, eid): the candidate relation; an entity once for each bucket tuple of each function."""
-    out = None
-    for fid, fs in enumerate(_functions(scheme, functions), 1):
-        one = with_lists(df, fs).select(key, *[f"b_{f.name}" for f in fs])
-        for f in fs:
-            one = one.withColumn(f"b_{f.name}", F.explode(f"b_{f.name}"))
-        one = one.select(F.lit(fid).alias("fid"), F.array(*[F.col(f"b_{f.name}") for f in fs]).cast("array<string>").alias("bucket"), F.col(key).alias("eid"))
-        out = one if out is None else out.unionByName(one)
-    return out
+def _named(groups: list[list[BlockingFunction]]) -> dict[str, BlockingFunction]:
+    return {f.name: f for fs in groups for f in fs}
+
+
+def _tuples(fs: list[BlockingFunction]):
+    """All bucket tuples of an entity, one bucket of each function; none if a list is empty."""
+    lists = [F.col(f"b_{f.name}") for f in fs]
+    if all(f.most == 1 for f in fs):  # stays in generated code
+        some = F.lit(True)
+        for x in lists:
+            some = some & (F.size(x) == 1)
+        return F.when(some, F.array(F.array(*[F.get(x, F.lit(0)) for x in lists]).cast("array<string>"))).otherwise(F.array().cast("array<array<string>>"))
+
+    def grown(tuples, x):
+        return F.flatten(F.transform(tuples, lambda t: F.transform(x, lambda v: F.array_append(t, v))))
+
+    return reduce(grown, lists, F.array(F.array().cast("array<string>")))
+
+
+def placed(df: DataFrame, scheme: Iterable[Iterable[str]], functions: dict[str, BlockingFunction] | None = None, key: str = "eid", carry: bool = False) -> DataFrame:
+    """(fid, bucket, eid): the candidate relation; an entity once for each bucket tuple of each function, from one scan.
+
+    carry: also sig, the entity's bucket lists by function name.
+    """
+    groups = _functions(scheme, functions)
+    names = _named(groups)
+    wide = with_lists(df, names.values())
+
+    def spots_of(fid, fs):
+        return F.transform(_tuples(fs), lambda t: F.struct(F.lit(fid).alias("fid"), t.alias("bucket")))
+
+    spots = [spots_of(fid, fs) for fid, fs in enumerate(groups, 1)]
+    sig = [F.struct(*[F.col(f"b_{n}").cast("array<string>").alias(f"s{i}") for i, n in enumerate(names)]).alias("sig")] if carry and names else []
+    rows = wide.select(F.col(key).alias("eid"), *sig, F.explode(F.concat(*spots) if len(spots) > 1 else spots[0]).alias("spot"))
+    return rows.select("spot.fid", "spot.bucket", "eid", *(["sig"] if sig else []))
+
+
+def _blocks(rows: DataFrame, sizes: DataFrame, m: str, block: int):
+    """rows with g, the number of blocks of their bucket, and own, the row's block."""
+    g = F.ceil(F.coalesce(m, F.lit(1)) / F.lit(block)).cast("int")
+    return rows.join(sizes, ["fid", "bucket"], "left").withColumn("g", F.greatest(g, F.lit(1))).withColumn("own", F.pmod(F.xxhash64("eid"), F.col("g")).cast("int"))
 
 
 def salted(rows: DataFrame, block: int = BLOCK) -> DataFrame:
-    """(fid, bucket, eid, own, x, y): a bucket of m rows is g = ceil(m / block) blocks; a row goes to every pair of blocks with its own.
+    """(fid, bucket, eid, own, x, y, ..): a bucket of m rows is g = ceil(m / block) blocks; a row goes to every pair of blocks with its own.
 
     Pairs of blocks are the join's keys, so a bucket that holds a third of all rows is dealt over g(g+1)/2
     tasks and nothing is collected. Small buckets have one block.
     """
+    more = [c for c in rows.columns if c not in ("fid", "bucket", "eid")]
     sizes = rows.groupBy("fid", "bucket").agg(F.count(F.lit(1)).alias("m")).where(F.col("m") > block)
-    g = F.ceil(F.coalesce("m", F.lit(1)) / F.lit(block)).cast("int")
     return (
-        rows.join(sizes, ["fid", "bucket"], "left")
-        .withColumn("g", g)
-        .withColumn("own", F.pmod(F.xxhash64("eid"), F.col("g")).cast("int"))
+        _blocks(rows, sizes, "m", block)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-        .select("fid", "bucket", "eid", "own", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+        .select("fid", "bucket", "eid", *more, "own", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
     )
 
 
+def _met(rows: DataFrame) -> DataFrame:
+    """Every unordered pair of every bucket, as an equi-join that can spill; a side's columns but the keys get _a and _b."""
+    sides = [rows.select("fid", "bucket", "x", "y", *[F.col(c).alias(f"{c}_{n}") for c in rows.columns if c not in ("fid", "bucket", "x", "y")]) for n in "ab"]
+    both = sides[0].join(sides[1], ["fid", "bucket", "x", "y"]).where("eid_a < eid_b")
+    return both.where("(x = y AND own_a = x AND own_b = x) OR (x < y AND own_a <> own_b)")
+
+
 def candidates(df: DataFrame, scheme, functions: dict[str, BlockingFunction] | None = None, key: str = "eid", block: int = BLOCK) -> DataFrame:
-    """(fid, bucket, a, b) with a < b: every unordered pair of every bucket, as an equi-join that can spill."""
-    rows = salted(placed(df, scheme, functions, key), block)
-    l, r = rows.select("fid", "bucket", "x", "y", F.col("eid").alias("a"), F.col("own").alias("oa")), rows.select("fid", "bucket", "x", "y", F.col("eid").alias("b"), F.col("own").alias("ob"))
-    both = l.join(r, ["fid", "bucket", "x", "y"]).where("a < b")
-    return both.where("(x = y AND oa = x AND ob = x) OR (x < y AND oa <> ob)").select("fid", "bucket", "a", "b")
+    """(fid, bucket, a, b) with a < b: every unordered pair of every bucket."""
+    return _met(salted(placed(df, scheme, functions, key), block)).select("fid", "bucket", F.col("eid_a").alias("a"), F.col("eid_b").alias("b"))
+
+
+def _first_common(groups: list[list[BlockingFunction]]):
+    """Whether fid and bucket are the first function, and in it the smallest tuple, that both rows' lists share."""
+    at = {n: i for i, n in enumerate(_named(groups))}
+    first, least = F.lit(None).cast("int"), F.lit(None).cast("array<string>")
+    for fid in range(len(groups), 0, -1):
+        shared, low = F.lit(True), []
+        for f in groups[fid - 1]:
+            a, b = (F.col(f"sig_{n}.s{at[f.name]}") for n in "ab")
+            if f.most == 1:
+                shared, one = shared & F.coalesce(F.get(a, F.lit(0)) == F.get(b, F.lit(0)), F.lit(False)), F.get(a, F.lit(0))
+            else:
+                shared, one = shared & F.arrays_overlap(a, b), F.array_min(F.array_intersect(a, b))
+            low.append(one)
+        first = F.when(shared, F.lit(fid)).otherwise(first)
+        least = F.when(shared, F.array(*low).cast("array<string>")).otherwise(least)
+    return (F.col("fid") == first) & (F.col("bucket") == least)
 
 
 def distinct_pairs(df: DataFrame, scheme, functions=None, key: str = "eid", dedup: str = "distinct", block: int = BLOCK) -> DataFrame:
     """(a, b), each pair once.
 
     distinct: a shuffle of all candidates. first: a pair is kept only where the first function, and in it the
-    smallest bucket tuple, holds both; the lists of both sides are looked at and nothing is shuffled for it.
+    smallest bucket tuple, holds both; rows carry their lists to the bucket join and nothing more is shuffled.
     """
     scheme = sorted({frozenset(h) for h in scheme}, key=lambda h: (len(h), sorted(h)))
-    pairs = candidates(df, scheme, functions, key, block)
-    if dedup == "distinct":
-        return pairs.select("a", "b").distinct()
-    fs = {f.name: f for group in _functions(scheme, functions) for f in group}
-    lists = with_lists(df, fs.values()).select(F.col(key).alias("eid"), *[f"b_{n}" for n in fs])
-    a, b = lists.select(F.col("eid").alias("a"), *[F.col(f"b_{n}").alias(f"a_{n}") for n in fs]), lists.select(F.col("eid").alias("b"), *[F.col(f"b_{n}").alias(f"z_{n}") for n in fs])
-    wide = pairs.join(a, "a").join(b, "b")
-    first, least = F.lit(None).cast("int"), F.lit(None).cast("array<string>")
     groups = _functions(scheme, functions)
-    for fid in range(len(groups), 0, -1):
-        shared, low = F.lit(True), []
-        for f in groups[fid - 1]:
-            shared = shared & F.arrays_overlap(f"a_{f.name}", f"z_{f.name}")
-            low.append(F.array_min(F.array_intersect(f"a_{f.name}", f"z_{f.name}")))
-        first = F.when(shared, F.lit(fid)).otherwise(first)
-        least = F.when(shared, F.array(*low).cast("array<string>")).otherwise(least)
-    return wide.where((F.col("fid") == first) & (F.col("bucket") == least)).select("a", "b")
+    if dedup == "distinct" or not _named(groups):
+        return candidates(df, scheme, functions, key, block).select("a", "b").distinct()
+    met = _met(salted(placed(df, scheme, functions, key, carry=True), block))
+    return met.where(_first_common(groups)).select(F.col("eid_a").alias("a"), F.col("eid_b").alias("b"))
 
 
 def verify(df: DataFrame, pairs: DataFrame, formula: Formula, predicates: dict[str, Predicate] | None = None, key: str = "eid") -> DataFrame:
@@ -99,13 +139,21 @@ def match_pairs(df: DataFrame, formula: Formula, scheme, predicates=None, functi
     return verify(df, distinct_pairs(df, scheme, functions, key, dedup), formula, predicates, key)
 
 
-def all_pairs(df: DataFrame, formula: Formula, predicates=None, key: str = "eid", most: int = 5000) -> DataFrame:
-    """The quadratic baseline, for reference on small tables only: more than ``most`` rows are refused."""
-    n = df.count()
-    if n > most:
-        raise ValueError(f"{n} rows are too many to compare all pairs")
-    x, y = df.alias("x"), df.alias("y")
-    return x.join(y, F.col(f"x.{key}") < F.col(f"y.{key}")).where(formula_col(formula, predicates)).select(F.col(f"x.{key}").alias("a"), F.col(f"y.{key}").alias("b"))
+def all_pairs(df: DataFrame, formula: Formula, predicates=None, key: str = "eid", block: int = BLOCK) -> DataFrame:
+    """The quadratic baseline, for reference: every pair is compared, block of rows by block of rows.
+
+    Rows are dealt to blocks of about ``block`` and go to every pair of blocks with their own, so it runs at any
+    size, in time that grows with the square of the rows.
+    """
+    own = predicates or {}
+    cols = sorted({c for p in formula.attributes for c in (own[p].columns if p in own else (p,))} - {key})
+    g = max(1, -(-df.count() // block))
+    rows = df.select(key, *cols).withColumn("_own", F.pmod(F.xxhash64(key), F.lit(g)).cast("int")).withColumn("_other", F.explode(F.sequence(F.lit(0), F.lit(g - 1))))
+    rows = rows.withColumn("_x", F.least("_own", "_other")).withColumn("_y", F.greatest("_own", "_other")).drop("_other")
+    x, y = rows.alias("x"), rows.alias("y")
+    both = x.join(y, (F.col("x._x") == F.col("y._x")) & (F.col("x._y") == F.col("y._y")) & (F.col(f"x.{key}") < F.col(f"y.{key}")))
+    once = (F.col("x._x") == F.col("x._y")) | (F.col("x._own") != F.col("y._own"))
+    return both.where(once & formula_col(formula, own)).select(F.col(f"x.{key}").alias("a"), F.col(f"y.{key}").alias("b"))
 
 
 def uncovered_pairs(df: DataFrame, formula: Formula, scheme, predicates=None, functions=None, truth: DataFrame | None = None, key: str = "eid") -> DataFrame:
@@ -114,10 +162,23 @@ def uncovered_pairs(df: DataFrame, formula: Formula, scheme, predicates=None, fu
     return known.join(distinct_pairs(df, scheme, functions, key), ["a", "b"], "left_anti")
 
 
-def link_pairs(left: DataFrame, right: DataFrame, formula: Formula, scheme, predicates=None, functions=None, key: str = "eid") -> DataFrame:
+def link_pairs(left: DataFrame, right: DataFrame, formula: Formula, scheme, predicates=None, functions=None, key: str = "eid", block: int = BLOCK) -> DataFrame:
     """(a, b): matches between two sources, a of the left and b of the right."""
-    l, r = placed(left, scheme, functions, key).withColumnRenamed("eid", "a"), placed(right, scheme, functions, key).withColumnRenamed("eid", "b")
-    pairs = l.join(r, ["fid", "bucket"]).select("a", "b").distinct()
+    groups = _functions(scheme, functions)
+    l, r = (placed(side, scheme, functions, key, carry=True) for side in (left, right))
+    count = lambda rows, m: rows.groupBy("fid", "bucket").agg(F.count(F.lit(1)).alias(m)).where(F.col(m) > block)
+    sizes = count(l, "ml").join(count(r, "mr"), ["fid", "bucket"], "full")
+    parts = lambda m: F.greatest(F.ceil(F.coalesce(m, F.lit(1)) / F.lit(block)).cast("int"), F.lit(1))
+    gl, gr = parts("ml"), parts("mr")
+    block_of = lambda g: F.pmod(F.xxhash64("eid"), g).cast("int")
+    # a row of a giant bucket stays in its own block and meets every block of the other side
+    l = l.join(sizes, ["fid", "bucket"], "left").withColumn("x", block_of(gl)).withColumn("y", F.explode(F.sequence(F.lit(0), gr - 1)))
+    r = r.join(sizes, ["fid", "bucket"], "left").withColumn("y", block_of(gr)).withColumn("x", F.explode(F.sequence(F.lit(0), gl - 1)))
+    keys, sig = ["fid", "bucket", "x", "y"], "sig" in l.columns
+    l = l.select(*keys, F.col("eid").alias("a"), *([F.col("sig").alias("sig_a")] if sig else []))
+    r = r.select(*keys, F.col("eid").alias("b"), *([F.col("sig").alias("sig_b")] if sig else []))
+    met = l.join(r, keys)
+    pairs = met.where(_first_common(groups)).select("a", "b") if sig else met.select("a", "b").distinct()
     own = predicates or {}
     cols = sorted({c for p in formula.attributes for c in (own[p].columns if p in own else (p,))} - {key})
     joined = pairs.alias("p").join(left.select(key, *cols).alias("x"), F.col("p.a") == F.col(f"x.{key}")).join(right.select(key, *cols).alias("y"), F.col("p.b") == F.col(f"y.{key}"))

@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-from itertools import combinations
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .costs import CostModel, ExactCosts
+from .costs import CostModel, ExactCosts, SampledCosts
 from .execute import candidates, distinct_pairs, match_pairs
-from .formula import Formula
+from .formula import Formula, absorb
 
 
 def matching_pairs_ordered(df: DataFrame, formula: Formula, key: str = "eid") -> int:
@@ -24,19 +22,33 @@ def matching_pairs_ordered(df: DataFrame, formula: Formula, key: str = "eid") ->
     return twice + df.where(own).count()
 
 
+def union_signs(formula: Formula) -> dict[frozenset, int]:
+    """Signed counts of the unions of clause sets, for inclusion and exclusion; zeros are left out.
+
+    Clauses are added one by one and equal unions are kept once, so the work is bounded by the number of
+    different unions and not by the number of clause sets.
+    """
+    signs: dict[frozenset, int] = {}
+    for c in formula.ordered():
+        new = {c: 1}
+        for u, s in signs.items():
+            new[u | c] = new.get(u | c, 0) - s
+        for u, s in new.items():
+            signs[u] = signs.get(u, 0) + s
+    return {u: s for u, s in signs.items() if s}
+
+
 def matching_pairs_by_counting(formula: Formula, costs: CostModel) -> int:
     """The same number for exact predicates without a join: inclusion and exclusion over sets of clauses.
 
-    Pairs that satisfy several clauses agree on their union, so each term is the cost of one hash function.
+    Pairs that satisfy several clauses agree on their union, so each term is the cost of one hash function. A
+    clause that holds another one adds nothing and is dropped first. On a sample each group's sum is taken
+    before the median.
     """
-    clauses = formula.ordered()
-    signs: dict[frozenset, int] = {}
-    for k in range(1, len(clauses) + 1):
-        for pick in combinations(clauses, k):
-            u = frozenset().union(*pick)
-            signs[u] = signs.get(u, 0) + (1 if k % 2 else -1)
-    signs = {u: s for u, s in signs.items() if s}
+    signs = union_signs(absorb(formula))
     costs.prefetch(signs)
+    if isinstance(costs, SampledCosts):
+        return round(costs.signed(signs))
     return int(sum(s * costs(u) for u, s in signs.items()))
 
 

@@ -6,12 +6,14 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
+from ..blocking.functions import BlockingFunction, exact_blocks
 from ..costs import CostModel, ExactCosts, SampledCosts
 from ..execute import match_pairs
 from ..formula import Formula, absorb, close_levels
+from ..sampling import CompositeCosts
 from ..solvers import SolverReport, auto_cover, exact_cover, greedy_cover, merge_cover, per_clause_cover
 
-SOLVERS = {"auto": auto_cover, "exact": exact_cover, "greedy": greedy_cover, "merge": merge_cover, "per_clause": per_clause_cover}
+SOLVERS = {"auto": auto_cover, "exact": exact_cover, "greedy": greedy_cover, "merge": merge_cover, "per_clause": per_clause_cover, "relaxed": lambda f, c: exact_cover(f, c, canonical=True, relax=True)}
 
 
 @dataclass
@@ -28,9 +30,17 @@ class Plan:
         return match_pairs(df, self.formula, self.report.scheme, predicates, functions, key)
 
 
-def plan_blocking(df: DataFrame, formula: Formula, solver: str = "auto", levels: dict[str, str] | None = None, absorbed: bool = False, sampled: bool = False, key: str = "eid") -> Plan:
-    """Choose a scheme for ``formula`` on ``df``. levels: high predicate -> medium one; absorbed: drop implied clauses first."""
+def plan_blocking(df: DataFrame, formula: Formula, solver: str = "auto", levels: dict[str, str] | None = None, absorbed: bool = False, sampled: bool = False, key: str = "eid", functions: dict[str, BlockingFunction] | None = None, c: float = 16) -> Plan:
+    """Choose a scheme for ``formula`` on ``df``. levels: high predicate -> medium one; absorbed: drop implied clauses first.
+
+    functions: blocking functions of predicates that are not plain equality; costs are then those of composite
+    functions, estimated from c times the root of the bucket sequence. 'relaxed' also tries parts of an intersection,
+    as with overlapping buckets more predicates can cost more.
+    """
     f = absorb(formula, levels) if absorbed else formula
     f = close_levels(f, levels) if levels else f
-    costs = SampledCosts(df, [key]) if sampled else ExactCosts(df)
+    if functions:
+        costs = CompositeCosts(df, {a: functions.get(a) or exact_blocks(a) for a in f.attributes}, key, c)
+    else:
+        costs = SampledCosts(df, [key]) if sampled else ExactCosts(df)
     return Plan(f, SOLVERS[solver](f, costs), costs)

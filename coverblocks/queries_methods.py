@@ -17,7 +17,7 @@ from .measures import matching_pairs_by_counting, matching_pairs_ordered, pair_m
 from .plans.advisor import plan_blocking
 from .sampling import CompositeCosts, sample_buckets
 from .solvers import brute_force_cover, common_cover, exact_cover, fixed_scheme, greedy_cover, merge_cover, per_clause_cover
-from .sqltwin import cost_select, costs_cte, lit, matches_by_counting, min_cover, name_of, pairs_sql
+from .sqltwin import _functions_cte, greedy_sql, merge_ctes, merge_sql, merged_scheme_sql, solver_ctes, cost_select, costs_cte, lit, matches_by_counting, min_cover, name_of, pairs_sql
 from .views import entity_view, view_sql
 from .workloads import BIZ_LEVELS, BUSINESS, DOC_LEVELS, EQ1, EQ1_SCHEMES, GRAPHS, MOVIE, ORDER_RULE, PAGE_RULE, TOY1, TOY2, gadget_optimum, pairwise_table, random_formula, smallest_vertex_cover
 
@@ -198,12 +198,7 @@ def _(spark, sf_dir):
     return rows(spark, [(fid, attrs, round(c)) for fid, attrs, c in r.rows(costs)], "fid int, attrs string, cost long")
 
 
-def _steps_sql(view_name, steps) -> str:
-    """Steps whose sets are frozen; their costs are computed."""
-    return costs_cte(view_name, [a.split() for _, a in steps]) + " SELECT step, attrs, cost FROM (VALUES " + ", ".join(f"({i}, {lit(a)})" for i, a in steps) + ") t(step, attrs) JOIN cost USING (attrs)"
-
-
-@query("m09_greedy_page", _steps_sql("page_e", [(1, "num"), (2, "host title"), (3, "hl title")]))
+@query("m09_greedy_page", greedy_sql("page_e", PAGE_RULE))
 def _(spark, sf_dir):
     costs = ExactCosts(view(spark, sf_dir, "page_e"))
     return rows(spark, [(i, a, int(c)) for i, a, c in greedy_cover(PAGE_RULE, costs).steps], "step int, attrs string, cost long")
@@ -215,24 +210,36 @@ def _(spark, sf_dir):
     return rows(spark, [(i, a, float(c)) for i, a, c in greedy_cover(PAGE_RULE, est).steps], "step int, attrs string, est_cost double")
 
 
-@query("m09b_greedy_independent")
-def _(spark, sf_dir):
-    costs = IndependentCosts.measured(view(spark, sf_dir, "ord_e"), ORDER_RULE.attributes)
-    return rows(spark, [(i, a, float(c)) for i, a, c in greedy_cover(ORDER_RULE, costs).steps], "step int, attrs string, est_cost double")
+def _independent_cte() -> str:
+    """costs_cte whose costs are products of single attributes' shares."""
+    n = f"CAST({_N_ORD} AS DOUBLE)"
+    from .solvers.cover import _candidates
 
+    lines = " UNION ALL ".join(
+        f"SELECT {lit(name_of(h))} AS attrs, {n} * {n}" + "".join(f" * ((SELECT cost FROM single WHERE attrs = {lit(a)}) / {n} / {n})" for a in sorted(h)) + " AS cost" for h in sorted(_candidates(ORDER_RULE, "clauses"), key=lambda s: (len(s), sorted(s)))
+    )
+    return costs_cte("ord_e", ORD_SETS).replace("cost AS (", "single AS (", 1) + f", cost AS ({lines})"
+
+
+def _greedy_independent_sql() -> str:
+    return greedy_sql("ord_e", ORDER_RULE, "round(cost, 3) AS est_cost", _independent_cte()).replace("HUGEINT", "DOUBLE")
 
-#: Merges on page_e at sf0.01, frozen; their savings are computed.
-_MERGES = [(1, "hl title", "num title"), (2, "host title", "title")]
+
+@query("m09b_greedy_independent", _greedy_independent_sql())
+def _(spark, sf_dir):
+    costs = IndependentCosts.measured(view(spark, sf_dir, "ord_e"), ORDER_RULE.attributes)
+    return rows(spark, [(i, a, round(float(c), 3)) for i, a, c in greedy_cover(ORDER_RULE, costs).steps], "step int, attrs string, est_cost double")
 
 
-def _merges_sql() -> str:
-    sets = {frozenset(x.split()) for _, a, b in _MERGES for x in (a, b)} | {frozenset(a.split()) & frozenset(b.split()) for _, a, b in _MERGES}
-    of = lambda h: f"(SELECT cost FROM cost WHERE attrs = {lit(h)})"
-    return costs_cte("page_e", sets) + " " + " UNION ALL ".join(f"SELECT {i} AS step, {lit(a)} AS \"left\", {lit(b)} AS \"right\", {of(a)} + {of(b)} - {of(name_of(set(a.split()) & set(b.split())))} AS saving" for i, a, b in _MERGES)
+@query("m10c_merge_independent", ", ".join([_independent_cte(), _functions_cte(ORDER_RULE), *merge_ctes(ORDER_RULE)]).replace("HUGEINT", "DOUBLE") + f" SELECT attrs, round(cost, 3) AS est_cost FROM r{len(ORDER_RULE.clauses) - 1}")
+def _(spark, sf_dir):
+    """Merging on product costs."""
+    costs = IndependentCosts.measured(view(spark, sf_dir, "ord_e"), ORDER_RULE.attributes)
+    return rows(spark, [(name_of(h), round(float(costs(h)), 3)) for h in merge_cover(ORDER_RULE, costs).scheme], "attrs string, est_cost double")
 
 
 def _merge(name, **kw):
-    @query(name, _merges_sql())
+    @query(name, merge_sql("page_e", PAGE_RULE))
     def _(spark, sf_dir):
         costs = ExactCosts(view(spark, sf_dir, "page_e"))
         return rows(spark, [(i, a, b, int(s)) for i, a, b, s in merge_cover(PAGE_RULE, costs, **kw).steps], "step int, left string, right string, saving long")
@@ -269,7 +276,7 @@ _estimates("m11a_bernoulli", scheme="bernoulli")
 @query("m11b_error_driven")
 def _(spark, sf_dir):
     df = view(spark, sf_dir, "line_e")
-    est, exact = SampledCosts(df, _LINE_KEY, c=1).widen(0.1), ExactCosts(df)
+    est, exact = SampledCosts(df, _LINE_KEY, c=1).widen(0.1, LINE_SETS[:2]), ExactCosts(df)
     return rows(spark, [(name_of(s), float(est.c), float(est(s)), int(exact(s))) for s in LINE_SETS[:2]], "attrs string, c double, est double, exact long")
 
 
@@ -292,8 +299,9 @@ def _lists(name, view_name, make, sql=None, text=False):
 
 _lists("m12a_exact", "page_e", lambda s, d: exact_blocks("host"), f"SELECT eid, CAST(1 AS BIGINT) AS n_buckets, host AS buckets FROM ({view_sql('page_e')})", text=True)
 _lists("m12d_shared_gram", "part_e", lambda s, d: gram_blocks("n", 4), f"SELECT eid, CAST(len(g) AS BIGINT) AS n_buckets, array_to_string(list_sort(g), ',') AS buckets FROM (SELECT eid, {duck_grams('n', 4)} AS g FROM ({view_sql('part_e')}))", text=True)
-_lists("m12b_jaccard_prefix", "doc_e", lambda s, d: prefix_blocks("n2", 4, 0.6))
-_lists("m12c_gram_hamming", "doc_e", lambda s, d: hamming_blocks("n2", 4, 6))
+_RARE = f"WITH v AS ({view_sql('doc_e')}), g AS (SELECT eid, unnest({duck_grams('n2', 4)}) AS gram FROM v), h AS (SELECT gram, count(*) AS freq FROM g GROUP BY gram), r AS (SELECT eid, gram, row_number() OVER (PARTITION BY eid ORDER BY freq, encode(gram)) AS k, count(*) OVER (PARTITION BY eid) AS n FROM g JOIN h USING (gram)) "
+_lists("m12b_jaccard_prefix", "doc_e", lambda s, d: prefix_blocks("n2", 4, 0.6), _RARE + "SELECT v.eid, count(r.gram) AS n_buckets, coalesce(string_agg(r.gram, ',' ORDER BY encode(r.gram)), '') AS buckets FROM v LEFT JOIN r ON r.eid = v.eid AND r.k <= r.n - CAST(ceil(0.6 * r.n - 1e-9) AS INT) + 1 GROUP BY v.eid", text=True)
+_lists("m12c_gram_hamming", "doc_e", lambda s, d: hamming_blocks("n2", 4, 6), _RARE + ", b AS (SELECT eid, gram FROM r WHERE k <= 7 UNION ALL SELECT eid, chr(0) || 'short' FROM (SELECT v.eid, count(r.gram) AS n FROM v LEFT JOIN r ON r.eid = v.eid WHERE v.n2 IS NOT NULL GROUP BY v.eid) WHERE n <= 6) SELECT v.eid, count(b.gram) AS n_buckets FROM v LEFT JOIN b ON b.eid = v.eid GROUP BY v.eid")
 _lists("m12e_lsh", "vec_e", lambda s, d: lsh_blocks("embedding", view(s, d, "vec_e").select(F.size("embedding")).first()[0], bands=8, rows=6))
 _lists("m12f_grid", "cust_e", lambda s, d: grid_blocks(["acctbal"], 50.0), f"SELECT eid, CAST(2 AS BIGINT) AS n_buckets, array_to_string(list_sort([CAST(CAST(floor(acctbal / 50) AS BIGINT) AS VARCHAR), CAST(CAST(floor(acctbal / 50) AS BIGINT) + 1 AS VARCHAR)]), ',') AS buckets FROM ({view_sql('cust_e')})", text=True)
 _lists("m12g_table", "part_e", lambda s, d: table_blocks(view(s, d, "part_e").select("eid", F.array(F.concat(F.lit("z"), F.col("z").cast("string"))).alias("buckets"))), f"SELECT eid, CAST(1 AS BIGINT) AS n_buckets, 'z' || z AS buckets FROM ({view_sql('part_e')})", text=True)
@@ -379,7 +387,7 @@ def forest_rule(spark, sf_dir, trees: int = 100):
 
 @query("m17_forest_dnf")
 def _(spark, sf_dir):
-    _, _, f, _ = forest_rule(spark, sf_dir, 40)
+    _, _, f, _ = forest_rule(spark, sf_dir)
     return rows(spark, [(name_of(c),) for c in f.ordered()], "clause string")
 
 
@@ -387,7 +395,7 @@ def _(spark, sf_dir):
 def _(spark, sf_dir):
     from itertools import product
 
-    _, model, _, _ = forest_rule(spark, sf_dir, 40)
+    _, model, _, _ = forest_rule(spark, sf_dir)
     vectors = list(product(*(range(m + 1) for m in FOREST_LEVELS.values())))
     ok = forest_decider(spark, model, list(FOREST_LEVELS))(vectors)
     return monotonicity_violations(spark, list(FOREST_LEVELS), list(zip(vectors, ok))).agg(F.count(F.lit(1)).alias("violations"))
@@ -424,7 +432,7 @@ def _(spark, sf_dir):
     return clusters(match_pairs(df, PAGE_RULE, [{"title"}, {"host", "num"}]))
 
 
-@query("m19_plan")
+@query("m19_plan", f"SELECT 'exact' AS solver, fid, attrs, CAST(cost AS DOUBLE) AS cost, true AS covers FROM ({min_cover('page_e', PAGE_RULE)})")
 def _(spark, sf_dir):
     return plan_blocking(view(spark, sf_dir, "page_e"), PAGE_RULE).relation(spark)
 
@@ -479,7 +487,7 @@ _MEASURED = {"page_e": PAGE_RULE, "doc_e": close_levels(MOVIE, DOC_LEVELS), "biz
 
 def _solved(spark, sf_dir, name):
     df = view(spark, sf_dir, name)
-    costs = ExactCosts(df)
+    costs = ExactCosts(df, settle=True)
     f = _MEASURED[name]
     return df, costs, f, {"per_clause": per_clause_cover(f, costs), "exact": exact_cover(f, costs, canonical=True), "greedy": greedy_cover(f, costs), "merge": merge_cover(f, costs)}
 
@@ -505,33 +513,61 @@ def _(spark, sf_dir):
     return rows(spark, [(v, matching_pairs_ordered(view(spark, sf_dir, v), f)) for v, f in (("page_e", PAGE_RULE), ("part_e", TOY1))], "view string, pairs long")
 
 
-def _per_solver(name, pick, schema, views=("page_e", "doc_e")):
-    @query(name)
+def _per_solver(name, pick, schema, value=None):
+    """value: the SQL of the measure over solved(solver, total) and pairs."""
+    sql = None
+    if value:
+        one = lambda v, f: f"({solver_ctes(v, f)}, n AS (SELECT CAST({matches_by_counting(v, f)} AS DOUBLE) AS pairs) SELECT {lit(v)} AS view, solver, {value} AS value FROM solved, n)"
+        sql = " UNION ALL ".join(one(v, f) for v, f in _MEASURED.items())
+
+    @query(name, sql)
     def _(spark, sf_dir):
         out = []
-        for v in views:
+        for v in _MEASURED:
             df, costs, f, reports = _solved(spark, sf_dir, v)
             out += [(v, k, pick(df, costs, f, r, reports)) for k, r in reports.items()]
         return rows(spark, out, schema)
 
 
-_per_solver("c05_cost_ratio", lambda df, c, f, r, all_: float(round(r.total / matching_pairs_by_counting(f, c), 6)), "view string, solver string, value double")
-_per_solver("c06_absolute_cost", lambda df, c, f, r, all_: int(r.total), "view string, solver string, value long", ("page_e", "doc_e", "biz_e"))
-_per_solver("c07_approximation", lambda df, c, f, r, all_: float(round(r.total / all_["exact"].total, 6)), "view string, solver string, value double")
+_per_solver("c05_cost_ratio", lambda df, c, f, r, all_: float(round(r.total / matching_pairs_by_counting(f, c), 6)), "view string, solver string, value double", "round(CAST(total AS DOUBLE) / pairs, 6)")
+_per_solver("c06_absolute_cost", lambda df, c, f, r, all_: int(r.total), "view string, solver string, value long", "CAST(total AS BIGINT)")
+_per_solver("c07_approximation", lambda df, c, f, r, all_: float(round(r.total / all_["exact"].total, 6)), "view string, solver string, value double", "round(CAST(total AS DOUBLE) / (SELECT CAST(total AS DOUBLE) FROM solved WHERE solver = 'exact'), 6)")
 _per_solver("c11_solver_work", lambda df, c, f, r, all_: int(r.subsets + r.rounds), "view string, solver string, value long")
 
 
-def _pair_measure(name, key):
-    @query(name)
+def _pair_sql(value: str) -> str:
+    """value over n, cands (with repeats), pairs (without) and truth, for the per-clause and the merged scheme."""
+    v, f = "page_e", PAGE_RULE
+    each = ", ".join(f"({1 << i}, {lit(name_of(c))})" for i, c in enumerate(f.ordered()))
+    head = ", ".join([costs_cte(v, _closure(f)), _functions_cte(f), *merge_ctes(f)])
+    schemes = f"scheme AS (SELECT 'per_clause' AS solver, attrs FROM (VALUES {each}) t(i, attrs) UNION ALL SELECT 'merge', attrs FROM r{len(f.clauses) - 1})"
+    some = " UNION ALL ".join(f"SELECT {lit(name_of(h))} AS attrs, x.eid AS a, y.eid AS b FROM {v} x JOIN {v} y ON {' AND '.join([*[f'x.{a} = y.{a}' for a in sorted(h)], 'x.eid < y.eid'])}" for h in sorted(_closure(f), key=sorted) if h)
+    truth = " OR ".join("(" + " AND ".join(f"x.{a} = y.{a}" for a in sorted(c)) + ")" for c in f.ordered())
+    return (
+        f"{head}, {schemes}, some AS ({some}), c AS (SELECT solver, a, b FROM scheme JOIN some USING (attrs)), "
+        f"d AS (SELECT DISTINCT solver, a, b FROM c), good AS (SELECT solver, count(*) AS k FROM d JOIN {v} x ON x.eid = a JOIN {v} y ON y.eid = b WHERE {truth} GROUP BY solver), "
+        f"m AS (SELECT solver, (SELECT count(*) FROM c WHERE c.solver = s.solver)::DOUBLE AS cands, (SELECT count(*) FROM d WHERE d.solver = s.solver)::DOUBLE AS pairs, (SELECT k FROM good WHERE good.solver = s.solver)::DOUBLE AS hits, "
+        f"(SELECT k FROM good WHERE good.solver = 'per_clause')::DOUBLE AS truth, (SELECT count(*) FROM {v})::DOUBLE AS n FROM (SELECT DISTINCT solver FROM scheme) s) SELECT solver, round({value}, 6) AS value FROM m"
+    )
+
+
+def _closure(f):
+    from .solvers.cover import _candidates
+
+    return _candidates(f, "clauses")
+
+
+def _pair_measure(name, key, value):
+    @query(name, _pair_sql(value))
     def _(spark, sf_dir):
         df, _, f, reports = _solved(spark, sf_dir, "page_e")
         return rows(spark, [(k, float(round(pair_measures(df, f, reports[k].scheme)[key], 6))) for k in ("per_clause", "merge")], "solver string, value double")
 
 
-_pair_measure("c08_reduction_ratio", "reduction")
-_pair_measure("c09_completeness", "completeness")
-_pair_measure("c12_precision", "precision")
-_pair_measure("c14_duplication", "duplication")
+_pair_measure("c08_reduction_ratio", "reduction", "1 - pairs / (n * (n - 1) / 2)")
+_pair_measure("c09_completeness", "completeness", "hits / truth")
+_pair_measure("c12_precision", "precision", "truth / pairs")
+_pair_measure("c14_duplication", "duplication", "cands / pairs")
 
 
 @query("c10_estimation_error")

@@ -2,19 +2,25 @@
 
 from __future__ import annotations
 
+from contextlib import suppress
+from itertools import combinations
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocking import exact_blocks, grid_blocks, lsh_blocks, prefix_blocks
+from .blocking import exact_blocks, grid_blocks, hamming_blocks, lsh_blocks, prefix_blocks
 from .convert.rules import rules_to_formula
 from .costs import ExactCosts, IndependentCosts, SampledCosts
 from .execute import clusters, link_pairs, match_pairs
 from .formula import Formula, absorb, close_levels, covers
-from .measures import matching_pairs_by_counting
-from .predicates import p_exact, p_vector, p_within
-from .queries_methods import QUERIES as METHODS, ORACLES as METHOD_SQL, RULES, forest_rule, rows, view
+from .measures import matching_pairs_by_counting, union_signs
+from .plans.advisor import plan_blocking
+from .predicates import clause_col, p_exact, p_gram_hamming, p_vector, p_within
+from .queries_methods import QUERIES as METHODS, ORACLES as METHOD_SQL, RULES, duck_grams, forest_rule, rows, view
 from .sampling import CompositeCosts
+from .session import materialize
 from .solvers import common_cover, exact_cover, greedy_cover, merge_cover, per_clause_cover
-from .sqltwin import cost_select, matches_by_counting, min_cover, pairs_sql
+from .sqltwin import cost_select, costs_cte, lit, matches_by_counting, min_cover, name_of, pairs_sql, solver_ctes
 from .views import view_sql
 from .workloads import BIZ_LEVELS, BUSINESS, BUSINESS_SUGGESTED, DOC_LEVELS, MOVIE, RANDOM_RULES, TOY1, TOY1_PAGE, TOY2, copies_rule, frozen_rule, random_formula
 
@@ -71,106 +77,122 @@ def _(spark, sf_dir):
     return rows(spark, out, "t int, per_clause long, best long, ratio double")
 
 
-def _rule_table(view_name: str, formula: Formula, levels: dict, suggested=None):
+def _rule_table(view_name: str, formula: Formula, levels: dict, suggested=None, search: bool = True):
+    """cost, matching pairs and their ratio by solver; without ``search`` only the schemes that need none."""
+
     def run(spark, sf_dir):
-        costs = ExactCosts(view(spark, sf_dir, view_name))
+        costs = ExactCosts(view(spark, sf_dir, view_name), settle=True)
         closed = close_levels(formula, levels)
+        small = close_levels(absorb(formula, levels), levels)
+        known = {"per_clause": closed.clauses, "per_clause_absorbed": small.clauses} | ({"suggested": suggested} if suggested else {})
+        costs.prefetch([*union_signs(small), *[h for fs in known.values() for h in fs]])  # one job for all
         pairs = matching_pairs_by_counting(closed, costs)
-        reports = {"per_clause": per_clause_cover(closed, costs), "exact": exact_cover(closed, costs, canonical=True), "greedy": greedy_cover(closed, costs), "merge": merge_cover(closed, costs)}
-        out = [(k, int(r.total), int(pairs), float(round(r.total / pairs, 6))) for k, r in reports.items()]
-        small = absorb(formula, levels)
-        out.append(("per_clause_absorbed", int(t := per_clause_cover(close_levels(small, levels), costs).total), int(pairs), float(round(t / pairs, 6))))
+        totals = {k: sum(costs(h) for h in fs) for k, fs in known.items()}
         if suggested:
             assert covers(suggested, closed)
-            out.append(("suggested", int(t := sum(costs(h) for h in suggested)), int(pairs), float(round(t / pairs, 6))))
-        return rows(spark, out, "solver string, cost long, pairs long, ratio double")
+        if search:
+            totals |= {"exact": exact_cover(closed, costs, canonical=True).total, "greedy": greedy_cover(closed, costs).total, "merge": merge_cover(closed, costs).total}
+        return rows(spark, [(k, int(t), int(pairs), float(round(t / pairs, 6))) for k, t in totals.items()], "solver string, cost long, pairs long, ratio double")
 
     return run
 
 
-def _rule_sql(view_name: str, formula: Formula, levels: dict, suggested=None) -> str:
-    """Costs of schemes that are known without a search; the search itself is held against brute force in the tests."""
+def _rule_sql(view_name: str, formula: Formula, levels: dict, suggested=None, search: bool = True) -> str:
+    """The same costs; the searches of the solvers run in SQL."""
     closed, small = close_levels(formula, levels), close_levels(absorb(formula, levels), levels)
-    total = lambda fs: " + ".join(f"({cost_select(view_name, h)})" for h in fs)
-    parts = [f"SELECT 'per_clause' AS solver, CAST({total(closed.ordered())} AS BIGINT) AS cost", f"SELECT 'per_clause_absorbed', CAST({total(small.ordered())} AS BIGINT)"]
+    more = [*small.clauses, *map(frozenset, suggested or [])]
+    total = lambda fs: "(SELECT sum(cost) FROM cost WHERE attrs IN (" + ", ".join(lit(name_of(h)) for h in fs) + "))"
+    parts = [f"SELECT 'per_clause_absorbed', {total(small.ordered())}"]
     if suggested:
-        parts.append(f"SELECT 'suggested', CAST({total(map(frozenset, suggested))} AS BIGINT)")
-    return f"WITH {view_name} AS MATERIALIZED ({view_sql(view_name)}), p AS (SELECT CAST({matches_by_counting(view_name, closed)} AS BIGINT) AS pairs), s AS ({' UNION ALL '.join(parts)}) SELECT solver, cost, pairs, round(cost / CAST(pairs AS DOUBLE), 6) AS ratio FROM s, p"
-
-
-_business, _movie = _rule_table("biz_e", BUSINESS, BIZ_LEVELS, BUSINESS_SUGGESTED), _rule_table("doc_e", MOVIE, DOC_LEVELS)
-_KNOWN = "solver IN ('per_clause', 'per_clause_absorbed', 'suggested')"
-
-
-@query("w08_business_rule")
-def _(spark, sf_dir):
-    return _business(spark, sf_dir)
+        parts.append(f"SELECT 'suggested', {total(map(frozenset, suggested))}")
+    if search:
+        head = solver_ctes(view_name, closed, more)
+        parts.insert(0, "SELECT solver, total FROM solved")
+    else:
+        head = costs_cte(view_name, [*closed.clauses, *more])
+        parts.insert(0, f"SELECT 'per_clause' AS solver, {total(closed.ordered())} AS total")
+    return f"{head}, p AS (SELECT CAST({matches_by_counting(view_name, closed)} AS BIGINT) AS pairs), s(solver, total) AS ({' UNION ALL '.join(parts)}) SELECT solver, CAST(total AS BIGINT) AS cost, pairs, round(CAST(total AS DOUBLE) / pairs, 6) AS ratio FROM s, p"
 
 
-@query("w08a_business_known_schemes", _rule_sql("biz_e", BUSINESS, BIZ_LEVELS, BUSINESS_SUGGESTED))
-def _(spark, sf_dir):
-    return _business(spark, sf_dir).where(_KNOWN)
+for _name, _args in {"w08_business_rule": ("biz_e", BUSINESS, BIZ_LEVELS, BUSINESS_SUGGESTED), "w09_movie_rule": ("doc_e", MOVIE, DOC_LEVELS)}.items():
+    query(_name, _rule_sql(*_args))(_rule_table(*_args))
+for _name, _args in {"w08a_business_known_schemes": ("biz_e", BUSINESS, BIZ_LEVELS, BUSINESS_SUGGESTED), "w09a_movie_known_schemes": ("doc_e", MOVIE, DOC_LEVELS, None)}.items():
+    query(_name, _rule_sql(*_args, search=False))(_rule_table(*_args, search=False))
 
 
-@query("w09_movie_rule")
-def _(spark, sf_dir):
-    return _movie(spark, sf_dir)
+def _solve_all(formula, costs, budget: float) -> dict:
+    """All solvers; those that search stop at ``budget`` seconds and are then marked as not finished."""
+    return {
+        "per_clause": per_clause_cover(formula, costs),
+        "merge": merge_cover(formula, costs),
+        "exact": exact_cover(formula, costs, canonical=True, time_budget_s=budget),
+        "greedy": greedy_cover(formula, costs, time_budget_s=budget),
+    }
 
 
-@query("w09a_movie_known_schemes", _rule_sql("doc_e", MOVIE, DOC_LEVELS))
-def _(spark, sf_dir):
-    return _movie(spark, sf_dir).where(_KNOWN)
+def _frozen_sql(s: int, k: int, what: str) -> str:
+    f = frozen_rule(s, k)
+    return f"({solver_ctes('line_e', f)}, n AS (SELECT CAST({matches_by_counting('line_e', f)} AS BIGINT) AS pairs) {what.format(s=s, k=k)})"
 
 
-def _ratios(formula, costs, budget: float = 20.0):
-    pairs = matching_pairs_by_counting(formula, costs) if len(formula.clauses) <= 12 else None
-    out = {"per_clause": per_clause_cover(formula, costs), "merge": merge_cover(formula, costs)}
-    if len(formula.clauses) <= 10:
-        out["exact"] = exact_cover(formula, costs, canonical=True, time_budget_s=budget)
-    if len(formula.clauses) <= 12:
-        out["greedy"] = greedy_cover(formula, costs, time_budget_s=budget)
-    return pairs, out
+def _frozen_costs(spark, sf_dir):
+    """Exact costs of everything that the frozen rules ask for, from one view that is written once."""
+    costs = ExactCosts(view(spark, sf_dir, "line_e"), settle=True)
+    rules = {x: frozen_rule(*x) for x in RANDOM_RULES}
+    costs.prefetch([h for f in rules.values() for h in (*f.clauses, *union_signs(f))])
+    return costs, rules
 
 
-@query("w10_random_exact_rules", " UNION ALL ".join(f"(SELECT {s} AS s, {k} AS k, CAST((WITH line_e AS MATERIALIZED ({view_sql('line_e')}) SELECT " + " + ".join(f"({cost_select('line_e', c)})" for c in frozen_rule(s, k).ordered()) + ") AS BIGINT) AS per_clause, CAST((WITH line_e AS MATERIALIZED (" + view_sql("line_e") + f") SELECT {matches_by_counting('line_e', frozen_rule(s, k))}) AS BIGINT) AS pairs)" for s, k in ((3, 4), (6, 4), (9, 4))))
+@query("w10_random_exact_rules", " UNION ALL ".join(_frozen_sql(s, k, "SELECT {s} AS s, {k} AS k, CAST((SELECT total FROM solved WHERE solver = 'per_clause') AS BIGINT) AS per_clause, pairs FROM n") for s, k in RANDOM_RULES))
 def _(spark, sf_dir):
-    costs = ExactCosts(view(spark, sf_dir, "line_e"))
-    out = [(s, k, int(per_clause_cover(frozen_rule(s, k), costs).total), int(matching_pairs_by_counting(frozen_rule(s, k), costs))) for s, k in ((3, 4), (6, 4), (9, 4))]
+    costs, rules = _frozen_costs(spark, sf_dir)
+    out = [(s, k, int(per_clause_cover(f, costs).total), int(matching_pairs_by_counting(f, costs))) for (s, k), f in rules.items()]
     return rows(spark, out, "s int, k int, per_clause long, pairs long")
 
 
-@query("w10a_random_exact_solvers")
+@query("w10a_random_exact_solvers", " UNION ALL ".join(_frozen_sql(s, k, "SELECT {s} AS s, {k} AS k, solver, CAST(total AS BIGINT) AS cost, round(CAST(total AS DOUBLE) / pairs, 6) AS ratio, true AS finished FROM solved, n") for s, k in RANDOM_RULES))
 def _(spark, sf_dir):
-    costs, out = ExactCosts(view(spark, sf_dir, "line_e")), []
-    for s, k in RANDOM_RULES:
-        pairs, reports = _ratios(frozen_rule(s, k), costs)
-        out += [(s, k, name, int(r.total), float(round(r.total / pairs, 6)), r.finished) for name, r in reports.items()]
+    costs, rules = _frozen_costs(spark, sf_dir)
+    out = []
+    for (s, k), f in rules.items():
+        pairs = matching_pairs_by_counting(f, costs)
+        out += [(s, k, name, int(r.total), float(round(r.total / pairs, 6)), r.finished) for name, r in _solve_all(f, costs, 60).items()]
     return rows(spark, out, "s int, k int, solver string, cost long, ratio double, finished boolean")
 
 
-def _sweep(spark, sf_dir, view_name, attrs, key, sizes, ks, seeds, choices=None):
-    """Mean cost ratio of every solver over random rules; costs come from one cached sample."""
-    df = view(spark, sf_dir, view_name)
-    ind = IndependentCosts.measured(df, attrs)
-    base = [a for a in attrs if a in ind.alphas]
-    costs = SampledCosts(df, key, c=16, groups=3)
+#: Trials of a random experiment, numbers of clauses, and seconds that a solver may search.
+TRIALS, CLAUSES, BUDGET_S = 20, (2, 4, 6, 8, 10, 15, 20), 0.5
+_SWEEP = "s int, k int, solver string, mean_ratio double, finished long, trials int"
+
+
+def _swept(spark, rules: dict, costs, pairs_of) -> DataFrame:
+    """Mean of cost to matching pairs by (s, k) and solver; ``finished`` counts the searches that ended in time."""
     total: dict = {}
+    for (s, k, _), f in rules.items():
+        pairs = max(1, pairs_of(f))
+        for name, r in _solve_all(f, costs, BUDGET_S).items():
+            total.setdefault((s, k, name), []).append((r.total / pairs, r.finished))
+    return rows(spark, [(s, k, n, float(round(sum(x for x, _ in v) / len(v), 6)), sum(ok for _, ok in v), len(v)) for (s, k, n), v in sorted(total.items())], _SWEEP)
+
+
+def _random_rules(alphas: dict, n: int, sizes, ks, trials: int) -> dict:
+    out = {}
     for s in sizes:
         for k in ks:
-            for seed in seeds:
-                f = random_formula({a: ind.alphas[a] for a in base}, ind.n, k, s, seed=1000 * s + 10 * k + seed, choices=choices)
-                _, reports = _ratios_sampled(f, costs)
-                low = min(r.total for r in reports.values())
-                for name, r in reports.items():
-                    total.setdefault((s, k, name), []).append(r.total / low)
-    return rows(spark, [(s, k, n, float(round(sum(v) / len(v), 6)), len(v)) for (s, k, n), v in sorted(total.items())], "s int, k int, solver string, mean_ratio double, trials int")
+            for t in range(trials):
+                with suppress(ValueError):  # there are fewer clauses of that size than k
+                    out[s, k, t] = random_formula(alphas, n, k, s, seed=10_000 * s + 100 * k + t)
+    return out
 
 
-def _ratios_sampled(formula, costs):
-    out = {"per_clause": per_clause_cover(formula, costs), "merge": merge_cover(formula, costs)}
-    if len(formula.clauses) <= 8:
-        out["exact"], out["greedy"] = exact_cover(formula, costs, canonical=True), greedy_cover(formula, costs)
-    return None, out
+def _exact_sweep(spark, sf_dir, sizes, ks):
+    """Costs and matching pairs come from one cached sample."""
+    df = materialize(view(spark, sf_dir, "line_e"), "view")
+    ind = IndependentCosts.measured(df, _LINE)
+    costs = SampledCosts(df, ["o", "p", "s", "ln", "q", "xb"], c=16, groups=3)
+    rules = _random_rules(ind.alphas, ind.n, sizes, ks, TRIALS)
+    costs.prefetch({h for f in rules.values() for h in (*f.clauses, *union_signs(f))})
+    return _swept(spark, rules, costs, lambda f: matching_pairs_by_counting(f, costs))
 
 
 _LINE = "o p s ln q d t rf ls sm xb".split()
@@ -178,28 +200,105 @@ _LINE = "o p s ln q d t rf ls sm xb".split()
 
 @query("w10b_random_exact_sweep")
 def _(spark, sf_dir):
-    return _sweep(spark, sf_dir, "line_e", _LINE, ["o", "p", "s", "ln", "q", "xb"], (3, 6, 9), (2, 8), (1, 2))
+    return _exact_sweep(spark, sf_dir, (3, 6, 9), CLAUSES)
+
+
+_FUZZY_Q = 4
+#: Literals of the fuzzy experiment: sets of 4-grams that differ in few places, lengths that are near, and equality.
+_FUZZY = {
+    "head": p_gram_hamming("n2", _FUZZY_Q, 12, "head"),
+    "tail": p_gram_hamming("p2", _FUZZY_Q, 12, "tail"),
+    "start": p_gram_hamming("n1", _FUZZY_Q, 4, "start"),
+    "end": p_gram_hamming("p1", _FUZZY_Q, 4, "end"),
+    "long": p_within(("r2",), 20.0, "long"),
+    "src": p_exact("d2", "src"),
+    "lang": p_exact("g1", "lang"),
+    "size": p_exact("r1", "size"),
+}
+_FUZZY_COLUMNS = ("n1", "n2", "p1", "p2", "r2", "d2", "g1", "r1")
+
+
+def _fuzzy_blocks() -> dict:
+    return {
+        "head": hamming_blocks("n2", _FUZZY_Q, 12, name="head"),
+        "tail": hamming_blocks("p2", _FUZZY_Q, 12, name="tail"),
+        "start": hamming_blocks("n1", _FUZZY_Q, 4, name="start"),
+        "end": hamming_blocks("p1", _FUZZY_Q, 4, name="end"),
+        "long": grid_blocks(["r2"], 20.0, name="long"),
+        "src": exact_blocks("d2", name="src"),
+        "lang": exact_blocks("g1", name="lang"),
+        "size": exact_blocks("r1", name="size"),
+    }
 
 
 @query("w11_random_fuzzy_sweep")
 def _(spark, sf_dir):
-    """Fuzzy literals take the medium or the high form of an attribute; exact ones stay."""
-    return _sweep(spark, sf_dir, "doc_e", ["n2", "d2", "p2", "g1", "r2", "a1"], ["eid"], (3, 5), (2, 4), (1, 2), {"n2": ["n1", "n2"], "d2": ["d1", "d2"], "p2": ["p1", "p2"], "r2": ["r1", "r2"]})
+    """Random rules over fuzzy literals, solved on sampled costs of composite blocking functions.
+
+    Matching pairs are verified ones: all clauses of all rules are run as one rule through one scheme, and each
+    pair's satisfied literals are counted.
+    """
+    df = materialize(view(spark, sf_dir, "doc_e").select("eid", *_FUZZY_COLUMNS), "view")
+    fs = _fuzzy_blocks()
+    costs = CompositeCosts(df, fs, c=16, groups=3)
+    costs.prefetch([[a] for a in fs])
+    alphas = {a: min(1.0, costs([a]) / costs.n**2) for a in fs}
+    rules = _random_rules(alphas, costs.n, (3, 6), (2, 4, 6, 8), TRIALS)
+    every = absorb(Formula.of(c for f in rules.values() for c in f.clauses))
+    costs.prefetch({frozenset(x) for c in every.clauses for k in range(1, len(c) + 1) for x in combinations(sorted(c), k)})
+    found = materialize(match_pairs(df, every, merge_cover(every, costs).scheme, _FUZZY, fs), "pairs")
+    names = sorted(_FUZZY)
+    x, y = df.alias("x"), df.alias("y")
+    both = found.join(x, F.col("a") == F.col("x.eid")).join(y, F.col("b") == F.col("y.eid"))
+    bits = sum((F.when(clause_col([n], _FUZZY), 1 << i).otherwise(0) for i, n in enumerate(names)), F.lit(0))
+    masks = {int(r["m"]): int(r["count"]) for r in both.groupBy(bits.alias("m")).count().collect()}  # 2 ** 8 rows at most
+
+    def pairs_of(f):
+        own = [sum(1 << names.index(a) for a in c) for c in f.clauses]
+        return costs.n + 2 * sum(k for m, k in masks.items() if any(m & c == c for c in own))
+
+    return _swept(spark, rules, costs, pairs_of)
+
+
+_PLANNED = Formula.of([{"head", "lang", "src"}, {"tail", "lang", "size"}, {"head", "tail", "long"}])
+
+
+def _gram_gap(c: str, d: int) -> str:
+    a, b = duck_grams(f"x.{c}", _FUZZY_Q), duck_grams(f"y.{c}", _FUZZY_Q)
+    return f"len({a}) + len({b}) - 2 * len(list_intersect({a}, {b})) <= {d}"
+
+
+@query(
+    "w11a_planned_fuzzy_rule",
+    f"WITH v AS MATERIALIZED ({view_sql('doc_e')}), p AS (SELECT x.eid AS a, y.eid AS b, x.g1 = y.g1 AS lang, x.d2 = y.d2 AS src, x.r1 = y.r1 AS size, abs(x.r2 - y.r2) <= 20 AS long, {_gram_gap('n2', 12)} AS head, {_gram_gap('p2', 12)} AS tail FROM v x JOIN v y ON x.eid < y.eid) SELECT a, b FROM p WHERE (head AND lang AND src) OR (tail AND lang AND size) OR (head AND tail AND long)",
+)
+def _(spark, sf_dir):
+    """A fuzzy rule planned on sampled composite costs, then run and verified."""
+    df = materialize(view(spark, sf_dir, "doc_e").select("eid", *_FUZZY_COLUMNS), "view")
+    fs = _fuzzy_blocks()
+    plan = plan_blocking(df, _PLANNED, solver="relaxed", functions=fs)
+    return plan.run(df, predicates=_FUZZY, functions=fs)
 
 
 @query("w12_small_k")
 def _(spark, sf_dir):
-    return _sweep(spark, sf_dir, "line_e", _LINE, ["o", "p", "s", "ln", "q", "xb"], (6,), (2, 4, 6), (1,))
+    return _exact_sweep(spark, sf_dir, (3, 6, 9), range(2, 9))
 
 
 @query("w13_solver_scaling")
 def _(spark, sf_dir):
-    """Work of each solver as the number of clauses grows; product costs, so only the search is seen."""
-    df, out = view(spark, sf_dir, "line_e"), []
+    """Work of each solver as the number of clauses grows to 20; product costs, so only the search is seen."""
+    df, out = materialize(view(spark, sf_dir, "line_e"), "view"), []
     ind = IndependentCosts.measured(df, _LINE)
-    for t in (2, 4, 6, 8, 10):
+    for t in range(2, 21, 2):
         f = random_formula(ind.alphas, ind.n, t, 6, seed=t)
-        for name, solve in (("exact", lambda f, c: exact_cover(f, c, time_budget_s=20)), ("canonical", lambda f, c: exact_cover(f, c, canonical=True, time_budget_s=20)), ("greedy", greedy_cover), ("merge", merge_cover), ("merge_naive", lambda f, c: merge_cover(f, c, heap=False))):
+        for name, solve in (
+            ("exact", lambda f, c: exact_cover(f, c, time_budget_s=2)),
+            ("canonical", lambda f, c: exact_cover(f, c, canonical=True, time_budget_s=2)),
+            ("greedy", lambda f, c: greedy_cover(f, c, time_budget_s=2)),
+            ("merge", merge_cover),
+            ("merge_naive", lambda f, c: merge_cover(f, c, heap=False)),
+        ):
             costs = IndependentCosts(ind.alphas, ind.n)
             r = solve(f, costs)
             out.append((t, name, int(r.subsets + r.rounds), int(costs.requested), r.finished))
@@ -225,7 +324,7 @@ def _(spark, sf_dir):
 @query("w16_forest_to_rule")
 def _(spark, sf_dir):
     """The rule, the monotonicity violations, and how many labelled pairs the rule and the forest agree on."""
-    pairs, model, f, minimal = forest_rule(spark, sf_dir, 40)
+    pairs, model, f, minimal = forest_rule(spark, sf_dir)
     names = ["head", "tail", "size", "lang"]
     hit = F.lit(False)
     for m in minimal:

@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 from collections.abc import Iterable
-from math import sqrt
+from functools import reduce
+from math import prod, sqrt
 from statistics import median
 
 from pyspark.sql import DataFrame
@@ -11,6 +12,7 @@ from pyspark.sql import functions as F
 
 from .blocking.functions import BlockingFunction, with_lists
 from .costs import CostModel, poisson_count, unit_hash
+from .session import materialize
 
 
 def sequence_length(df: DataFrame, functions: Iterable[BlockingFunction]) -> int:
@@ -22,11 +24,11 @@ def sequence_length(df: DataFrame, functions: Iterable[BlockingFunction]) -> int
     return int(with_lists(df, functions).agg(F.sum(size)).first()[0] or 0)
 
 
-def sample_buckets(df: DataFrame, functions: Iterable[BlockingFunction], draws: int, key: str = "eid", seed: int = 1, method: str = "reject", n: int | None = None) -> DataFrame:
+def sample_buckets(df: DataFrame, functions: Iterable[BlockingFunction], draws: float, key: str = "eid", seed: int = 1, method: str = "reject", n: int | None = None, total: int | None = None) -> DataFrame:
     """(eid, draw, bucket, accepted): draws from the sequence in which a bucket stands as often as it has entities.
 
     reject: entities are drawn evenly and kept with probability prod |list| / most. With a fixed number of
-    buckets all are kept. weighted: entities are drawn in proportion to their number of tuples, none is lost.
+    buckets all are kept. weighted: an entity is drawn a Poisson number of times in proportion to its tuples, none is lost.
     All randomness is a hash of the key, the draw and the seed, so runs repeat whatever the partitioning.
     """
     functions = sorted(functions, key=lambda f: f.name)
@@ -35,55 +37,79 @@ def sample_buckets(df: DataFrame, functions: Iterable[BlockingFunction], draws:
     tuples = F.lit(1.0)
     for f in functions:
         tuples = tuples * F.size(f"b_{f.name}")
-    u = unit_hash(key, seed=seed)
     if method == "weighted":
-        total = sequence_length(df, functions)
-        mean = F.lit(draws / max(1, total)) * tuples
-        # floor of the mean, and one more with the probability of its fraction
-        m = (F.floor(mean) + F.when(u < mean - F.floor(mean), 1).otherwise(0)).cast("int")
+        total = total if total is not None else sequence_length(df, functions)
+        m = poisson_count(F.lit(draws / max(1, total)) * tuples, [key], seed)  # every tuple is drawn at the same rate
     else:
-        m = poisson_count(draws / max(1, n), u)
-    drawn = lists.withColumn("m", m).where("m > 0").withColumn("draw", F.explode(F.sequence(F.lit(1), F.col("m"))))
+        m = poisson_count(draws / max(1, n), [key], seed)
+    drawn = lists.withColumn("_m", m).where("_m > 0").withColumn("_draw", F.explode(F.sequence(F.lit(1), F.col("_m"))))
     keep = F.lit(True)
     if method == "reject" and not all(f.fixed for f in functions):
         share = F.lit(1.0)
         for f in functions:
             share = share * F.size(f"b_{f.name}") / F.lit(float(f.most))
-        keep = unit_hash(key, "draw", seed=seed + 1) < share
+        keep = unit_hash(key, "_draw", seed=seed + 1) < share
     some = F.lit(True)
     for f in functions:
         some = some & (F.size(f"b_{f.name}") > 0)
-    pick = [F.get(F.col(f"b_{f.name}"), F.floor(unit_hash(key, "draw", seed=seed + 2 + i) * F.size(f"b_{f.name}")).cast("int")) for i, f in enumerate(functions)]
-    return drawn.select(key, "draw", F.array(*pick).cast("array<string>").alias("bucket"), (keep & some).alias("accepted"))
+    pick = [F.get(F.col(f"b_{f.name}"), F.floor(unit_hash(key, "_draw", seed=seed + 2 + i) * F.size(f"b_{f.name}")).cast("int")) for i, f in enumerate(functions)]
+    return drawn.select(key, F.col("_draw").alias("draw"), F.array(*pick).cast("array<string>").alias("bucket"), (keep & some).alias("accepted"))
 
 
 class CompositeCosts(CostModel):
-    """Costs of composite functions: exact by counting tuples, or from about c times the root of N draws a group."""
+    """Costs of composite functions: exact by counting tuples, or from about c times the root of N draws a group.
+
+    The bucket lists are written once. Draws are Poisson numbers, so a group's collisions over the squared rate are
+    an unbiased estimate; the groups' median is taken, and a cost is at least the number of tuples.
+    """
+
+    at_once = 16
 
     def __init__(self, df: DataFrame, functions: dict[str, BlockingFunction], key: str = "eid", c: float | None = None, groups: int = 5, seed: int = 1, method: str = "weighted"):
         super().__init__()
         self.functions, self.key, self.c, self.groups, self.seed, self.method = functions, key, c, groups, seed, method
-        self.df = with_lists(df, functions.values()).persist()
+        self.df = materialize(with_lists(df, functions.values()), "lists")
         self.n = self.df.count()
 
     def _compute(self, sets):
+        made = {s: [self.functions[a] for a in sorted(s)] for s in sets if s}
         for s in sets:
-            fs = [self.functions[a] for a in sorted(s)]
-            if not fs:
+            if not s:
                 self.known[s] = self.n**2
-                continue
-            tuples = self.df
+        if not made:
+            return
+        if self.c is None:
+            parts = [self._exact(i, fs) for i, fs in enumerate(made.values())]
+            got = {int(r["i"]): int(r["cost"]) for r in reduce(DataFrame.unionByName, parts).collect()}
+            self.known |= {s: got.get(i, 0) for i, s in enumerate(made)}
+            return
+        sizes = []
+        for fs in made.values():
+            size = F.lit(1).cast("decimal(38,0)")
             for f in fs:
-                tuples = tuples.withColumn(f"b_{f.name}", F.explode(f"b_{f.name}"))
-            if self.c is None:
-                k = F.col("k").cast("decimal(38,0)")
-                self.known[s] = int(tuples.groupBy(*[f"b_{f.name}" for f in fs]).agg(F.count(F.lit(1)).alias("k")).agg(F.sum(k * k)).first()[0] or 0)
-                continue
-            total = sequence_length(self.df, fs)
-            draws = int(self.c * sqrt(max(1, total)))
-            each = []
-            for g in range(self.groups):
-                got = sample_buckets(self.df, fs, draws, self.key, self.seed + 101 * g, self.method, self.n).where("accepted")
-                r, hits = got.groupBy("bucket").agg(F.count(F.lit(1)).alias("k")).agg(F.sum("k"), F.sum(F.col("k") * (F.col("k") - 1))).first()
-                each.append(total**2 * (hits or 0) / max(1, (r or 0) * ((r or 0) - 1)))
-            self.known[s] = max(float(total), median(each))
+                size = (size * F.size(f"b_{f.name}")).cast("decimal(38,0)")
+            sizes.append(F.sum(size))
+        totals = [int(x or 0) for x in self.df.agg(*[x.alias(f"t{i}") for i, x in enumerate(sizes)]).first()]
+        parts, rates = [], []
+        for i, (fs, total) in enumerate(zip(made.values(), totals)):
+            draws = self.c * sqrt(max(1, total))
+            rates.append(draws / max(1, total))  # how often a tuple is drawn in a group
+            if self.method != "weighted":  # entities are drawn so often that as many tuples are accepted
+                draws = rates[-1] * self.n * prod(f.most for f in fs)
+            got = sample_buckets(self.df, fs, draws * self.groups, self.key, self.seed, self.method, self.n, total).where("accepted")
+            group = F.pmod(F.xxhash64(self.key, "draw", F.lit(self.seed + 99)), F.lit(self.groups)).alias("g")
+            k = F.col("k").cast("decimal(38,0)")
+            parts.append(got.groupBy(group, "bucket").agg(F.count(F.lit(1)).alias("k")).groupBy("g").agg(F.sum(k * (k - 1)).alias("hits")).select(F.lit(i).alias("i"), "hits"))
+        each: dict[int, list[float]] = {}
+        for r in reduce(DataFrame.unionByName, parts).collect():  # a row for each set and group
+            each.setdefault(int(r["i"]), []).append(int(r["hits"]) / rates[int(r["i"])] ** 2)
+        for i, s in enumerate(made):
+            est = each.get(i, [])
+            self.known[s] = max(float(totals[i]), median([*est, *[0.0] * (self.groups - len(est))]))
+
+    def _exact(self, i: int, fs: list[BlockingFunction]) -> DataFrame:
+        tuples = self.df
+        for f in fs:
+            tuples = tuples.withColumn(f"b_{f.name}", F.explode(f"b_{f.name}"))
+        k = F.col("k").cast("decimal(38,0)")
+        return tuples.groupBy(*[f"b_{f.name}" for f in fs]).agg(F.count(F.lit(1)).alias("k")).agg(F.coalesce(F.sum(k * k), F.lit(0)).alias("cost")).select(F.lit(i).alias("i"), "cost")

@@ -1,7 +1,7 @@
 from pyspark.sql import functions as F
 
 from coverblocks.blocking import compose, grid_blocks, hamming_blocks, prefix_blocks, table_blocks
-from coverblocks.execute import all_pairs, candidates, clusters, distinct_pairs, match_pairs, uncovered_pairs
+from coverblocks.execute import all_pairs, candidates, clusters, distinct_pairs, link_pairs, match_pairs, uncovered_pairs
 from coverblocks.formula import Formula
 from coverblocks.operators.components import connected_components
 from coverblocks.predicates import p_gram_hamming, p_jaccard, p_within
@@ -76,3 +76,50 @@ def test_components(spark):
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
     star = spark.range(1, 500).select(F.lit(0).cast("long").alias("a"), F.col("id").alias("b"))
     assert clusters(star).where("cid = 0").count() == 500
+
+
+def exchanges(df):
+    return df._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
+
+
+def test_first_common_function_adds_no_exchange(spark):
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        df = entity_view(spark, SMALL, "page_e")
+        scheme = [{"title"}, {"host", "num"}]
+        first, plain = distinct_pairs(df, scheme, dedup="first"), candidates(df, scheme)
+        assert exchanges(first) == exchanges(plain) < exchanges(distinct_pairs(df, scheme, dedup="distinct"))
+        assert {tuple(r) for r in first.collect()} == {tuple(r) for r in plain.select("a", "b").distinct().collect()} and first.count() == first.distinct().count()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_giant_buckets_of_two_sources_are_split(spark):
+    left = spark.createDataFrame([(i, "hot" if i % 3 else f"k{i % 5}", i % 7) for i in range(90)], "eid long, u string, v int")
+    right = spark.createDataFrame([(1000 + i, "hot" if i % 2 else f"k{i % 5}", i % 7) for i in range(80)], "eid long, u string, v int")
+    rule = Formula.of([{"u", "v"}, {"v"}])
+    want = {(a["eid"], b["eid"]) for a in left.collect() for b in right.collect() if a["v"] == b["v"]}
+    for block in (7, 10_000):
+        got = link_pairs(left, right, rule, [{"u"}, {"v"}], block=block).collect()
+        assert len(got) == len(want) and {tuple(r) for r in got} == want
+
+
+def test_all_pairs_in_blocks(spark):
+    df = spark.createDataFrame([(i, i % 4) for i in range(60)], "eid long, u int")
+    want = {(a, b) for a in range(60) for b in range(a + 1, 60) if a % 4 == b % 4}
+    for block in (7, 1000):
+        got = all_pairs(df, Formula.of([{"u"}]), block=block).collect()
+        assert len(got) == len(want) and {tuple(r) for r in got} == want
+
+
+def test_weighted_and_rejected_draws_estimate_alike(spark):
+    buckets = spark.createDataFrame([(i, [f"a{i % 40}", f"b{i % 9}"] if i % 2 else [f"a{i % 40}"]) for i in range(2000)], "eid long, buckets array<string>")
+    fs = {"u": table_blocks(buckets, most=2, name="u")}
+    df = buckets.select("eid")
+    exact = CompositeCosts(df, fs)(["u"])
+    for method in ("weighted", "reject"):
+        est = CompositeCosts(df, fs, c=30, method=method)(["u"])
+        assert abs(est / exact - 1) < 0.3, (method, est, exact)
+    near_unique = table_blocks(spark.range(2000).select(F.col("id").alias("eid"), F.array(F.col("id").cast("string")).alias("buckets")), most=1, name="w")
+    assert CompositeCosts(df, {"w": near_unique}, c=10)(["w"]) == 2000

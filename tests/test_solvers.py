@@ -5,7 +5,9 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from coverblocks.convert.forest import blackbox_to_formula
-from coverblocks.costs import ExactCosts, FixedCosts, IndependentCosts, SampledCosts
+from pyspark.sql import functions as F
+
+from coverblocks.costs import ExactCosts, FixedCosts, IndependentCosts, SampledCosts, poisson_count
 from coverblocks.formula import Formula, covers
 from coverblocks.measures import matching_pairs_by_counting, matching_pairs_ordered
 from coverblocks.solvers import auto_cover, brute_force_cover, exact_cover, greedy_cover, merge_cover, per_clause_cover
@@ -122,3 +124,40 @@ def test_black_box_is_rebuilt_from_minimal_vectors():
 def test_auto_picks_by_size():
     costs = partition_costs(3, list("abcdef"))
     assert auto_cover(Formula.of([{"a"}, {"b"}]), costs).solver == "exact_canonical"
+
+
+def test_poisson_counts_have_no_bound(spark):
+    df = spark.range(3000)
+    for mean in (0.2, 3.0, 30.0, 75.5):
+        m, v = df.select(poisson_count(mean, ["id"], 4).alias("m")).agg(F.avg("m"), F.variance("m")).first()
+        assert abs(m / mean - 1) < 0.15 and abs(v / mean - 1) < 0.25
+    per_row = df.select("id", poisson_count(F.col("id") % 50, ["id"], 4).alias("m")).groupBy((F.col("id") % 50).alias("k")).agg(F.avg("m").alias("m")).collect()
+    assert all(abs(r["m"] - r["k"]) < 6 for r in per_row) and sum(r["m"] for r in per_row if r["k"] == 0) == 0
+
+
+def test_estimates_where_values_are_missing_and_names_clash(spark):
+    df = spark.range(10_000).select("id", F.when(F.col("id") % 20 == 0, F.col("id")).alias("k"), (F.col("id") % 2).alias("cost"), (F.col("id") % 5).alias("a b"))
+    exact = ExactCosts(df)
+    exact.prefetch([["k"], ["cost"], ["a b", "cost"]])
+    assert exact(["k"]) == 500 and exact(["cost"]) == 2 * 5000**2 and exact(["a b", "cost"]) == 10 * 1000**2
+    for scheme in ("bernoulli", "draws"):
+        est = SampledCosts(df, ["id"], c=20, scheme=scheme)
+        est.prefetch([["k"], ["cost"], ["a b", "cost"]])
+        assert abs(est(["k"]) / 500 - 1) < 0.35 and abs(est(["cost"]) / exact(["cost"]) - 1) < 0.1 and abs(est(["a b", "cost"]) / exact(["a b", "cost"]) - 1) < 0.2
+
+
+def test_widening_goes_on_until_the_error_is_met(spark):
+    df = spark.range(4000).select("id", (F.col("id") % 40).alias("u"))
+    est = SampledCosts(df, ["id"], c=1).widen(0.05, [["u"]])
+    assert est.c > 1 and abs(est(["u"]) / ExactCosts(df)(["u"]) - 1) < 0.2
+
+
+def test_matching_pairs_of_many_clauses():
+    from coverblocks.measures import union_signs
+
+    names = "abcdefgh"
+    f = Formula.of({names[i % 8], names[(i * 3 + 1) % 8], names[(i * 5 + 2) % 8]} for i in range(24))
+    signs = union_signs(f)
+    for mask in range(256):  # the signs of all unions inside a set of agreeing attributes add up to one if a clause holds
+        held = {names[i] for i in range(8) if mask >> i & 1}
+        assert sum(s for u, s in signs.items() if u <= held) == int(any(c <= held for c in f.clauses))
