@@ -12,7 +12,7 @@ from coverblocks.llm.simhash import redundant
 from coverblocks.llm.toxicity import fit_toxicity, score_toxicity
 from coverblocks.session import shared_path, table
 
-#: A fitted model, two pair searches and a lattice have no SQL twin; tests hold the pipeline against brute force.
+#: A fitted model, two pair searches and a lattice have no SQL twin; tests hold each stage against a plain version of it.
 ORACLE_SQL = None
 
 
@@ -31,11 +31,15 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One row of each group of near copies (five-word shingles, similarity of 0.8 or more), that with the smallest id.
 
-    Rows that repeat the id that stays count as one and the first met stays; rows with a null id stay.
+    Rows are told apart by id and text, so an id that repeats with another text is judged like any other row; of
+    rows that repeat both the first met stays. Rows with a null id stay.
     """
-    kept = docs.join(redundant(docs), "doc_id", "left_anti").select(*docs.columns)
-    named = kept.where(F.col("doc_id").isNotNull()).dropDuplicates(["doc_id"])
-    return named.unionByName(kept.where(F.col("doc_id").isNull()))
+    # in the order of ids: the sign bit is turned, and all numbers have 16 digits
+    own = F.concat(F.lpad(F.hex(F.col("doc_id").cast("long").bitwiseXOR(F.lit(-(2**63)))), 16, "0"), F.md5(F.coalesce("text", F.lit("")).cast("binary")))
+    named = docs.withColumn("_row", F.when(F.col("doc_id").isNotNull(), own))
+    kept = named.join(redundant(named, id_col="_row"), "_row", "left_anti")
+    once = kept.where(F.col("_row").isNotNull()).dropDuplicates(["_row"])
+    return once.unionByName(kept.where(F.col("_row").isNull())).select(*docs.columns)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -57,13 +57,14 @@ def align(item: np.ndarray, passage: np.ndarray) -> tuple[int, int]:
 
 
 def item_seeds(items: DataFrame, item_col: str, text_col: str, n: int, rare_items: int) -> DataFrame:
-    """(item, seed): n-grams that stand in few items; an item without such keeps its rarest."""
+    """(item, seed): n-grams that stand in few items; an item without such keeps its rarest, one of fewer words is a seed as a whole."""
 
     def run(batches):
         cache = _Hashes()
         for pdf in pandas_frames(batches):
             for i, t in zip(pdf["item"], pdf["text"]):
-                h = np.unique(seed_hashes(plain_words(t), n, cache))
+                words = plain_words(t)
+                h = np.unique(seed_hashes(words, min(n, len(words)), cache)) if words else []
                 if len(h):
                     yield pd.DataFrame({"item": np.int64(i), "seed": h.view(np.int64)})
 
@@ -78,8 +79,9 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
     """(id, item, score, start, stop): documents that hold an item, its score (1: word for word) and word range.
 
     score is the best alignment over that of the whole item with itself; pairs below ``least`` are left
-    out; one row for each (row of docs, item), the best passage. Items with fewer than n words, and
-    items with a null id, have no seeds and match nothing. Null and empty texts match nothing; null
+    out; one row for each (row of docs, item), the best passage. An item with fewer than n words is found where
+    all its words stand in a row. Items without words or with a null id match nothing; an item id that repeats
+    with other texts stands for all of them and the best counts. Null and empty texts match nothing; null
     document ids are kept as null; repeated rows each count; empty tables give an empty result.
     """
     spark = docs.sparkSession
@@ -94,6 +96,10 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
         np.bitwise_or.at(bitmap, at >> 3, (1 << (at & 7)).astype(np.uint8))
     longest = items.select(F.max(F.size(F.split(F.col(item_text), r"\s+")))).first()[0] or 0
     reach = int(longest) + n
+    count = F.size(F.filter(F.split(F.col(item_text), r"\s+"), lambda w: w != ""))
+    # lengths of the seeds: n, and those of shorter items; n values at most. Punctuation alone is no word, so shorter ones are taken in
+    short = items.where(count <= 4 * n).select(F.col(item_text).cast("string").alias("t")).distinct()
+    lengths = sorted({n, *(r["k"] for r in short.mapInPandas(lambda ps: (pd.DataFrame({"k": sorted({len(plain_words(t)) for t in p["t"]} - {0})}) for p in ps), "k long").distinct().where(F.col("k") < n).collect())})
     shared = spark.sparkContext.broadcast(bitmap.tobytes())
     kind = docs.schema[id_col].dataType.simpleString()
 
@@ -103,9 +109,19 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
             rows, starts, texts, found = [], [], [], []
             for r, text in enumerate(batch.column(1).to_pylist()):
                 words = plain_words(text)
-                h = seed_hashes(words, n, cache)
-                bit = (h >> np.uint64(64 - BITMAP)).astype(np.int64)
-                at = np.flatnonzero(bits[bit >> 3] >> (bit & 7).astype(np.uint8) & 1)
+                at, h = [], []
+                for k in lengths:
+                    one = seed_hashes(words, k, cache)
+                    bit = (one >> np.uint64(64 - BITMAP)).astype(np.int64)
+                    hit = np.flatnonzero(bits[bit >> 3] >> (bit & 7).astype(np.uint8) & 1)
+                    at.append(hit)
+                    h.append(one[hit])
+                if len(lengths) == 1:
+                    at, h = at[0], h[0]
+                else:
+                    at, h = np.concatenate(at), np.concatenate(h)
+                    order = np.argsort(at, kind="stable")
+                    at, h = at[order], h[order]
                 if not len(at):
                     continue
                 new = np.flatnonzero(np.r_[True, np.diff(at) > 2 * reach])
@@ -114,13 +130,13 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
                     rows.append(r)
                     starts.append(lo)
                     texts.append(b" ".join(words[lo:hi]).decode("utf-8", "replace"))
-                    found.append(np.unique(h[at[a:e]]).view(np.int64).tolist())
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(rows, pa.int64())), pa.array(rows, pa.int64()), pa.array(starts, pa.int64()), pa.array(texts, pa.string()), pa.array(found, pa.list_(pa.int64()))], names=["id", "row", "start", "passage", "seeds"])
+                    found.append(np.unique(h[a:e]).view(np.int64).tolist())
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(rows, pa.int64())), batch.column(2).take(pa.array(rows, pa.int64())), pa.array(starts, pa.int64()), pa.array(texts, pa.string()), pa.array(found, pa.list_(pa.int64()))], names=["id", "row", "start", "passage", "seeds"])
 
-    cuts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(cut, f"id {kind}, row long, start long, passage string, seeds array<long>")
+    cuts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"), F.monotonically_increasing_id().alias("row")).mapInArrow(cut, f"id {kind}, row long, start long, passage string, seeds array<long>")
     passages = materialize(cuts.withColumn("pid", F.monotonically_increasing_id()), "passages")
     pairs = passages.select("pid", F.explode("seeds").alias("seed")).join(seeds, "seed").select("pid", "item").distinct()
-    texts = items.select(F.col(item_col).cast("long").alias("item"), F.col(item_text).cast("string").alias("item_text")).where("item is not null").dropDuplicates(["item"])
+    texts = items.select(F.col(item_col).cast("long").alias("item"), F.col(item_text).cast("string").alias("item_text")).where("item is not null").distinct()
 
     def score(batches):
         for pdf in pandas_frames(batches):
@@ -136,8 +152,8 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
             yield pd.DataFrame(out, columns=["pid", "item", "score", "from", "to"])
 
     scored = pairs.join(passages.select("pid", "passage"), "pid").join(texts, "item").select("pid", "item", "passage", "item_text").mapInPandas(score, "pid long, item long, score double, from long, to long")
-    best = scored.join(passages.select("pid", "id", "start"), "pid").select("id", F.col("item").alias(item_col), "score", (F.col("start") + F.col("from")).alias("start"), (F.col("start") + F.col("to")).alias("stop"))
-    top = best.groupBy("id", item_col).agg(F.max(F.struct("score", (-F.col("start")).alias("s"), "stop")).alias("t"))
+    best = scored.join(passages.select("pid", "id", "row", "start"), "pid").select("id", "row", F.col("item").alias(item_col), "score", (F.col("start") + F.col("from")).alias("start"), (F.col("start") + F.col("to")).alias("stop"))
+    top = best.groupBy("row", item_col).agg(F.first("id").alias("id"), F.max(F.struct("score", (-F.col("start")).alias("s"), "stop")).alias("t"))
     return top.select(F.col("id").alias(id_col), item_col, F.round("t.score", 6).alias("score"), (-F.col("t.s")).alias("start"), "t.stop")
 
 

@@ -16,7 +16,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import shared_path
+from ..session import materialize, shared_path
 from .text import raw
 
 #: The state is on disk, small stores reserve no space in advance, and a commit writes what has changed.
@@ -36,7 +36,7 @@ def normalised(text) -> bytes:
 
 
 def _source(frame: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    at = F.concat(F.col("_metadata.file_name"), F.lit("#"), F.lpad(F.col("_metadata.row_index").cast("string"), 20, "0"))
+    at = F.concat(F.col("_metadata.file_path"), F.lit("#"), F.lpad(F.col("_metadata.row_index").cast("string"), 20, "0"))
     return frame.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text_col).cast("string").alias("text"), at.alias("at"))
 
 
@@ -133,16 +133,21 @@ def exact_duplicates(spark: SparkSession, path: str, id_col: str = "doc_id", tex
     are compressed by one library in one way, so equal bodies mean equal bytes and the reverse.
     """
     own = run_stream(spark, path, id_col, text_col, checkpoint, options)
-    hits = current_state(spark, own).where("n > 1").select("digest")
+    state = current_state(spark, own)
     docs = _source(spark.read.parquet(path), id_col, text_col)
     kind = "digest binary, body binary, rows array<struct<id:long,at:string>>"
-    members = docs.mapInArrow(_members, kind).join(hits, "digest", "left_anti")
-    alone = members.select("digest", "rows", F.array_max("rows").alias("best"), F.size("rows").cast("long").alias("n"))
-    # a hit is settled by digest and body: only rows with the same bytes are one group
-    several = docs.mapInArrow(_bundle, kind).join(hits, "digest", "left_semi")
-    groups = several.groupBy("digest", "body").agg(F.max(F.array_max("rows")).alias("best"), F.sum(F.size("rows")).cast("long").alias("n"))
-    checked = several.join(groups, ["digest", "body"]).select("digest", "rows", "best", "n")
-    out = alone.unionByName(checked).select("digest", "best", "n", F.explode("rows").alias("r"))
+    # what stays and how many there are comes from the state
+    best = F.struct(F.col("keep_id").alias("id"), F.col("keep_at").alias("at"))
+    members = docs.mapInArrow(_members, kind).select("digest", "rows").join(state.select("digest", best.alias("best"), "n"), "digest")
+    # hits are settled by their bytes: a digest with two bodies is regrouped by body, which leaves the state's answer for the rest
+    several = docs.mapInArrow(_bundle, kind).join(state.where("n > 1").select("digest"), "digest", "left_semi")
+    bodies = several.groupBy("digest").agg(F.min("body").alias("low"), F.max("body").alias("high"))
+    clash = materialize(bodies.where("low <> high").select("digest"), "clash")
+    if not clash.isEmpty():
+        odd = several.join(clash, "digest", "left_semi")
+        groups = odd.groupBy("digest", "body").agg(F.max(F.array_max("rows")).alias("best"), F.sum(F.size("rows")).cast("long").alias("n"))
+        members = members.join(clash, "digest", "left_anti").select("digest", "rows", "best", "n").unionByName(odd.join(groups, ["digest", "body"]).select("digest", "rows", "best", "n"))
+    out = members.select("digest", "best", "n", F.explode("rows").alias("r"))
     plain = lambda c: F.nullif(c, F.lit(NO_ID))
     return out.select(
         plain(F.col("r.id")).alias(id_col),

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +32,8 @@ HIDDEN_TAGS = frozenset("head script style noscript template svg math iframe obj
 RAW = frozenset("script style textarea title noscript".split())
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section table ul".split())
 # end of fixed values
-_TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*>|</([A-Za-z][^\s/>]*)[^>]*>|<([A-Za-z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*)>|([^<]+|<)", re.S)
+#: A tag without an end takes the rest of the page, as in a browser; one with an odd quote ends at the next bracket.
+_TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*>|</([A-Za-z][^\s/>]*)[^>]*>|<(?=/?[A-Za-z])[^>]*\Z|<([A-Za-z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*+)>|<([A-Za-z][^\s/>]*)([^>]*)>|([^<]+|<)", re.S)
 _NAMES = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 _WORDS = re.compile(r"[A-Za-z]+")
 
@@ -39,13 +41,15 @@ _WORDS = re.compile(r"[A-Za-z]+")
 def blocks(page) -> list[tuple[tuple[str, ...], str, int]]:
     """(path, text, characters inside links) of every visible leaf block, in page order; null has none.
 
-    Character references are decoded, white space runs become one space, empty blocks are left out.
+    Character references are decoded, white space runs become one space, empty blocks are left out. A path holds
+    each name of the elements around a block once. The work grows with the length of the page, however deep it is.
     """
     if not isinstance(page, str) or not page:
         return []
     out: list = []
     stack: list[tuple[str, tuple[str, ...]]] = []
-    path: tuple[str, ...] = ()
+    around: dict[str, int] = {}  # names of the open elements that are not inline, with how many hold each
+    opened: Counter = Counter()
     text: list[str] = []
     link = linked = hidden = 0
 
@@ -54,21 +58,23 @@ def blocks(page) -> list[tuple[tuple[str, ...], str, int]]:
         if text:
             t = " ".join(entities.unescape("".join(text)).split())
             if t:
-                out.append((path, t, linked))
+                out.append((tuple(around), t, linked))
             text, linked = [], 0
 
-    def trail():
-        return tuple(x for tag, names in stack if tag not in INLINE for x in names)
-
     def pop_to(i: int):
-        nonlocal path, link, hidden
+        nonlocal link, hidden
         gone = stack[i:]
         if any(tag not in INLINE for tag, _ in gone):
             flush()
         del stack[i:]
-        link -= sum(tag == "a" for tag, _ in gone)
-        hidden -= sum(tag in HIDDEN_TAGS for tag, _ in gone)
-        path = trail()
+        for tag, names in gone:
+            opened[tag] -= 1
+            link -= tag == "a"
+            hidden -= tag in HIDDEN_TAGS
+            for x in names if tag not in INLINE else ():
+                around[x] -= 1
+                if not around[x]:
+                    del around[x]
 
     at, size = 0, len(page)
     while at < size:
@@ -77,14 +83,15 @@ def blocks(page) -> list[tuple[tuple[str, ...], str, int]]:
             at += 1
             continue
         at = m.end()
-        end, start, attrs, words = m.groups()
+        end, start, attrs, odd, more, words = m.groups()
+        start, attrs = start or odd, attrs if start else more
         if words is not None:
             if not hidden:
                 text.append(words)
                 linked += len(words) if link else 0
         elif end is not None:
             end = end.lower()
-            for i in range(len(stack) - 1, -1, -1):
+            for i in () if not opened[end] else range(len(stack) - 1, -1, -1):
                 if stack[i][0] == end:
                     pop_to(i)
                     break
@@ -114,10 +121,11 @@ def blocks(page) -> list[tuple[tuple[str, ...], str, int]]:
             for kind, a, b, c in _NAMES.findall(attrs):
                 names += [f"{kind.lower()}:{w.lower()}" for w in re.split(r"[^A-Za-z]+", a or b or c) if w]
             stack.append((tag, tuple(names)))
+            opened[tag] += 1
             link += tag == "a"
             hidden += tag in HIDDEN_TAGS
-            if tag not in INLINE:
-                path = trail()
+            for x in names if tag not in INLINE else ():
+                around[x] = around.get(x, 0) + 1
     flush()
     return out
 

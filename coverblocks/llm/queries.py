@@ -7,6 +7,7 @@ from importlib import import_module
 #: query name -> module of this subpackage that defines it
 WHERE = {
     "op1_chat_formatting": "tool_chat",
+    "op1_tool_calls": "tool_chat",
     "op2_exact_dedup": "exact_dedup",
     "op3_sentencepiece": "pieces",
     "op4_simhash_near_dedup": "simhash",
@@ -20,8 +21,6 @@ WHERE = {
 }
 
 
-
-
 def queries() -> dict:
     return {name: getattr(import_module(f"{__package__}.{module}"), name) for name, module in WHERE.items()}
 

@@ -9,6 +9,7 @@ so a conversation that holds a third of all turns is dealt like any other rows.
 from __future__ import annotations
 
 import json
+import re
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -21,9 +22,54 @@ _TYPES = {"string": str, "integer": int, "number": (int, float), "boolean": bool
 # end of fixed values
 
 
+#: Brackets inside brackets that arguments may have.
+DEPTH = 100
+_HALF = re.compile("[\ud800-\udfff]")
+_STRING = re.compile(r'"(?:[^"\\]|\\.)*+"', re.S)
+
+
+def _whole(text: str) -> str:
+    """Halves of surrogate pairs, which UTF-8 lacks, as escapes."""
+    return _HALF.sub(lambda m: f"\\u{ord(m[0]):04x}", text)
+
+
 def canonical(value) -> str:
-    """JSON with sorted keys, no white space, characters as they are; the same value always gives the same string."""
-    return json.dumps(value, sort_keys=True, separators=(",", ":"), ensure_ascii=False, allow_nan=False)
+    """JSON with sorted keys, no white space, characters as they are; the same value always gives the same string.
+
+    Half a surrogate pair is written as an escape. A number that JSON cannot hold raises ValueError.
+    """
+    return _whole(json.dumps(value, sort_keys=True, separators=(",", ":"), ensure_ascii=False, allow_nan=False))
+
+
+def _number(text: str) -> float:
+    x = float(text)
+    if x in (float("inf"), float("-inf")):
+        raise ValueError("too large a number")
+    return x
+
+
+def _constant(text: str):
+    raise ValueError(f"{text} is not JSON")
+
+
+def parsed(text: str):
+    """The value of a JSON text. ValueError for what is no JSON: NaN and infinities, numbers beyond a double, more than DEPTH brackets inside brackets."""
+    depth = most = 0
+    for c in _STRING.sub("", text):
+        if c in "[{":
+            depth += 1
+            most = max(most, depth)
+        elif c in "]}":
+            depth -= 1
+    if most > DEPTH:
+        raise ValueError("too deep")
+    return json.loads(text, parse_float=_number, parse_int=_integer, parse_constant=_constant)
+
+
+def _integer(text: str) -> int:
+    if len(text) > 4000:
+        raise ValueError("too large a number")
+    return int(text)
 
 
 def violations(value, schema: dict, at: str = "$") -> list[str]:
@@ -112,12 +158,12 @@ def link_tool_calls(calls: DataFrame, results: DataFrame, schemas: dict) -> Data
             col = {n: batch.column(i) for i, n in enumerate(batch.schema.names)}
             status, valid, errors, lines = [], [], [], []
             for call, level, turn, name, args, needs, content, n, m in zip(*(col[k].to_pylist() for k in ("call_id", "level", "turn", "name", "arguments", "needs", "content", "n_calls", "n_results"))):
-                bad, value = [], None
+                bad, value, broken = [], None, False
                 if n:
                     try:
-                        value = json.loads(args) if args is not None else None
+                        value = parsed(args) if args is not None else None
                     except ValueError:
-                        bad.append("$: not JSON")
+                        bad, broken = ["$: not JSON"], True
                     if args is None:
                         bad.append("$: null")
                     elif not bad:
@@ -126,10 +172,10 @@ def link_tool_calls(calls: DataFrame, results: DataFrame, schemas: dict) -> Data
                         bad.append("needs form a cycle")
                 status.append("orphan" if not n else "answered" if m else "unanswered")
                 valid.append(bool(n) and not bad)
-                errors.append(bad)
+                errors.append([_whole(b) for b in bad])
                 doc = {"id": call, "turn": turn}
                 if n:
-                    doc["call"] = {"name": name, "arguments": value if not any("not JSON" in b for b in bad) else args, "needs": sorted(x for x in needs if x is not None)}
+                    doc["call"] = {"name": name, "arguments": args if broken else value, "needs": sorted(x for x in needs if x is not None)}
                 if m:
                     doc["result"] = content
                 lines.append(canonical(doc))
@@ -165,3 +211,46 @@ def op1_chat_formatting(spark, sf_dir: str) -> DataFrame:
     """Every turn of conversations, as linked, ordered, validated calls and results in canonical JSON."""
     calls, results = turns_as_calls(table(spark, sf_dir, "conversations"))
     return link_tool_calls(calls, results, TURN_SCHEMAS)
+
+
+#: Tools of the drawn calls.
+DRAWN_SCHEMAS = {
+    "search": {"type": "object", "required": ["query", "limit"], "properties": {"query": {"type": "string", "minLength": 1, "maxLength": 40}, "limit": {"type": "integer", "minimum": 1, "maximum": 50}}, "additionalProperties": False},
+    "convert": {"type": "object", "required": ["values"], "properties": {"values": {"type": "array", "items": {"type": "number", "minimum": 0}}, "unit": {"type": "string", "enum": ["m", "km"]}}},
+}
+
+
+def drawn_calls(turns: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Tool calls and results drawn from turns by a checksum of conversation and turn, the same in every run.
+
+    Every turn calls a tool, some twice with one identifier; needs point back, and now and then forward or in a
+    circle; arguments are sound, break the schema or are no JSON; results come two turns later, twice, never, or
+    without a call.
+    """
+    pick = lambda *salt: F.crc32(F.concat_ws(":", "conv_id", "turn", *[F.lit(x) for x in salt]).cast("binary"))
+    name = lambda t: F.concat(F.lit("c"), t.cast("string"))
+    rows = turns.select("conv_id", F.col("turn").cast("long").alias("turn"), "text").where("turn is not null").withColumn("k", pick("kind")).withColumn("t", F.coalesce("text", F.lit("")))
+    short = F.substring("t", 1, 30)
+    fair = F.when(F.col("k") % 2 == 0, F.to_json(F.struct(short.alias("query"), (F.col("k") % 50 + 1).alias("limit")))).otherwise(F.to_json(F.struct(F.array(F.col("turn") * 0.5, F.col("k") % 7).alias("values"), F.lit("km").alias("unit"))))
+    args = (
+        F.when(F.col("k") % 11 == 3, F.concat(F.lit("{"), short))
+        .when(F.col("k") % 11 == 4, F.lit('{"limit":0,"query":""}'))
+        .when(F.col("k") % 11 == 5, F.lit('{"values":[1,-2,NaN]}'))
+        .when(F.col("k") % 11 == 6, F.lit(None).cast("string"))
+        .otherwise(fair)
+    )
+    needs = (
+        F.when(F.col("k") % 13 == 1, F.array(name(F.col("turn") + 1)))
+        .when(F.col("k") % 13 == 2, F.array(name(F.col("turn") + 1), name(F.col("turn") - 1), F.lit("nowhere")))
+        .otherwise(F.array(name(F.col("turn") - 1)))
+    )
+    tool = F.when(F.col("k") % 17 == 0, "forget").when(F.col("k") % 2 == 0, "search").otherwise("convert")
+    calls = rows.withColumn("times", F.when(F.col("k") % 5 == 0, 2).otherwise(1)).select("conv_id", name(F.col("turn")).alias("call_id"), (F.col("turn") + F.explode(F.sequence(F.lit(0), F.col("times") - 1)) * 3).alias("turn"), tool.alias("name"), args.alias("arguments"), needs.alias("needs"))
+    answers = F.when(F.col("k") % 7 == 0, F.array().cast("array<int>")).when(F.col("k") % 7 == 1, F.array(F.lit(2), F.lit(4))).otherwise(F.array(F.lit(2)))
+    results = rows.select("conv_id", F.when(F.col("k") % 19 == 0, F.concat(F.lit("lost"), F.col("turn").cast("string"))).otherwise(name(F.col("turn"))).alias("call_id"), (F.col("turn") + F.explode(answers)).alias("turn"), F.substring("t", 5, 20).alias("content"))
+    return calls, results
+
+
+def op1_tool_calls(spark, sf_dir: str) -> DataFrame:
+    """Links, orders, validates and writes the tool calls drawn from every turn of conversations."""
+    return link_tool_calls(*drawn_calls(table(spark, sf_dir, "conversations")), DRAWN_SCHEMAS)
