@@ -432,7 +432,7 @@ def _(spark, sf_dir):
     return clusters(match_pairs(df, PAGE_RULE, [{"title"}, {"host", "num"}]))
 
 
-@query("m19_plan", f"SELECT 'exact' AS solver, fid, attrs, CAST(cost AS DOUBLE) AS cost, true AS covers FROM ({min_cover('page_e', PAGE_RULE)})")
+@query("m19_plan", f"SELECT 'exact_canonical' AS solver, fid, attrs, CAST(cost AS DOUBLE) AS cost, true AS covers FROM ({min_cover('page_e', PAGE_RULE)})")
 def _(spark, sf_dir):
     return plan_blocking(view(spark, sf_dir, "page_e"), PAGE_RULE).relation(spark)
 
@@ -544,7 +544,7 @@ def _pair_sql(value: str) -> str:
     some = " UNION ALL ".join(f"SELECT {lit(name_of(h))} AS attrs, x.eid AS a, y.eid AS b FROM {v} x JOIN {v} y ON {' AND '.join([*[f'x.{a} = y.{a}' for a in sorted(h)], 'x.eid < y.eid'])}" for h in sorted(_closure(f), key=sorted) if h)
     truth = " OR ".join("(" + " AND ".join(f"x.{a} = y.{a}" for a in sorted(c)) + ")" for c in f.ordered())
     return (
-        f"{head}, {schemes}, some AS ({some}), c AS (SELECT solver, a, b FROM scheme JOIN some USING (attrs)), "
+        f"{head}, {schemes}, met AS ({some}), c AS (SELECT solver, a, b FROM scheme JOIN met USING (attrs)), "
         f"d AS (SELECT DISTINCT solver, a, b FROM c), good AS (SELECT solver, count(*) AS k FROM d JOIN {v} x ON x.eid = a JOIN {v} y ON y.eid = b WHERE {truth} GROUP BY solver), "
         f"m AS (SELECT solver, (SELECT count(*) FROM c WHERE c.solver = s.solver)::DOUBLE AS cands, (SELECT count(*) FROM d WHERE d.solver = s.solver)::DOUBLE AS pairs, (SELECT k FROM good WHERE good.solver = s.solver)::DOUBLE AS hits, "
         f"(SELECT k FROM good WHERE good.solver = 'per_clause')::DOUBLE AS truth, (SELECT count(*) FROM {v})::DOUBLE AS n FROM (SELECT DISTINCT solver FROM scheme) s) SELECT solver, round({value}, 6) AS value FROM m"

@@ -161,7 +161,7 @@ def _(spark, sf_dir):
 
 
 #: Trials of a random experiment, numbers of clauses, and seconds that a solver may search.
-TRIALS, CLAUSES, BUDGET_S = 20, (2, 4, 6, 8, 10, 15, 20), 0.5
+TRIALS, CLAUSES, BUDGET_S = 20, (2, 4, 6, 8, 10, 15, 20), 0.2
 _SWEEP = "s int, k int, solver string, mean_ratio double, finished long, trials int"
 
 

@@ -42,18 +42,23 @@ def sample_buckets(df: DataFrame, functions: Iterable[BlockingFunction], draws:
         m = poisson_count(F.lit(draws / max(1, total)) * tuples, [key], seed)  # every tuple is drawn at the same rate
     else:
         m = poisson_count(draws / max(1, n), [key], seed)
-    drawn = lists.withColumn("_m", m).where("_m > 0").withColumn("_draw", F.explode(F.sequence(F.lit(1), F.col("_m"))))
-    keep = F.lit(True)
-    if method == "reject" and not all(f.fixed for f in functions):
-        share = F.lit(1.0)
-        for f in functions:
-            share = share * F.size(f"b_{f.name}") / F.lit(float(f.most))
-        keep = unit_hash(key, "_draw", seed=seed + 1) < share
-    some = F.lit(True)
+    return lists.select(key, F.explode(_drawn(functions, m, key, seed, method)).alias("d")).select(key, "d.draw", "d.bucket", "d.accepted")
+
+
+def _drawn(functions: list[BlockingFunction], m, key: str, seed: int, method: str):
+    """Array of an entity's m draws: (draw, bucket, accepted)."""
+    some, share = F.lit(True), F.lit(1.0)
     for f in functions:
         some = some & (F.size(f"b_{f.name}") > 0)
-    pick = [F.get(F.col(f"b_{f.name}"), F.floor(unit_hash(key, "_draw", seed=seed + 2 + i) * F.size(f"b_{f.name}")).cast("int")) for i, f in enumerate(functions)]
-    return drawn.select(key, F.col("_draw").alias("draw"), F.array(*pick).cast("array<string>").alias("bucket"), (keep & some).alias("accepted"))
+        share = share * F.size(f"b_{f.name}") / F.lit(float(f.most))
+    thinned = method == "reject" and not all(f.fixed for f in functions)
+
+    def one(d):
+        pick = [F.get(F.col(f"b_{f.name}"), F.floor(unit_hash(key, d, seed=seed + 2 + i) * F.size(f"b_{f.name}")).cast("int")) for i, f in enumerate(functions)]
+        kept = some & (unit_hash(key, d, seed=seed + 1) < share) if thinned else some
+        return F.struct(d.alias("draw"), F.array(*pick).cast("array<string>").alias("bucket"), kept.alias("accepted"))
+
+    return F.when(m > 0, F.transform(F.sequence(F.lit(1), m), one)).otherwise(F.array().cast("array<struct<draw:int,bucket:array<string>,accepted:boolean>>"))
 
 
 class CompositeCosts(CostModel):
@@ -90,23 +95,37 @@ class CompositeCosts(CostModel):
                 size = (size * F.size(f"b_{f.name}")).cast("decimal(38,0)")
             sizes.append(F.sum(size))
         totals = [int(x or 0) for x in self.df.agg(*[x.alias(f"t{i}") for i, x in enumerate(sizes)]).first()]
-        parts, rates = [], []
+        arrays, rates = [], []
         for i, (fs, total) in enumerate(zip(made.values(), totals)):
             draws = self.c * sqrt(max(1, total))
             rates.append(draws / max(1, total))  # how often a tuple is drawn in a group
-            if self.method != "weighted":  # entities are drawn so often that as many tuples are accepted
-                draws = rates[-1] * self.n * prod(f.most for f in fs)
-            got = sample_buckets(self.df, fs, draws * self.groups, self.key, self.seed, self.method, self.n, total).where("accepted")
-            group = F.pmod(F.xxhash64(self.key, "draw", F.lit(self.seed + 99)), F.lit(self.groups)).alias("g")
-            k = F.col("k").cast("decimal(38,0)")
-            parts.append(got.groupBy(group, "bucket").agg(F.count(F.lit(1)).alias("k")).groupBy("g").agg(F.sum(k * (k - 1)).alias("hits")).select(F.lit(i).alias("i"), "hits"))
+            if self.method == "weighted":
+                tuples = F.lit(rates[-1] * self.groups)
+                for f in fs:
+                    tuples = tuples * F.size(f"b_{f.name}")
+                m = poisson_count(tuples, [self.key], self.seed)
+            else:  # entities are drawn so often that as many tuples are accepted
+                m = poisson_count(rates[-1] * self.groups * prod(f.most for f in fs), [self.key], self.seed)
+            arrays.append(self._kept(i, _drawn(fs, m, self.key, self.seed, self.method)))
+        drawn = self.df.select(F.explode(F.concat(*arrays) if len(arrays) > 1 else arrays[0]).alias("d"))
+        k = F.col("k").cast("decimal(38,0)")
+        hits = drawn.groupBy("d.i", "d.g", "d.bucket").agg(F.count(F.lit(1)).alias("k")).groupBy("i", "g").agg(F.sum(k * (k - 1)).alias("hits"))
         each: dict[int, list[float]] = {}
-        for r in reduce(DataFrame.unionByName, parts).collect():  # a row for each set and group
+        for r in hits.collect():  # a row for each set and group
             each.setdefault(int(r["i"]), []).append(int(r["hits"]) / rates[int(r["i"])] ** 2)
         for i, s in enumerate(made):
             est = each.get(i, [])
             self.known[s] = max(float(totals[i]), median([*est, *[0.0] * (self.groups - len(est))]))
 
+    def _kept(self, i: int, draws):
+        """Accepted draws of set i, with the group that each is dealt to."""
+
+        def group(d):
+            g = F.pmod(F.xxhash64(self.key, d["draw"], F.lit(self.seed + 99)), F.lit(self.groups))
+            return F.struct(F.lit(i).alias("i"), g.cast("int").alias("g"), d["bucket"].alias("bucket"))
+
+        return F.transform(F.filter(draws, lambda d: d["accepted"]), group)
+
     def _exact(self, i: int, fs: list[BlockingFunction]) -> DataFrame:
         tuples = self.df
         for f in fs:
