@@ -12,7 +12,7 @@ from coverblocks.llm.html_text import _Features, blocks, drawn_page, extract_mai
 from coverblocks.llm.mixing import score_texts, tokens_of
 from coverblocks.llm.pieces import MARK, Cutter, PieceTable, decode, encode
 from coverblocks.llm.text import raw
-from coverblocks.llm.tool_chat import canonical, link_tool_calls, violations
+from coverblocks.llm.tool_chat import DRAWN_SCHEMAS, canonical, drawn_calls, link_tool_calls, op1_tool_calls, parsed, violations
 from coverblocks.llm.toxicity import TextCNN, fit_toxicity, score_toxicity
 
 SMALL, MIDDLE = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
@@ -279,3 +279,103 @@ def test_queries_against_sql(spark):
     for name, sql in queries.oracle_sql().items():
         against_duckdb(spark, queries.queries()[name], sql, SMALL)
     assert [n.split("_")[0] for n in queries.queries()] == [f"op{i}" for i in range(1, 11)]
+
+
+def sound(name, text):
+    """Whether a drawn tool's arguments hold, spelled out by hand."""
+    try:
+        v = json.loads(text or "", parse_constant=lambda c: 1 / 0)
+    except (ValueError, ZeroDivisionError):
+        return False
+    if name == "search":
+        return set(v) == {"query", "limit"} and isinstance(v["query"], str) and 1 <= len(v["query"]) <= 40 and type(v["limit"]) is int and 1 <= v["limit"] <= 50
+    if name == "convert":
+        return isinstance(v.get("values"), list) and all(type(x) in (int, float) and x >= 0 for x in v["values"]) and v.get("unit", "m") in ("m", "km")
+    return False
+
+
+def plain_links(calls, results):
+    low = lambda *xs: tuple((x is not None, x) for x in xs)
+    groups = collections.defaultdict(lambda: ([], []))
+    for c in calls:
+        if c["conv_id"] is not None and c["call_id"] is not None:
+            groups[c["conv_id"], c["call_id"]][0].append(c)
+    for r in results:
+        if r["conv_id"] is not None and r["call_id"] is not None:
+            groups[r["conv_id"], r["call_id"]][1].append(r)
+    first = {k: min(cs, key=lambda c: low(c["turn"], c["name"], c["arguments"])) for k, (cs, _) in groups.items() if cs}
+    needs = {k: {(k[0], n) for n in c["needs"] if (k[0], n) in first} for k, c in first.items()}
+    ahead = {k[0] for k, ns in needs.items() if any(first[n]["turn"] >= first[k]["turn"] for n in ns)}
+    level = {k: 0 for k in first if k[0] not in ahead}
+    left = {k for k in first if k[0] in ahead}
+    step = 0
+    while ready := {k for k in left if not needs[k] & left}:
+        level |= dict.fromkeys(ready, step)
+        left -= ready
+        step += 1
+    out = {}
+    for k, (cs, rs) in groups.items():
+        c, r = first.get(k), min(rs, key=lambda r: low(r["turn"], r["content"])) if rs else None
+        ok = bool(c) and k in level and sound(c["name"], c["arguments"])
+        out[k] = ("orphan" if not c else "answered" if r else "unanswered", ok, level.get(k) if c else None, len(cs), len(rs), (c or r)["turn"], r and r["content"])
+    return out
+
+
+def test_drawn_tool_calls_against_a_plain_version(spark):
+    turns = spark.read.parquet(f"{SMALL}/conversations.parquet")
+    calls, results = (x.collect() for x in drawn_calls(turns))
+    want = plain_links(calls, results)
+    got = op1_tool_calls(spark, SMALL).collect()
+    assert len(got) == len(want)
+    for x in got:
+        doc = json.loads(x["json"])
+        assert (x["status"], x["valid"], x["level"], x["n_calls"], x["n_results"], x["turn"], doc.get("result")) == want[x["conv_id"], x["call_id"]]
+        assert x["json"] == canonical(doc) and x["valid"] == (not x["errors"] and x["n_calls"] > 0)
+    assert {x["status"] for x in got} == {"orphan", "answered", "unanswered"} and len({x["level"] for x in got}) > 2
+
+
+def test_odd_arguments(spark):
+    calls = [("c", "a", 0, "search", '{"query":"x","limit":NaN}'), ("c", "b", 1, "search", '{"query":"\\ud800","limit":1}'), ("c", "d", 2, "search", "[" * 20_000), ("c", "e", 3, "search", '{"query":"y","limit":1e999}'), ("c", "f", 4, "search", '{"query":"' + "[" * 30 + '","limit":2}')]
+    df = spark.createDataFrame([(*c, [], "clash") for c in calls], "conv_id string, call_id string, turn int, name string, arguments string, needs array<string>, status string")
+    none = spark.createDataFrame([], "conv_id string, call_id string, turn int, content string")
+    got = {x["call_id"]: x for x in link_tool_calls(df, none, DRAWN_SCHEMAS).collect()}
+    assert {k: x["valid"] for k, x in got.items()} == {"a": False, "b": True, "d": False, "e": False, "f": True}
+    assert json.loads(got["b"]["json"])["call"]["arguments"]["query"] == "\ud800" and json.loads(got["d"]["json"])["call"]["arguments"] == "[" * 20_000
+    assert link_tool_calls(df.limit(0), none, DRAWN_SCHEMAS).count() == 0
+    for text in ("NaN", "1e400", "[" * 101 + "]" * 101, "{", ""):
+        with pytest.raises(ValueError):
+            parsed(text)
+
+
+def test_every_contaminated_row_has_its_row(spark):
+    items = spark.createDataFrame([(1, "alpha beta gamma"), (2, "one two three four five six seven"), (2, "red orange yellow green blue indigo violet"), (3, "..."), (None, "x y z u v")], "item_id long, text string")
+    rows = [(7, "we saw alpha beta gamma there"), (7, "and again Alpha, beta gamma!"), (None, "one two three four five six seven"), (None, "one two three four five six seven"), (8, "red orange yellow green blue indigo violet " * 2), (9, "alpha beta delta gamma"), (10, None), (11, "")]
+    got = contaminated(spark.createDataFrame(rows, "doc_id long, text string"), items).collect()
+    key = lambda x: (x is None, x)
+    assert sorted(((x["doc_id"], x["item_id"]) for x in got), key=lambda p: (key(p[0]), p[1])) == [(7, 1), (7, 1), (8, 2), (None, 2), (None, 2)]
+    assert all(x["score"] == 1 for x in got)
+
+
+def test_near_copies_stage_keeps_rows_that_repeat_an_id(spark):
+    import corpus_pipeline
+
+    r = random.Random(3)
+    say = lambda n: " ".join("".join(r.choice("abcdefghij") for _ in range(5)) for _ in range(n))
+    a, b, c = say(60), say(60), say(60)
+    rows = [(5, a), (5, b), (5, b), (3, a + " end"), (9, c), (None, c), (None, c), (4, None), (6, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = corpus_pipeline.drop_near_copies(spark, docs, SMALL)
+    assert got.columns == docs.columns
+    assert sorted(((x["doc_id"], x["text"]) for x in got.collect()), key=str) == sorted([(3, a + " end"), (5, b), (9, c), (None, c), (None, c), (4, None)], key=str)
+    assert corpus_pipeline.drop_near_copies(spark, docs.limit(0), SMALL).count() == 0
+
+
+def test_blocks_of_hostile_pages_take_time_in_proportion():
+    import time
+
+    for page in ("<div>x" * 50_000, "<a " * 50_000, '<a "' * 50_000, "<b>" * 50_000 + "</i>" * 50_000, "<ul><li>x" * 30_000):
+        began = time.time()
+        blocks(page)
+        assert time.time() - began < 20
+    assert [t for _, t, _ in blocks("<p>a < b</p><p>c<em")] == ["a < b", "c"]
+    assert [t for _, t, _ in blocks("<p class='x>a</p><p>b</p>")] == ["a", "b"]
