@@ -31,6 +31,8 @@ HEAD, HEAD_DOCS = 200_000, 20_000
 BLOCK = 1024
 #: Bytes of text that a bucket of documents holds, about.
 BUCKET_BYTES = 4 << 20
+#: Segments that one task folds, about; each task sends one message to each bucket at most.
+PART_WORDS = 16_384
 #: Bits of a segment's key that are used; fewer only in tests.
 KEY_BITS = 64
 #: In codes, this and more stands for a character without a piece: the rest is its code point.
@@ -400,8 +402,8 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
     byte_ids, vocabulary, segments = np.array(pieces.byte_ids, np.int32), pieces.pieces, Cutter(pieces)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
     n, size = rows.agg(F.count(F.lit(1)), F.sum(F.octet_length("text"))).first()
-    parts = 4 * max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    buckets = max(parts, int(size or 0) // BUCKET_BYTES)  # a bucket is held in one worker; its size does not grow with the input
+    # a bucket is held in one worker; its size does not grow with the input
+    buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), int(size or 0) // BUCKET_BYTES)
     where = F.pmod(F.xxhash64("text"), F.lit(buckets)).cast("int")
     rows = rows.withColumn("b", F.coalesce(where, F.lit(0)))
     before = spark.conf.get(_FALLBACK, None)
@@ -432,7 +434,8 @@ def encode(docs: DataFrame, pieces: PieceTable, id_col: str = "doc_id", text_col
                     yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array(np.concatenate(where), pa.int32())], names=["word", "b"])
 
         asked = rows.select("text", "b").mapInArrow(rest, "word string, b int").groupBy("word").agg(F.collect_set("b").alias("bs"))
-        paths = best_paths(materialize(asked, "asked"), pieces, parts).select("word", "codes", "bs")
+        asked = materialize(asked, "asked")
+        paths = best_paths(asked, pieces, -(-asked.count() // PART_WORDS)).select("word", "codes", "bs")
 
         def pack(batches):
             z = zstandard.ZstdCompressor(level=3)
