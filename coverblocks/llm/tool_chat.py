@@ -245,9 +245,10 @@ def drawn_calls(turns: DataFrame) -> tuple[DataFrame, DataFrame]:
         .otherwise(F.array(name(F.col("turn") - 1)))
     )
     tool = F.when(F.col("k") % 17 == 0, "forget").when(F.col("k") % 2 == 0, "search").otherwise("convert")
-    calls = rows.withColumn("times", F.when(F.col("k") % 5 == 0, 2).otherwise(1)).select("conv_id", name(F.col("turn")).alias("call_id"), (F.col("turn") + F.explode(F.sequence(F.lit(0), F.col("times") - 1)) * 3).alias("turn"), tool.alias("name"), args.alias("arguments"), needs.alias("needs"))
+    twice = rows.withColumn("later", F.explode(F.when(F.col("k") % 5 == 0, F.array(F.lit(0), F.lit(3))).otherwise(F.array(F.lit(0)))))
+    calls = twice.select("conv_id", name(F.col("turn")).alias("call_id"), (F.col("turn") + F.col("later")).alias("turn"), tool.alias("name"), args.alias("arguments"), needs.alias("needs"))
     answers = F.when(F.col("k") % 7 == 0, F.array().cast("array<int>")).when(F.col("k") % 7 == 1, F.array(F.lit(2), F.lit(4))).otherwise(F.array(F.lit(2)))
-    results = rows.select("conv_id", F.when(F.col("k") % 19 == 0, F.concat(F.lit("lost"), F.col("turn").cast("string"))).otherwise(name(F.col("turn"))).alias("call_id"), (F.col("turn") + F.explode(answers)).alias("turn"), F.substring("t", 5, 20).alias("content"))
+    results = rows.withColumn("later", F.explode(answers)).select("conv_id", F.when(F.col("k") % 19 == 0, F.concat(F.lit("lost"), F.col("turn").cast("string"))).otherwise(name(F.col("turn"))).alias("call_id"), (F.col("turn") + F.col("later")).alias("turn"), F.substring("t", 5, 20).alias("content"))
     return calls, results
 
 
