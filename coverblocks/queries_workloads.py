@@ -191,7 +191,7 @@ def _exact_sweep(spark, sf_dir, sizes, ks):
     ind = IndependentCosts.measured(df, _LINE)
     costs = SampledCosts(df, ["o", "p", "s", "ln", "q", "xb"], c=16, groups=3)
     rules = _random_rules(ind.alphas, ind.n, sizes, ks, TRIALS)
-    costs.prefetch({h for f in rules.values() for h in (*f.clauses, *union_signs(f))})
+    costs.prefetch(x for k in range(1, len(_LINE) + 1) for x in combinations(_LINE, k))  # everything that any rule can ask for, in few jobs
     return _swept(spark, rules, costs, lambda f: matching_pairs_by_counting(f, costs))
 
 
@@ -245,7 +245,7 @@ def _(spark, sf_dir):
     alphas = {a: min(1.0, costs([a]) / costs.n**2) for a in fs}
     rules = _random_rules(alphas, costs.n, (3, 6), (2, 4, 6, 8), TRIALS)
     every = absorb(Formula.of(c for f in rules.values() for c in f.clauses))
-    costs.prefetch({frozenset(x) for c in every.clauses for k in range(1, len(c) + 1) for x in combinations(sorted(c), k)})
+    costs.prefetch(x for k in range(1, len(fs) + 1) for x in combinations(sorted(fs), k))  # everything that any rule can ask for, in one job
     found = materialize(match_pairs(df, every, merge_cover(every, costs).scheme, _FUZZY, fs), "pairs")
     names = sorted(_FUZZY)
     x, y = df.alias("x"), df.alias("y")

@@ -68,13 +68,15 @@ class CompositeCosts(CostModel):
     an unbiased estimate; the groups' median is taken, and a cost is at least the number of tuples.
     """
 
-    at_once = 16
+    at_once = 256
 
     def __init__(self, df: DataFrame, functions: dict[str, BlockingFunction], key: str = "eid", c: float | None = None, groups: int = 5, seed: int = 1, method: str = "weighted"):
         super().__init__()
         self.functions, self.key, self.c, self.groups, self.seed, self.method = functions, key, c, groups, seed, method
         self.df = materialize(with_lists(df, functions.values()), "lists")
         self.n = self.df.count()
+        if c is None:
+            self.at_once = 16  # exact costs take a branch of the plan for each set
 
     def _compute(self, sets):
         made = {s: [self.functions[a] for a in sorted(s)] for s in sets if s}
@@ -88,28 +90,28 @@ class CompositeCosts(CostModel):
             got = {int(r["i"]): int(r["cost"]) for r in reduce(DataFrame.unionByName, parts).collect()}
             self.known |= {s: got.get(i, 0) for i, s in enumerate(made)}
             return
-        sizes = []
-        for fs in made.values():
-            size = F.lit(1).cast("decimal(38,0)")
-            for f in fs:
-                size = (size * F.size(f"b_{f.name}")).cast("decimal(38,0)")
-            sizes.append(F.sum(size))
-        totals = [int(x or 0) for x in self.df.agg(*[x.alias(f"t{i}") for i, x in enumerate(sizes)]).first()]
-        arrays, rates = [], []
-        for i, (fs, total) in enumerate(zip(made.values(), totals)):
-            draws = self.c * sqrt(max(1, total))
-            rates.append(draws / max(1, total))  # how often a tuple is drawn in a group
-            if self.method == "weighted":
-                tuples = F.lit(rates[-1] * self.groups)
-                for f in fs:
-                    tuples = tuples * F.size(f"b_{f.name}")
-                m = poisson_count(tuples, [self.key], self.seed)
-            else:  # entities are drawn so often that as many tuples are accepted
-                m = poisson_count(rates[-1] * self.groups * prod(f.most for f in fs), [self.key], self.seed)
-            arrays.append(self._kept(i, _drawn(fs, m, self.key, self.seed, self.method)))
-        drawn = self.df.select(F.explode(F.concat(*arrays) if len(arrays) > 1 else arrays[0]).alias("d"))
+        names = sorted(self.functions)
+        lists = F.array(*[F.coalesce(F.col(f"b_{n}"), F.array().cast("array<string>")) for n in names])
+        size = F.aggregate("s.m", F.lit(1.0), lambda n, j: n * F.size(F.get("_l", j)))  # an entity's tuples
+
+        def asked(rates):
+            """Every entity once for each set: s.i the set, s.m its members, s.rate, and s.most tuples if entities are drawn evenly."""
+            spec = [F.struct(F.lit(i).alias("i"), F.array(*[F.lit(names.index(a)) for a in sorted(s)]).alias("m"), F.lit(float(r)).alias("rate"), F.lit(float(prod(f.most for f in made[s]))).alias("most"), F.lit(all(f.fixed for f in made[s])).alias("all")) for i, (s, r) in enumerate(zip(made, rates))]
+            return self.df.select(self.key, lists.alias("_l"), F.explode(F.array(*spec)).alias("s")).withColumn("_n", size).where("_n > 0")
+
+        counted = asked([0.0] * len(made)).groupBy("s.i").agg(F.sum(F.col("_n").cast("decimal(38,0)")).alias("n")).collect()  # a row for each set
+        by = {int(r["i"]): int(r["n"]) for r in counted}
+        totals = [by.get(i, 0) for i in range(len(made))]
+        rates = [self.c * sqrt(max(1, t)) / max(1, t) for t in totals]  # how often a tuple is drawn in a group
+        evenly = self.method != "weighted"  # then entities are drawn so often that as many tuples are accepted
+        mean = F.col("s.rate") * self.groups * (F.col("s.most") if evenly else F.col("_n"))
+        drawn = asked(rates).withColumn("_m", poisson_count(mean, [self.key], self.seed)).where("_m > 0").withColumn("_d", F.explode(F.sequence(F.lit(1), F.col("_m"))))
+        if evenly:
+            drawn = drawn.where(F.col("s.all") | (unit_hash(self.key, "_d", seed=self.seed + 1) < F.col("_n") / F.col("s.most")))
+        bucket = F.transform("s.m", lambda j: F.get(F.get("_l", j), F.floor(unit_hash(self.key, "_d", j, seed=self.seed + 2) * F.size(F.get("_l", j))).cast("int")))
+        group = F.pmod(F.xxhash64(self.key, "_d", F.lit(self.seed + 99)), F.lit(self.groups))
         k = F.col("k").cast("decimal(38,0)")
-        hits = drawn.groupBy("d.i", "d.g", "d.bucket").agg(F.count(F.lit(1)).alias("k")).groupBy("i", "g").agg(F.sum(k * (k - 1)).alias("hits"))
+        hits = drawn.groupBy("s.i", group.alias("g"), bucket.alias("bucket")).agg(F.count(F.lit(1)).alias("k")).groupBy("i", "g").agg(F.sum(k * (k - 1)).alias("hits"))
         each: dict[int, list[float]] = {}
         for r in hits.collect():  # a row for each set and group
             each.setdefault(int(r["i"]), []).append(int(r["hits"]) / rates[int(r["i"])] ** 2)
@@ -117,15 +119,6 @@ class CompositeCosts(CostModel):
             est = each.get(i, [])
             self.known[s] = max(float(totals[i]), median([*est, *[0.0] * (self.groups - len(est))]))
 
-    def _kept(self, i: int, draws):
-        """Accepted draws of set i, with the group that each is dealt to."""
-
-        def group(d):
-            g = F.pmod(F.xxhash64(self.key, d["draw"], F.lit(self.seed + 99)), F.lit(self.groups))
-            return F.struct(F.lit(i).alias("i"), g.cast("int").alias("g"), d["bucket"].alias("bucket"))
-
-        return F.transform(F.filter(draws, lambda d: d["accepted"]), group)
-
     def _exact(self, i: int, fs: list[BlockingFunction]) -> DataFrame:
         tuples = self.df
         for f in fs:
