@@ -240,7 +240,7 @@ def _(spark, sf_dir):
     """
     df = materialize(view(spark, sf_dir, "doc_e").select("eid", *_FUZZY_COLUMNS), "view")
     fs = _fuzzy_blocks()
-    costs = CompositeCosts(df, fs, c=16, groups=3)
+    costs = CompositeCosts(df, fs, c=4, groups=3)
     costs.prefetch([[a] for a in fs])
     alphas = {a: min(1.0, costs([a]) / costs.n**2) for a in fs}
     rules = _random_rules(alphas, costs.n, (3, 6), (2, 4, 6, 8), TRIALS)

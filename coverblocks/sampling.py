@@ -96,8 +96,11 @@ class CompositeCosts(CostModel):
 
         def asked(rates):
             """Every entity once for each set: s.i the set, s.m its members, s.rate, and s.most tuples if entities are drawn evenly."""
-            spec = [F.struct(F.lit(i).alias("i"), F.array(*[F.lit(names.index(a)) for a in sorted(s)]).alias("m"), F.lit(float(r)).alias("rate"), F.lit(float(prod(f.most for f in made[s]))).alias("most"), F.lit(all(f.fixed for f in made[s])).alias("all")) for i, (s, r) in enumerate(zip(made, rates))]
-            return self.df.select(self.key, lists.alias("_l"), F.explode(F.array(*spec)).alias("s")).withColumn("_n", size).where("_n > 0")
+            spec = ", ".join(
+                f"named_struct('i', {i}, 'm', array({', '.join(str(names.index(a)) for a in sorted(s))}), 'rate', {float(r)!r}D, 'most', {float(prod(f.most for f in made[s]))!r}D, 'all', {str(all(f.fixed for f in made[s])).lower()})"
+                for i, (s, r) in enumerate(zip(made, rates))
+            )
+            return self.df.select(self.key, lists.alias("_l"), F.explode(F.expr(f"array({spec})")).alias("s")).withColumn("_n", size).where("_n > 0")
 
         counted = asked([0.0] * len(made)).groupBy("s.i").agg(F.sum(F.col("_n").cast("decimal(38,0)")).alias("n")).collect()  # a row for each set
         by = {int(r["i"]): int(r["n"]) for r in counted}
