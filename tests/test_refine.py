@@ -69,3 +69,17 @@ def test_shuffle_files_go_when_a_frame_is_written(spark):
     for _ in range(3):
         materialize(entity_view(spark, MIDDLE, "line_e").groupBy("o").count(), "test")
     assert count() <= before
+
+
+def test_two_feeds_are_counted_like_pairs(spark):
+    """Repeated rows count once; a key with several values is paired, so that its pairs are made one."""
+    from coverblocks.queries_workloads import _FEEDS, _KEYS, feed_pairs
+
+    r, names = random.Random(5), _FEEDS.attributes
+    some = lambda: None if r.random() < 0.05 else r.randrange(2)
+    for keys in (10_000, 60):  # all keys are met once, or many with several values
+        made = [(r.random() < 0.4, r.randrange(keys), r.choice([None, 1, 2]) if keys == 60 else 1, 1, 1, *[some() for _ in names]) for _ in range(150)]
+        made += made[:20]
+        df = spark.createDataFrame(made, "in_b boolean, " + ", ".join(f"{c} long" for c in (*_KEYS, *names)))
+        seen = {(a[1:5], b[1:5]) for a in made for b in made if not a[0] and b[0] and any(all(a[5 + names.index(c)] is not None and a[5 + names.index(c)] == b[5 + names.index(c)] for c in clause) for clause in _FEEDS.clauses)}
+        assert feed_pairs(df) == (len(seen), sum(a == b and None not in a for a, b in seen))
