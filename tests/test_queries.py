@@ -43,3 +43,13 @@ def test_nothing_else_imports_the_subpackage():
 def test_merging_is_close_to_exact_and_baseline_is_not(spark):
     rows = {r["solver"]: r["cost"] for r in catalogue.queries()["w09_movie_rule"](spark, MIDDLE).collect()}
     assert rows["exact"] <= rows["merge"] <= 1.05 * rows["exact"] and rows["per_clause"] > 2 * rows["exact"]
+
+
+@pytest.mark.parametrize("name", ["m02_covers_eq1", "m02b_witness", "m16_rules_to_dnf", "m21_vertex_gadget", "m22_pairwise_alpha"])
+def test_reads_a_given_table(spark, name):
+    """Rows agree with SQL, and change with the table."""
+    query, sql = catalogue.queries()[name], catalogue.oracle_sql()[name]
+    against_duckdb(spark, query, sql, SMALL)
+    assert any(f"FROM {t}" in sql for t in ("part", "orders"))
+    if name != "m02_covers_eq1":  # whether a scheme covers is the same on every table
+        assert sorted(map(str, query(spark, SMALL).collect())) != sorted(map(str, query(spark, MIDDLE).collect()))
