@@ -14,7 +14,6 @@ identifier. Text travels once, compressed, and each level reads it from there ag
 from __future__ import annotations
 
 import hashlib
-from itertools import count as naturals
 
 import numpy as np
 import pyarrow as pa
@@ -68,7 +67,7 @@ class Bucket:
     def __init__(self, rows: pa.Table, window: int, parts: int):
         unpack = zstandard.ZstdDecompressor()
         ids, bodies = rows.column("id").to_pylist(), rows.column("body").to_pylist()
-        order = sorted(range(len(ids)), key=lambda i: (ids[i], bodies[i]))
+        self.order = order = sorted(range(len(ids)), key=lambda i: (ids[i], bodies[i]))
         self.rows = [(ids[i], bodies[i]) for i in order]
         self.window, self.parts, self.unpack = window, parts, unpack
         cache, hashed, sizes = _Hashes(), [], []
@@ -135,6 +134,42 @@ class Bucket:
         back[by_doc] = np.arange(len(by_doc))
         return {"h": h[order][first][by_doc], "g": g2[order][first][by_doc], "doc": low[by_doc], "several": several[by_doc], "own": back[own] if len(own) else own}
 
+    def bits(self, s: dict, got: dict):
+        """(elsewhere, smaller) for each entry, from the answers of all parts."""
+        part = self.part(s["h"])
+        elsewhere, smaller = np.zeros(len(s["h"]), bool), np.zeros(len(s["h"]), bool)
+        for p in range(self.parts):
+            mine = np.flatnonzero(part == p) if p in got else ()
+            if len(mine):
+                bits = np.unpackbits(np.frombuffer(got[p], np.uint8))[: 2 * len(mine)].astype(bool)
+                elsewhere[mine], smaller[mine] = bits[: len(mine)], bits[len(mine) :]
+        return elsewhere, smaller
+
+    def doubled(self, again: np.ndarray, length: int) -> np.ndarray:
+        """Starts of twice the length, of which both halves are among the given starts."""
+        alive = np.zeros(len(self.w) + 1, bool)
+        alive[again] = True
+        at = again[self.left[again] >= 2 * length]
+        return at[alive[at + length]]
+
+    def grown(self, again: np.ndarray, length: int, b: int, numbers, last: bool) -> pa.Table:
+        """The documents with a window that recurs, and where windows of twice the length are to be tried: none in the last round."""
+        at = self.doubled(again, length) if not last else again[:0]
+        edge = np.r_[0, np.cumsum(self.sizes)]
+        cut = np.searchsorted(at, edge)
+        cols: list = [[] for _ in range(6)]
+        for k in np.unique(self.doc[again]).tolist():
+            starts = (at[cut[k] : cut[k + 1]] - edge[k]).astype("<i4").tobytes()
+            for c, v in zip(cols, (b, numbers[k], self.rows[k][0], self.rows[k][1] if starts else None, starts, length)):
+                c.append(v)
+        kinds = [pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.int64()]
+        return pa.table([pa.array(c, x) for c, x in zip(cols, kinds)], names=["b", "k", "id", "body", "starts", "longest"])
+
+    def placed(self, starts: list) -> np.ndarray:
+        """Places of the starts that were kept for each document, in the bucket's order."""
+        edge = np.r_[0, np.cumsum(self.sizes)]
+        return np.concatenate([np.frombuffer(starts[i], "<i4").astype(np.int64) + e for i, e in zip(self.order, edge)])
+
     def levels(self, lengths: list[int], answers: dict):
         """Walk the levels that were answered; yields (level, starts, entries) and then what survives."""
         at, self._least = self.halves()
@@ -143,25 +178,13 @@ class Bucket:
             yield level, at, s
             if level not in answers:
                 return
-            part = self.part(s["h"])
-            elsewhere, smaller = np.zeros(len(s["h"]), bool), np.zeros(len(s["h"]), bool)
-            for p in range(self.parts):
-                mine = np.flatnonzero(part == p) if p in answers[level] else ()
-                if len(mine):
-                    bits = np.unpackbits(np.frombuffer(answers[level][p], np.uint8))[: 2 * len(mine)].astype(bool)
-                    elsewhere[mine], smaller[mine] = bits[: len(mine)], bits[len(mine) :]
+            elsewhere, smaller = self.bits(s, answers[level])
             again = (elsewhere | s["several"])[s["own"]] if len(at) else np.zeros(0, bool)
             if level:
                 late = smaller[s["own"]] | (self.ids[self.doc[at]] > self.ids[s["doc"]][s["own"]]) if len(at) else np.zeros(0, bool)
                 self.found.append((length, at[again], at[late]))
-                alive = np.zeros(len(self.w) + 1, bool)
-                alive[at[again]] = True
-                nxt = 2 * length
-                at = at[again]
-                at = at[self.left[at] >= nxt]
-                at = at[alive[at + length]]
-            else:
-                at = at[again]
+                return
+            at = at[again]
 
     def walk(self, lengths, answers):
         self.found = []
@@ -226,10 +249,64 @@ def _answer(rows: pa.Table) -> pa.Table:
 def _answers(rows: pa.Table) -> dict:
     out: dict = {}
     for level, p, bits in zip(rows.column("level").to_pylist(), rows.column("p").to_pylist(), rows.column("bits").to_pylist()):
-        out.setdefault(level, {})[p] = bits
+        out.setdefault(level, {})[p] = bits  # level -1: the longest length of document p of the bucket
     return out
 
 
+_GROWN = "b int, k int, id long, body binary, starts binary, longest long"
+_SENT = "p int, b int, body binary, runs binary"
+
+
+def _messages(out: list) -> pa.Table:
+    cols = list(zip(*out)) or [(), (), (), ()]
+    return pa.table([pa.array(c, k) for c, k in zip(cols, (pa.int32(), pa.int32(), pa.binary(), pa.binary()))], names=["p", "b", "body", "runs"])
+
+
+def _ladder(bodies: DataFrame, answers: DataFrame, lengths: list[int], window: int, parts: int, until: int | None) -> DataFrame:
+    """Doubles the length until no candidates survive; rows of level -1 as ``p`` the document's number in its bucket and as ``bits`` its longest length.
+
+    A round reads only documents that have candidates, with their starts; nothing of earlier rounds is done again.
+    """
+
+    def begin(rows: pa.Table, got: pa.Table) -> pa.Table:
+        bucket = Bucket(rows, window, parts)
+        bucket.walk(lengths, _answers(got))
+        again = bucket.found[0][1] if bucket.found else np.zeros(0, np.int64)
+        return bucket.grown(again, window, rows.column("b")[0].as_py() if len(rows) else 0, range(len(bucket.rows)), False)
+
+    state = materialize(bodies.groupBy("b").cogroup(answers.groupBy("b")).applyInArrow(begin, _GROWN), "windows")
+    longest = state.select("b", "k", "longest")
+    length = window
+    while True:
+        length *= 2
+        last = until is not None and 2 * length > until
+        cur = state.where(F.length("starts") > 0)
+        if cur.isEmpty():
+            break
+
+        def send(rows: pa.Table) -> pa.Table:
+            bucket = Bucket(rows, window, parts)
+            at = bucket.placed(rows.column("starts").to_pylist())
+            return _messages(list(_message(bucket, bucket.sent(1, at, length), 1, rows.column("b")[0].as_py())))
+
+        def grow(rows: pa.Table, got: pa.Table) -> pa.Table:
+            bucket = Bucket(rows, window, parts)
+            at = bucket.placed(rows.column("starts").to_pylist())
+            s = bucket.sent(1, at, length)
+            elsewhere, _ = bucket.bits(s, _answers(got).get(1, {}))
+            numbers = rows.column("k").to_pylist()
+            return bucket.grown(at[(elsewhere | s["several"])[s["own"]]], length, rows.column("b")[0].as_py(), [numbers[i] for i in bucket.order], last)
+
+        sent = cur.groupBy("b").applyInArrow(send, _SENT)
+        got = sent.groupBy("p").applyInArrow(_answer, "b int, p int, bits binary").select("b", F.lit(1).alias("level"), "p", "bits")
+        state = materialize(cur.groupBy("b").cogroup(got.groupBy("b")).applyInArrow(grow, _GROWN), "windows")
+        longest = longest.unionByName(state.select("b", "k", "longest"))
+        if last:
+            break
+    most = longest.groupBy("b", "k").agg(F.max("longest").alias("longest"))
+    return most.select("b", F.lit(-1).alias("level"), F.col("k").alias("p"), F.unhex(F.lpad(F.hex("longest"), 16, "0")).alias("bits"))
+
+
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 13, until: int | None = None, with_text: bool = True) -> DataFrame:
     """Remove words covered by a window of ``window`` words that also starts in a document with a smaller id.
 
@@ -257,39 +334,30 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     def ask(level: int, lengths: list[int], answers: DataFrame) -> DataFrame:
         def send(rows: pa.Table, got: pa.Table) -> pa.Table:
             if not len(rows):
-                return pa.table({"p": pa.array([], pa.int32()), "b": pa.array([], pa.int32()), "body": pa.array([], pa.binary()), "runs": pa.array([], pa.binary())})
+                return _messages([])
             bucket = Bucket(rows, window, parts)
             seen = bucket.walk(lengths, _answers(got))
             out = list(_message(bucket, seen[-1][2], level, rows.column("b")[0].as_py())) if seen and seen[-1][0] == level else []
-            cols = list(zip(*out)) or [(), (), (), ()]
-            return pa.table({"p": pa.array(cols[0], pa.int32()), "b": pa.array(cols[1], pa.int32()), "body": pa.array(cols[2], pa.binary()), "runs": pa.array(cols[3], pa.binary())})
+            return _messages(out)
 
-        sent = bodies.groupBy("b").cogroup(answers.groupBy("b")).applyInArrow(send, "p int, b int, body binary, runs binary")
+        sent = bodies.groupBy("b").cogroup(answers.groupBy("b")).applyInArrow(send, _SENT)
         return sent.groupBy("p").applyInArrow(_answer, "b int, p int, bits binary").select("b", F.lit(level).alias("level"), "p", "bits")
 
     answers = answers.unionByName(ask(0, lengths, answers))
     answers = answers.unionByName(ask(1, lengths, answers))
-    if until is None or until > window:
+    if until is None or until >= 2 * window:
         answers = materialize(answers, "windows")
-        for level in naturals(2):
-            lengths = [*lengths, 2 * lengths[-1]]
-            if until is not None and lengths[-1] > until:
-                lengths.pop()
-                break
-            new = materialize(ask(level, lengths, answers), "windows")
-            if new.isEmpty():
-                lengths.pop()
-                break
-            answers = answers.unionByName(new)
-
-    final = list(lengths)
+        answers = answers.unionByName(_ladder(bodies, answers, lengths, window, parts, until))
 
     def finish(rows: pa.Table, got: pa.Table) -> pa.Table:
         bucket = Bucket(rows, window, parts)
-        bucket.walk(final, _answers(got))
+        seen = _answers(got)
+        bucket.walk(lengths, seen)
         longest = np.zeros(len(bucket.rows), np.int64)
         for length, again, _ in bucket.found:
             longest[np.unique(bucket.doc[again])] = length
+        for k, most in seen.get(-1, {}).items():
+            longest[k] = int.from_bytes(most, "big")
         step = np.zeros(len(bucket.w) + 1, np.int64)
         late = bucket.found[0][2] if bucket.found else np.zeros(0, np.int64)
         np.add.at(step, late, 1)
@@ -314,8 +382,8 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def op8_substring_dedup(spark, sf_dir: str) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_sha256 for every row of documents; the window is 13 words."""
-    out = remove_repeats(table(spark, sf_dir, "documents"), window=13, until=13, with_text=False)
+    """doc_id, n_words, n_removed, kept_sha256 for every row of documents; the window is 13 words, and the ladder goes on until nothing survives."""
+    out = remove_repeats(table(spark, sf_dir, "documents"), window=13, with_text=False)
     return out.select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
