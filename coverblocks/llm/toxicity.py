@@ -17,6 +17,7 @@ from xxhash import xxh3_64_intdigest
 
 from ..session import table
 from .decontaminate import plain_words
+from .text import give_back
 
 #: Labelled rows of each class that the fit uses at most, those with the smallest hash of their id.
 SAMPLE_PER_CLASS = 2_500
@@ -222,7 +223,10 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
     if len(rows) < 2 or rows["y"].nunique() < 2:
         model.p["c"] = np.array([np.log(max(share or 0.01, 1e-3))], np.float32)
         return model
-    return model.fit(list(rows["text"]), rows["y"].to_numpy(np.float32), list(rows["lang"]))
+    model.fit(list(rows["text"]), rows["y"].to_numpy(np.float32), list(rows["lang"]))
+    del rows
+    give_back()
+    return model
 
 
 def score_toxicity(docs: DataFrame, model: TextCNN, text_col: str = "text", lang_col: str = "lang") -> DataFrame:

@@ -128,6 +128,13 @@ def test_blocks_cover_every_pair_within_the_budget():
             assert any((permuted(a, o) >> np.uint64(64 - k)) == (permuted(b, o) >> np.uint64(64 - k)) for o, k in block_choices(n, 4))
 
 
+def test_tries_do_not_multiply_with_the_rows():
+    """Pipeline, near_dedup: at 131,072 fingerprints 7 tries became 28, so five times the rows made twenty times the trie rows."""
+    for budget in (4, 6):
+        assert len({len(block_choices(n, budget)) for n in (100, 42_387, 212_178, 1_000_000)}) == 1
+    assert [len(block_choices(1_000, k)) for k in (4, 6)] == [5, 28]
+
+
 def test_redundant_keeps_one_of_each_group(spark):
     r = random.Random(3)
     word = lambda: "".join(r.choice("abcdefgh") for _ in range(5))
