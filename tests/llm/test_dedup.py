@@ -312,3 +312,20 @@ def test_near_copies_at_the_similarity_are_found(spark):
     near = {2 * i + 1 for i in range(150) if len(sets[2 * i] & sets[2 * i + 1]) >= 0.8 * len(sets[2 * i] | sets[2 * i + 1])}
     got = {x["doc_id"] for x in redundant(spark.createDataFrame(rows, DOCS)).collect()}
     assert len(near) > 100 and got <= near and len(got) >= 0.99 * len(near)
+
+
+def test_messages_of_the_substring_search_follow_the_input(spark, monkeypatch):
+    """F of round 2, op8: with many shuffle partitions every bucket wrote to as many parts, in every round."""
+    from coverblocks.llm import substrings
+
+    rows = [(i, t) for i, t in dict(corpus(6)).items()]
+    made, kept = [], substrings.materialize
+    monkeypatch.setattr(substrings, "materialize", lambda df, tag: (out := kept(df, tag), made.append(out.count()))[0])
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "64")
+    try:
+        got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"], r["kept_text"]) for r in remove_repeats(spark.createDataFrame(rows, DOCS), window=5).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert got == brute_windows(rows, 5)
+    assert made and max(made) <= 8 * 8 + 4 * 8
