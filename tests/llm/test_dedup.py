@@ -329,3 +329,16 @@ def test_messages_of_the_substring_search_follow_the_input(spark, monkeypatch):
         spark.conf.set("spark.sql.shuffle.partitions", before)
     assert got == brute_windows(rows, 5)
     assert made and max(made) <= 8 * 8 + 4 * 8
+
+
+def test_shingles_are_made_for_members_of_groups_only(spark):
+    """Pipeline, near_dedup: shingles of all rows were made and shuffled, to be dropped in a join with the members."""
+    from coverblocks.llm.simhash import marked_ids, shingle_sets
+
+    docs = spark.createDataFrame([(i, f"a b c d e f{i}") for i in range(3000)] + [(None, "x"), (7, None)], DOCS)
+    members = spark.createDataFrame([(i,) for i in range(0, 3000, 150)] + [(7,)], "id long")
+    bits = marked_ids(members)
+    assert len(bits) == 1 << 13 and 0 < np.unpackbits(bits).sum() <= 21
+    got = shingle_sets(docs, "doc_id", "text", 5, members)
+    assert sorted(r["id"] for r in got.collect()) == sorted([*range(0, 3000, 150), 7, 7])
+    assert {len(r["grams"]) for r in got.where("id <> 7").collect()} == {2}
