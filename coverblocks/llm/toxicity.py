@@ -8,6 +8,8 @@ bounded sample of labelled rows; scoring is one narrow pass over all rows.
 
 from __future__ import annotations
 
+from array import array
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -38,14 +40,17 @@ class _Codes(dict):
 
     def __init__(self, most: int = 100_000):
         super().__init__()
-        self.slots, self.most = [(0, 0, 0)], most
+        self.slots, self.most = array("i", (0, 0, 0)), most  # three a word
 
     def __missing__(self, word: bytes) -> int:
-        self[word] = n = len(self.slots)
+        self[word] = n = len(self.slots) // 3
         mod = SLOTS - 1
-        self.slots.append((1 + xxh3_64_intdigest(word, 1) % mod, 1 + xxh3_64_intdigest(word[:4], 2) % mod, 1 + xxh3_64_intdigest(word[:6], 3) % mod))
+        self.slots.extend((1 + xxh3_64_intdigest(word, 1) % mod, 1 + xxh3_64_intdigest(word[:4], 2) % mod, 1 + xxh3_64_intdigest(word[:6], 3) % mod))
         return n
 
+    def table(self) -> np.ndarray:
+        return np.array(self.slots, np.int64).reshape(-1, 3)
+
     def full(self) -> bool:
         return len(self) > self.most
 
@@ -90,7 +95,9 @@ class TextCNN:
         """Adam on the logistic loss; thresholds by language come from rows that the fit does not see."""
         codes = _Codes(10**9)
         words = [np.fromiter(map(codes.__getitem__, plain_words(t)), np.int64) for t in texts]
-        slots = np.array(codes.slots)
+        slots = codes.table()
+        del codes  # the words themselves are not needed any more
+        give_back()
         r = np.random.default_rng(seed)
         order = r.permutation(len(texts))
         held, use = order[: int(CALIBRATION * len(texts))], order[int(CALIBRATION * len(texts)) :]
@@ -153,13 +160,13 @@ class TextCNN:
                         self.p["e"][k, some] -= EMBED_RATE * g
             use = r.permutation(use)
             if min((labels[held] == 1).sum(), (labels[held] == 0).sum()) >= 25:
-                q = np.clip(self.scores([texts[i] for i in held]), 1e-6, 1 - 1e-6)
+                q = np.clip(self._coded_scores([words[i] for i in held], slots), 1e-6, 1 - 1e-6)
                 loss = -(weight[held] * (labels[held] * np.log(q) + (1 - labels[held]) * np.log(1 - q))).mean()
                 if loss < best[0]:
                     best = (loss, {k: x.copy() for k, x in self.p.items()})
         if best[1]:
             self.p = best[1]
-        score = self.scores([texts[i] for i in held])
+        score = self._coded_scores([words[i] for i in held], slots)
         for lang in sorted({langs[i] for i in held if langs[i] is not None}):
             own = np.array([langs[i] == lang for i in held])
             self.thresholds[lang] = self._threshold(score[own], labels[held][own])
@@ -188,14 +195,29 @@ class TextCNN:
                 parts.append(np.fromiter(map(codes.__getitem__, w), np.int64, count=len(w)))
                 size += len(w)
                 j += 1
-            flat = np.concatenate([np.r_[p, np.zeros(_PAD, np.int64)] for p in parts])
-            starts = np.r_[0, np.cumsum([len(p) + _PAD for p in parts])[:-1]]
-            some, inv = np.unique(flat, return_inverse=True)
-            x = self.embed(np.array([codes.slots[k] for k in some]))[inv]
-            out[i:j] = 1 / (1 + np.exp(-np.clip(self.logit(self.pooled(x, starts)), -30, 30)))
+            out[i:j] = self._batch(parts, codes.table())
             if codes.full():
                 codes.clear()
-                codes.slots = [(0, 0, 0)]
+                codes.slots = array("i", (0, 0, 0))
+            i = j
+        return out
+
+
+    def _batch(self, parts: list[np.ndarray], slots: np.ndarray) -> np.ndarray:
+        flat = np.concatenate([np.r_[p, np.zeros(_PAD, np.int64)] for p in parts])
+        starts = np.r_[0, np.cumsum([len(p) + _PAD for p in parts])[:-1]]
+        some, inv = np.unique(flat, return_inverse=True)
+        x = self.embed(slots[some])[inv]
+        return 1 / (1 + np.exp(-np.clip(self.logit(self.pooled(x, starts)), -30, 30)))
+
+    def _coded_scores(self, words: list[np.ndarray], slots: np.ndarray) -> np.ndarray:
+        """As ``scores``, of texts whose words have their codes already."""
+        out, i = np.zeros(len(words)), 0
+        while i < len(words):
+            j, size = i, 0
+            while j < len(words) and (size < 150_000 or j == i):
+                size, j = size + len(words[j]), j + 1
+            out[i:j] = self._batch(words[i:j], slots)
             i = j
         return out
 

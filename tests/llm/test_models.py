@@ -379,3 +379,21 @@ def test_blocks_of_hostile_pages_take_time_in_proportion():
         assert time.time() - began < 20
     assert [t for _, t, _ in blocks("<p>a < b</p><p>c<em")] == ["a < b", "c"]
     assert [t for _, t, _ in blocks("<p class='x>a</p><p>b</p>")] == ["a", "b"]
+
+
+def test_the_toxicity_fit_codes_each_text_once(monkeypatch):
+    """Pipeline, toxicity: the words of all texts and a tuple for each stayed on the driver, held rows were split anew in every epoch."""
+    import numpy as np
+
+    from coverblocks.llm import toxicity
+
+    r = np.random.default_rng(1)
+    texts = [" ".join(f"w{k}" for k in r.integers(0, 50, 12)) + (" bad" if i % 2 else "") for i in range(240)]
+    seen, plain = [], toxicity.plain_words
+    monkeypatch.setattr(toxicity, "plain_words", lambda t: seen.append(t) or plain(t))
+    model = toxicity.TextCNN().fit(texts, np.arange(240) % 2 * np.float32(1), ["en"] * 240)
+    assert len(seen) == len(texts)
+    words = [np.array([1, 2]), np.zeros(0, np.int64)]
+    codes = toxicity._Codes()
+    assert [codes[w] for w in plain("bad w1")] == [1, 2]
+    assert np.array_equal(model.scores(["bad w1", None]), model._coded_scores(words, codes.table()))
